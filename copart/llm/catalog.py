@@ -11,9 +11,10 @@ from copart.llm.packing import op1_best_fit_packing
 from copart.llm.quality import op8_quality
 from copart.llm.secrets import op4_secret_scan
 from copart.llm.sharding import op2_sharding
+from copart.llm.url_filter import op3_url_filter
 
 QUERIES = {
     f.__name__: f
-    for f in (op1_best_fit_packing, op2_sharding, op4_secret_scan, op5_ngram_jaccard, op7_language_id, op8_quality, op9_decontamination, op10_embedding_dedup)
+    for f in (op1_best_fit_packing, op2_sharding, op3_url_filter, op4_secret_scan, op5_ngram_jaccard, op7_language_id, op8_quality, op9_decontamination, op10_embedding_dedup)
 }
 ORACLES: dict[str, str] = {"op10_embedding_dedup": embedding_dedup.ORACLE, "op5_ngram_jaccard": ngram_join.ORACLE}

@@ -78,8 +78,14 @@ def join_ids(df: DataFrame, key: str, ids: DataFrame, how: str, bound: int = BRO
     return df.join(ids, F.col(key) == F.col("__id"), how)
 
 
-def null_safe_text(name: str = "text"):
-    return F.coalesce(F.col(name), F.lit(""))
+def bounded_sample(df: DataFrame, id_col: str, columns: list[str], rows: int) -> pa.Table:
+    """At most `rows` ids' columns, those of the smallest hashes: ids are chosen first, then only their rows are read.
+
+    Of rows that share an id the smallest is taken, by the columns in order.
+    """
+    few = df.select(F.col(id_col).alias("__id")).filter("__id is not null").distinct().orderBy(F.xxhash64("__id"), "__id").limit(rows)
+    got = df.join(F.broadcast(few), F.col(id_col) == F.col("__id")).groupBy("__id").agg(F.min(F.struct(*columns)).alias("s"))
+    return got.select("__id", "s.*").toArrow().sort_by("__id")
 
 
 def fmix(x: np.ndarray) -> np.ndarray:

@@ -18,7 +18,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from copart.llm.common import _LOWER, pieces, ship_package, table
+from copart.llm.common import _LOWER, bounded_sample, pieces, ship_package, table
 from copart.llm.quality import fold_of
 
 #: Rows of the embedding table, its width, labelled rows that are fitted (smallest hashes of their ids), passes.
@@ -122,8 +122,8 @@ def fit(texts: pa.Array, langs: list[str], seed: int = 5, rate: float = 2.0) ->
 def fit_on(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang", rows: int = FIT_ROWS) -> Model:
     """A model from at most `rows` texts with a language whose fold isn't 0."""
     few = docs.filter((fold_of(id_col) != 0) & F.col(lang_col).isNotNull() & F.col(text_col).isNotNull())
-    few = few.select(F.col(id_col).alias("i"), F.col(text_col).alias("t"), F.col(lang_col).alias("g")).orderBy(F.xxhash64("i"), "i", F.crc32(F.encode("t", "UTF-8"))).limit(rows).toArrow()
-    return fit(few["t"].combine_chunks(), few["g"].to_pylist())
+    few = bounded_sample(few, id_col, [text_col, lang_col], rows)
+    return fit(few[text_col].combine_chunks(), few[lang_col].to_pylist())
 
 
 def identify(docs: DataFrame, model: Model, text_col: str = "text") -> DataFrame:

@@ -20,7 +20,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from copart.llm.common import pieces, ship_package, table
+from copart.llm.common import bounded_sample, pieces, ship_package, table
 
 #: Rows of the labelled sample (smallest hashes of their ids), generated strings, and the shortest run that is judged.
 SAMPLE_ROWS, GENERATED, RUN = 2000, 4000, 20
@@ -143,8 +143,7 @@ def train(texts: pa.Array, seed: int = 7) -> Markov:
 
 
 def train_on(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", rows: int = SAMPLE_ROWS) -> Markov:
-    sample = docs.select(F.col(text_col).alias("text"), F.xxhash64(F.col(id_col)).alias("h")).orderBy("h", F.crc32(F.encode("text", "UTF-8"))).limit(rows)
-    return train(sample.select("text").toArrow()["text"].combine_chunks())
+    return train(bounded_sample(docs, id_col, [text_col], rows)[text_col].combine_chunks())
 
 
 def find(texts: pa.Array, model: Markov) -> list[list[tuple[int, int, int]]]:
