@@ -201,16 +201,18 @@ def clean(docs: DataFrame, benchmark: DataFrame, text_col: str = "text", rate: f
     spark = docs.sparkSession
     ship_package(spark)
     for ix in indexes(benchmark, rate=rate):
-        shared = spark.sparkContext.broadcast(ix)
+        docs = docs.filter(~_holds(spark.sparkContext.broadcast(ix))(F.col(text_col)))
+    return docs
 
-        @F.pandas_udf("boolean")
-        def holds(texts: pd.Series, shared=shared) -> pd.Series:
-            hit = np.zeros(len(texts), bool)
-            hit[[x[0] for x in find(pa.array(texts, pa.string()), shared.value)]] = True
-            return pd.Series(hit)
 
-        docs = docs.filter(~holds(F.col(text_col)))
-    return docs
+def _holds(shared):
+    @F.pandas_udf("boolean")
+    def holds(texts: pd.Series) -> pd.Series:
+        hit = np.zeros(len(texts), bool)
+        hit[[x[0] for x in find(pa.array(texts, pa.string()), shared.value)]] = True
+        return pd.Series(hit)
+
+    return holds
 
 
 def op9_decontamination(spark, sf_dir: str) -> DataFrame:
