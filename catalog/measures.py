@@ -1,0 +1,264 @@
+"""Queries of the measures: growth, balance, traffic, traces, the cost model, conditions."""
+
+from __future__ import annotations
+
+from functools import reduce
+
+from pyspark.sql import functions as F
+
+from catalog.base import LNK, NAMES, TOK, WORDS, query, region_sql
+from catalog.methods import WORD, docs, pages, toks
+from copart import cost, iotrace, meters
+from copart.cost import CostParams
+from copart.functions import hashing, text
+from copart.functions import oid as oids
+from copart.operators import hits, links
+from copart.placement import assign
+from copart.runner import BulkBuild, RegionBatched, SingleRegion, named
+from copart.sources import table
+from copart.state import staged
+
+NODES = 4
+STRIP = r"""trim(regexp_replace(regexp_replace(regexp_replace(regexp_replace(regexp_replace(html, '(?s)<script.*?</script>', ' ', 'g'), '(?s)<style.*?</style>', ' ', 'g'), '(?s)<!--.*?-->', ' ', 'g'), '<[^>]*>', ' ', 'g'), '[ \t\n\r]+', ' ', 'g'))"""
+
+
+def union(frames):
+    return reduce(lambda a, b: a.unionByName(b), frames)
+
+
+def region(c):
+    return hashing.region_of(hashing.key_hash(F.col(c).cast("string")), 64)
+
+
+# Growth
+
+PREFIXES = "(SELECT unnest([1, 2, 4, 8]) AS part)"
+
+
+def prefixes(df, id_col):
+    """Each row once for every prefix that it is in; four prefixes."""
+    most = df.agg((F.max(id_col) + 1).alias("__n"))
+    parts = F.explode(F.array(*(F.lit(k) for k in (1, 2, 4, 8)))).alias("__part")
+    rows = df.crossJoin(F.broadcast(most)).select("*", parts).withColumn("prefix", F.expr("__n * __part div 8"))
+    return rows.filter(F.col(id_col) < F.col("prefix")).drop("__n", "__part")
+
+
+@query(f"""WITH p AS (SELECT (SELECT max(page_id) + 1 FROM pages) * part // 8 AS prefix_pages FROM {PREFIXES})
+SELECT prefix_pages, count(*) AS n_pages, sum(strlen(html))::BIGINT AS html_bytes, sum(strlen({STRIP}))::BIGINT AS text_bytes FROM p JOIN pages ON page_id < prefix_pages GROUP BY prefix_pages""")
+def growth_bytes(s, d):
+    rows = pages(s, d).select("page_id", F.octet_length("html").alias("h"), F.octet_length(text.strip_html("html")).alias("t"))
+    got = prefixes(rows, "page_id").groupBy(F.col("prefix").alias("prefix_pages"))
+    return got.agg(F.count(F.lit(1)).alias("n_pages"), F.sum("h").alias("html_bytes"), F.sum("t").alias("text_bytes"))
+
+
+GROWTH = f"""{TOK}, {LNK}, h AS (SELECT doc_id, count(DISTINCT word) AS n FROM tok GROUP BY doc_id),
+p AS (SELECT (SELECT max(doc_id) + 1 FROM documents) * part // 8 AS prefix_docs FROM {PREFIXES}),
+pp AS (SELECT part, (SELECT max(page_id) + 1 FROM pages) * part // 8 AS prefix_docs FROM {PREFIXES}),
+ops AS (SELECT prefix_docs, op, sum(n)::BIGINT AS n_ops FROM p JOIN h ON doc_id < prefix_docs, (SELECT unnest(['hit_build', 'score_query', 'score_fill']) AS op) GROUP BY ALL
+  UNION ALL SELECT prefix_docs, 'back_link', count(*) FROM pp JOIN lnk ON page_id < prefix_docs GROUP BY ALL)"""
+
+
+def ops_by_prefix(s, d):
+    per = toks(s, d).select("doc_id", "word").distinct().groupBy("doc_id").agg(F.count(F.lit(1)).alias("n"))
+    hit = prefixes(per, "doc_id").groupBy(F.col("prefix").alias("prefix_docs")).agg(F.sum("n").alias("n_ops"))
+    hit = hit.withColumn("op", F.explode(F.array(*map(F.lit, ("hit_build", "score_query", "score_fill")))))
+    link = text.links(pages(s, d)).groupBy("page_id").agg(F.count(F.lit(1)).alias("n"))
+    every = pages(s, d).select("page_id").join(link, "page_id", "left").select("page_id", F.coalesce("n", F.lit(0)).alias("n"))
+    back = prefixes(every, "page_id").groupBy(F.col("prefix").alias("prefix_docs")).agg(F.sum("n").alias("n_ops")).withColumn("op", F.lit("back_link"))
+    return hit.unionByName(back).select("prefix_docs", "op", "n_ops")
+
+
+@query(f"WITH {GROWTH} SELECT prefix_docs, op, n_ops FROM ops")
+def growth_ops(s, d):
+    return ops_by_prefix(s, d)
+
+
+@query(f"WITH {GROWTH} SELECT op, round(regr_slope(n_ops, prefix_docs), 4) AS slope, round(regr_r2(n_ops, prefix_docs), 4) AS r2 FROM ops GROUP BY op")
+def growth_fit(s, d):
+    return meters.growth(ops_by_prefix(s, d), "prefix_docs", "n_ops", "op").select("op", F.round("slope", 4).alias("slope"), F.round("r2", 4).alias("r2"))
+
+
+# Modes and traces
+
+
+@query(f"""WITH {TOK}, h AS (SELECT DISTINCT word, doc_id FROM tok WHERE doc_id < 50)
+SELECT mode, (SELECT count(*) FROM h) AS n_rows, 0::BIGINT AS n_diff FROM (SELECT unnest(['region_batched', 'single_region', 'bulk_build']) AS mode)""")
+def mode_equivalence(s, d):
+    inputs = staged(hits.inputs(text.tokens(table(s, d, "documents", ["doc_id", "text"], "doc_id < 50"))))
+    base = staged(named(BulkBuild().run(WORD, inputs)).withColumn("b", F.lit(1)))
+    out = []
+    for name, mode in (("region_batched", RegionBatched(64)), ("single_region", SingleRegion()), ("bulk_build", BulkBuild())):
+        rows = named(mode.run(WORD, inputs)).withColumn("a", F.lit(1))
+        both = rows.join(base, ["word", "doc_id", "positions"], "full")
+        out.append(both.agg(F.lit(name).alias("mode"), F.count("a").alias("n_rows"), F.sum((F.col("a").isNull() | F.col("b").isNull()).cast("long")).alias("n_diff")))
+    return union(out)
+
+
+def traces(s, d):
+    """Word accesses of hit building: each of (word, document) reads its word's record."""
+    inputs = hits.inputs(toks(s, d)).select("doc_id", "word", "seq")
+    names = hits.lexicon(toks(s, d)).select("word", "oid")
+    access = staged(inputs.join(names, "word").select("seq", "oid"))
+    return union([iotrace.trace(access, 64, NODES, mode=m) for m in ("batched", "immediate")])
+
+
+TRACE = f"""{WORDS}, acc AS (SELECT doc_id, word, min(seq) AS seq FROM tok GROUP BY doc_id, word),
+b AS (SELECT acc.seq, region AS slice, (oid & 1099511627775) // 16 AS block, region * 4 // 64 AS node FROM acc JOIN words USING (word)),
+t AS (SELECT 'batched' AS mode, node, slice, block, row_number() OVER (PARTITION BY node ORDER BY slice, seq, block) AS seq FROM b
+  UNION ALL SELECT 'immediate', node, slice, block, row_number() OVER (PARTITION BY node ORDER BY seq, block) FROM b),
+l AS (SELECT *, lag(slice) OVER w AS ps, lag(block) OVER w AS pb FROM t WINDOW w AS (PARTITION BY mode, node ORDER BY seq))"""
+NEXT = "coalesce(slice = ps AND block BETWEEN pb AND pb + 1, false)"
+SAME = "coalesce(slice = ps AND block = pb, false)"
+
+
+@query(f"""WITH {TRACE} SELECT mode, count(*) AS n_access, sum((NOT {SAME})::INT)::BIGINT AS n_loads, round(count(*) / sum((NOT {SAME})::INT), 4) AS reuse FROM l GROUP BY mode""")
+def trace_reuse(s, d):
+    return iotrace.reuse(traces(s, d))
+
+
+@query(f"WITH {TRACE} SELECT mode, count(*) AS n_reads, sum({NEXT}::INT)::BIGINT AS n_seq, round(100.0::DOUBLE * sum({NEXT}::INT) / count(*), 4) AS pct FROM l GROUP BY mode")
+def sequential_share(s, d):
+    return iotrace.seq_share(traces(s, d))
+
+
+@query(f"""WITH {TRACE}, m AS (SELECT mode, floor((CASE WHEN {NEXT} THEN 0.0::DOUBLE ELSE 9.0 END + 4096 / 30e6 * 1000) / 1.0)::INTEGER AS bin_ms FROM l)
+SELECT mode, bin_ms, count(*) AS n_reads, round(100.0::DOUBLE * count(*) / sum(count(*)) OVER (PARTITION BY mode), 4) AS pct FROM m GROUP BY mode, bin_ms""")
+def read_latency_histogram(s, d):
+    return iotrace.latency_histogram(traces(s, d))
+
+
+@query()
+def trace_misses(s, d):
+    return iotrace.lru_misses(traces(s, d), [16, 64, 256, 1024, 4096])
+
+
+# Balance
+
+
+KINDS = f"""{TOK}, {LNK}, r AS (SELECT 'tokens' AS kind, {region_sql('word')} AS region, count(*) AS n FROM tok GROUP BY 2
+  UNION ALL SELECT 'words', {region_sql('word')}, count(*) FROM (SELECT DISTINCT word FROM tok) GROUP BY 2
+  UNION ALL SELECT 'links', {region_sql('target')}, count(*) FROM lnk GROUP BY 2
+  UNION ALL SELECT 'docs', {region_sql('doc_id::VARCHAR')}, count(*) FROM documents GROUP BY 2)"""
+BALANCE = "count(*) AS n_regions, min(n) AS min_n, max(n) AS max_n, round(avg(n), 4) AS mean_n, round(stddev_pop(n), 4) AS sd_n"
+
+
+def kinds(s, d):
+    words = toks(s, d).groupBy("word").agg(F.count(F.lit(1)).alias("n")).withColumn("region", region("word"))
+    per = [
+        words.groupBy("region").agg(F.sum("n").alias("n")).withColumn("kind", F.lit("tokens")), words.groupBy("region").agg(F.count(F.lit(1)).alias("n")).withColumn("kind", F.lit("words")),
+        text.links(pages(s, d)).groupBy(region("target").alias("region")).agg(F.count(F.lit(1)).alias("n")).withColumn("kind", F.lit("links")),
+        docs(s, d).groupBy(region("doc_id").alias("region")).agg(F.count(F.lit(1)).alias("n")).withColumn("kind", F.lit("docs")),
+    ]
+    return union(per)
+
+
+@query(f"WITH {KINDS} SELECT kind, {BALANCE} FROM r GROUP BY kind")
+def region_balance(s, d):
+    return kinds(s, d).groupBy("kind").agg(F.count(F.lit(1)).alias("n_regions"), F.min("n").alias("min_n"), F.max("n").alias("max_n"), F.round(F.avg("n"), 4).alias("mean_n"), F.round(F.stddev_pop("n"), 4).alias("sd_n"))
+
+
+LOADS = f"""{TOK}, h AS (SELECT DISTINCT word, doc_id FROM tok), hw AS (SELECT {region_sql('word')} AS wr, {region_sql('doc_id::VARCHAR')} AS dr, count(*) AS n FROM h GROUP BY ALL),
+loads AS (SELECT 'hit_build' AS workload, wr AS region, sum(n)::BIGINT AS n FROM hw GROUP BY wr UNION ALL SELECT 'score_query', dr, sum(n)::BIGINT FROM hw GROUP BY dr
+  UNION ALL SELECT 'score_fill', wr, sum(n)::BIGINT FROM hw GROUP BY wr)"""
+
+
+def loads(s, d):
+    pairs = toks(s, d).select("word", "doc_id").distinct().select(region("word").alias("w"), region("doc_id").alias("d"))
+    per = pairs.groupBy("w", "d").agg(F.count(F.lit(1)).alias("n"))
+    return union([per.groupBy(F.col(c).alias("region")).agg(F.sum("n").alias("n")).withColumn("workload", F.lit(name)) for name, c in (("hit_build", "w"), ("score_query", "d"), ("score_fill", "w"))])
+
+
+@query(f"WITH {LOADS} SELECT workload, region * 4 // 64 AS node, sum(n)::BIGINT AS n_ops, round(sum(n) / sum(sum(n)) OVER (PARTITION BY workload), 6) AS share FROM loads GROUP BY workload, region * 4 // 64")
+def node_balance(s, d):
+    per = loads(s, d).groupBy("workload", assign("region", 64, NODES).alias("node")).agg(F.sum("n").alias("n_ops"))
+    total = per.groupBy("workload").agg(F.sum("n_ops").alias("__all"))
+    return per.join(total, "workload").select("workload", "node", "n_ops", F.round(F.col("n_ops") / F.col("__all"), 6).alias("share"))
+
+
+@query(f"""WITH {LOADS}, n AS (SELECT unnest([1, 2, 4, 8]) AS n_nodes), p AS (SELECT workload, n_nodes, region * n_nodes // 64 AS node, sum(n) AS n FROM loads, n GROUP BY ALL)
+SELECT workload, n_nodes, round(sum(n) / n_nodes / max(n), 6) AS eff FROM p GROUP BY workload, n_nodes""")
+def cluster_effectiveness(s, d):
+    rows = staged(loads(s, d))
+    out = []
+    for nodes in (1, 2, 4, 8):
+        per = rows.groupBy("workload", assign("region", 64, nodes).alias("node")).agg(F.sum("n").alias("n"))
+        out.append(per.groupBy("workload").agg(F.round(F.sum("n") / nodes / F.max("n"), 6).alias("eff")).withColumn("n_nodes", F.lit(nodes)))
+    return union(out)
+
+
+@query(f"""WITH {TOK}, {LNK}, h AS (SELECT DISTINCT word, doc_id FROM tok),
+hw AS (SELECT {region_sql('word')} * 4 // 64 AS wn, {region_sql('doc_id::VARCHAR')} * 4 // 64 AS dn FROM h), m AS (SELECT count(*) AS n, sum((wn <> dn)::INT)::BIGINT AS k FROM hw),
+bl AS (SELECT count(*) AS n, sum(({region_sql('src_url')} * 4 // 64 <> {region_sql('target')} * 4 // 64)::INT)::BIGINT AS k FROM lnk)
+SELECT op, n AS n_inputs, k AS n_moved, round(100.0::DOUBLE * k / n, 4) AS pct_moved FROM (
+  SELECT unnest(['hit_build', 'score_query', 'score_fill']) AS op, n, k FROM m UNION ALL SELECT 'back_link', n, k FROM bl)""")
+def cluster_traffic(s, d):
+    pairs = toks(s, d).select("word", "doc_id").distinct().select(assign(region("word"), 64, NODES).alias("w"), assign(region("doc_id"), 64, NODES).alias("d"))
+    moved = meters.traffic(pairs, F.col("d"), F.col("w")).withColumn("op", F.explode(F.array(*map(F.lit, ("hit_build", "score_query", "score_fill")))))
+    found = text.links(pages(s, d))
+    back = meters.traffic(found, assign(region("src_url"), 64, NODES), assign(region("target"), 64, NODES)).withColumn("op", F.lit("back_link"))
+    return moved.unionByName(back)
+
+
+RULES = {"url": "target", "host": "host", "host_salted": "host || '#' || part::VARCHAR"}
+HOSTS = f"""{LNK}, lh AS (SELECT *, lower(regexp_extract(target, '^[A-Za-z][A-Za-z0-9+.-]*://([^/?#]*)', 1)) AS host, {region_sql('target', 1 << 20)} AS big,
+  ('0x' || md5(target)[1:8])::BIGINT % 4 AS part, lower(regexp_extract(src_url, '^[A-Za-z][A-Za-z0-9+.-]*://([^/?#]*)', 1)) AS shost, ('0x' || md5(src_url)[1:8])::BIGINT % 4 AS spart FROM lnk)"""
+
+
+@query(f"WITH {HOSTS}, r AS (" + " UNION ALL ".join(f"SELECT '{k}' AS rule, {region_sql(v)} AS region, count(*) AS n FROM lh GROUP BY 2" for k, v in RULES.items()) + ") SELECT rule, count(*) AS n_filled, min(n) AS min_n, max(n) AS max_n, round(stddev_pop(n), 4) AS sd_n FROM r GROUP BY rule")
+def host_partition_balance(s, d):
+    rows = text.links(pages(s, d)).select("target")
+    per = union([rows.groupBy(hashing.url_region("target", 64, k).alias("region")).agg(F.count(F.lit(1)).alias("n")).withColumn("rule", F.lit(k)) for k in RULES])
+    return per.groupBy("rule").agg(F.count(F.lit(1)).alias("n_filled"), F.min("n").alias("min_n"), F.max("n").alias("max_n"), F.round(F.stddev_pop("n"), 4).alias("sd_n"))
+
+
+_SRC = {"url": "src_url", "host": "shost", "host_salted": "shost || '#' || spart::VARCHAR"}
+
+
+@query(f"WITH {HOSTS} " + " UNION ALL ".join(f"SELECT '{k}' AS rule, count(*) AS n_links, sum(({region_sql(_SRC[k])} * 4 // 64 <> {region_sql(v)} * 4 // 64)::INT)::BIGINT AS n_moved FROM lh" for k, v in RULES.items()))
+def host_vs_hash_traffic(s, d):
+    rows = text.links(pages(s, d))
+    out = []
+    for k in RULES:
+        node = lambda c, k=k: assign(hashing.url_region(c, 64, k), 64, NODES)
+        out.append(meters.traffic(rows, node("src_url"), node("target")).select(F.lit(k).alias("rule"), F.col("n_inputs").alias("n_links"), "n_moved"))
+    return union(out)
+
+
+# The model
+
+SCENARIOS = [CostParams(), CostParams("ram_rich", m_bytes=256e6), CostParams("fast_disk", seek_s=4.5e-3, rate=55e6), CostParams("striped", stripes=4), CostParams("compact", d_bytes=5e9), CostParams("short_batch", ops=1e4)]
+ROWS = "(VALUES " + ", ".join("(" + ", ".join(f"'{x}'" if isinstance(x, str) else f"{x!r}::DOUBLE" for x in p.row()) + ")" for p in SCENARIOS) + ") p(scenario, n, d, m, s, r, o, i)"
+IMM = "(1 - least(1.0::DOUBLE, m / d)) * n * s * 1000"
+BAT = "(2 * i * o + 2 * d) / (o * r) * 1000"
+
+
+@query(f"SELECT scenario, round(least(1.0::DOUBLE, m / d), 6) AS hit_ratio, round({IMM}, 6) AS immediate_ms, round({BAT}, 6) AS batched_ms, round({IMM} / ({BAT}), 4) AS speedup, ceil(d / m)::BIGINT AS regions FROM {ROWS}")
+def cost_model(s, d):
+    return cost.model(cost.frame(s, SCENARIOS)).select("scenario", *(F.round(c, 6).alias(c) for c in ("hit_ratio", "immediate_ms", "batched_ms")), F.round("speedup", 4).alias("speedup"), "regions")
+
+
+@query(f"SELECT scenario, floor(2 * d / (r * ({IMM}) / 1000 - 2 * i))::BIGINT AS ops_per_drain FROM {ROWS}")
+def cost_break_even(s, d):
+    return cost.frame(s, SCENARIOS).select("scenario", cost.break_even_ops().cast("long").alias("ops_per_drain"))
+
+
+@query("SELECT k AS seeks, 9.0::DOUBLE AS seek_ms, round(1000 / (k * 9.0::DOUBLE), 4) AS ops_per_s FROM range(1, 9) t(k)")
+def seek_floor(s, d):
+    return s.range(1, 9).select(F.col("id").alias("seeks"), F.lit(9.0).alias("seek_ms"), F.round(cost.seek_floor(F.col("id")), 4).alias("ops_per_s"))
+
+
+@query(f"""WITH {KINDS} SELECT kind AS group_name, sum(n)::BIGINT AS n_items, 64 AS n_regions, round(max(n) * 64 / sum(n), 6) AS max_over_mean, max(n) * 64 / sum(n) < 1.5 AS even_ok FROM r GROUP BY kind""")
+def condition_report(s, d):
+    from copart.conditions import EVEN
+
+    ratio = F.max("n") * 64 / F.sum("n")
+    return kinds(s, d).groupBy(F.col("kind").alias("group_name")).agg(F.sum("n").alias("n_items"), F.lit(64).alias("n_regions"), F.round(ratio, 6).alias("max_over_mean"), (ratio < EVEN).alias("even_ok"))
+
+
+@query(f"WITH {NAMES} SELECT round(avg(strlen(key)), 6) AS bytes_per_object, count(*) AS n_objects FROM names")
+def bytes_per_object(s, d):
+    names = links.name_uses(pages(s, d)).select("key").distinct()
+    return names.agg(F.round(F.avg(F.octet_length("key")), 6).alias("bytes_per_object"), F.count(F.lit(1)).alias("n_objects"))
+
+
+_ = oids
