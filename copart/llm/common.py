@@ -65,17 +65,25 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+def fresh(df: DataFrame, name: str) -> str:
+    """A column name that df doesn't have."""
+    taken = {c.lower() for c in df.columns}
+    while name.lower() in taken:
+        name += "_"
+    return name
+
+
 def join_ids(df: DataFrame, key: str, ids: DataFrame, how: str, bound: int = BROADCAST_IDS) -> DataFrame:
     """Rows of df whose key is (how=left_semi) or isn't (left_anti) in the one-column, staged table ids.
 
     ids goes to every executor only while a count shows that it has at most `bound` rows; beyond that both sides
     are shuffled.
     """
-    name = ids.columns[0]
-    ids = ids.select(F.col(name).alias("__id"))
+    name = fresh(df, "__id")
+    ids = ids.select(F.col(ids.columns[0]).alias(name))
     if ids.count() <= bound:
         ids = F.broadcast(ids)
-    return df.join(ids, F.col(key) == F.col("__id"), how)
+    return df.join(ids, F.col(key) == F.col(name), how)
 
 
 def bounded_sample(df: DataFrame, id_col: str, columns: list[str], rows: int) -> pa.Table:
@@ -83,8 +91,9 @@ def bounded_sample(df: DataFrame, id_col: str, columns: list[str], rows: int) ->
 
     Of rows that share an id the smallest is taken, by the columns in order.
     """
-    few = df.select(F.col(id_col).alias("__id")).filter("__id is not null").distinct().orderBy(F.xxhash64("__id"), "__id").limit(rows)
-    got = df.join(F.broadcast(few), F.col(id_col) == F.col("__id")).groupBy("__id").agg(F.min(F.struct(*columns)).alias("s"))
+    df = df.select(F.col(id_col).alias("__key"), *columns)
+    few = df.select(F.col("__key").alias("__id")).filter("__id is not null").distinct().orderBy(F.xxhash64("__id"), "__id").limit(rows)
+    got = df.join(F.broadcast(few), F.col("__key") == F.col("__id")).groupBy("__id").agg(F.min(F.struct(*columns)).alias("s"))
     return got.select("__id", "s.*").toArrow().sort_by("__id")
 
 

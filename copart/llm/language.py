@@ -18,7 +18,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from copart.llm.common import _LOWER, bounded_sample, pieces, ship_package, table
+from copart.llm.common import _LOWER, bounded_sample, fresh, pieces, ship_package, table
 from copart.llm.quality import fold_of
 
 #: Rows of the embedding table, its width, labelled rows that are fitted (smallest hashes of their ids), passes.
@@ -137,7 +137,8 @@ def identify(docs: DataFrame, model: Model, text_col: str = "text") -> DataFrame
         langs, p = shared.value.predict(pa.array(texts, pa.string()))
         return pd.DataFrame({"lang_pred": langs, "score": p, "rejected": p < shared.value.least})
 
-    return docs.withColumn("__lang", predict(F.col(text_col))).select(*docs.columns, "__lang.*")
+    name = fresh(docs, "__lang")
+    return docs.withColumn(name, predict(F.col(text_col))).select(*docs.columns, f"{name}.*")
 
 
 def op7_language_id(spark, sf_dir: str) -> DataFrame:

@@ -165,7 +165,8 @@ def sequences(docs: DataFrame, placed: DataFrame, id_col: str = "doc_id", text_c
 
     ship_package(docs.sparkSession)
     of = placed.groupBy(F.col("doc_id").alias("__id")).agg(F.collect_list(F.struct("start", "length", "sequence_id", "offset")).alias("__pieces"))
-    rows = docs.join(of, F.col(id_col) == F.col("__id")).select("__id", F.col(text_col), "__pieces")
+    texts = docs.select(F.col(id_col).cast("long").alias("__key"), F.col(text_col).alias("__text"))
+    rows = texts.join(of, F.col("__key") == F.col("__id")).select("__id", "__text", "__pieces")
     parts = rows.mapInArrow(cut_ids, "sequence_id long, offset long, ids array<int>")
     return parts.groupBy("sequence_id").agg(F.flatten(F.transform(F.sort_array(F.collect_list(F.struct("offset", "ids"))), lambda x: x["ids"])).alias("ids"))
 
