@@ -672,13 +672,13 @@ def udf_scalar(s, d):
     return table(s, d, "nation").select("n_nationkey", low("n_name").alias("low"))
 
 
-@query("SELECT o_orderkey, round(o_totalprice * 1.1, 2) AS up FROM orders")
+@query("SELECT o_orderkey, round(o_totalprice * 1.1, 6) AS up FROM orders")
 def udf_pandas(s, d):
     @F.pandas_udf("double")
     def up(x: pd.Series) -> pd.Series:
         return x * 1.1
 
-    return table(s, d, "orders").select("o_orderkey", F.round(up("o_totalprice"), 2).alias("up"))
+    return table(s, d, "orders").select("o_orderkey", F.round(up("o_totalprice"), 6).alias("up"))
 
 
 @query("SELECT l_returnflag, round(avg(l_quantity), 4) AS mean_qty FROM lineitem GROUP BY l_returnflag")

@@ -2,11 +2,14 @@
 
 from __future__ import annotations
 
+import uuid
+
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from copart.functions import oid as oids
 from copart.model import TableGroup
+from copart.state import shared_dir
 
 
 def slots(spark: SparkSession, regions: int) -> DataFrame:
@@ -25,15 +28,19 @@ def with_slot(df: DataFrame, regions: int) -> DataFrame:
     return df.join(F.broadcast(slots(df.sparkSession, regions)), "region")
 
 
-def write_group(group: TableGroup, tables: dict[str, DataFrame], prefix: str, sort: dict[str, list[str]] | None = None) -> dict[str, str]:
-    """Writes tables with a region column as one bucket file a region; returns their names in the catalogue."""
+def write_group(group: TableGroup, tables: dict[str, DataFrame], prefix: str, sort: dict[str, list[str]] | None = None, path: str | None = None) -> dict[str, str]:
+    """Writes tables with a region column as one bucket file a region; returns their names in the catalogue.
+
+    Files go to `path`, by default a new folder in the shared one.
+    """
     names = {}
     for table, df in tables.items():
+        path = path or f"{shared_dir(df.sparkSession)}/group-{group.name}-{uuid.uuid4().hex}"
         names[table] = f"{prefix}_{group.name}_{table}"
         keys = (sort or {}).get(table, [])
         rows = with_slot(df, group.regions).repartition(group.regions, "slot").sortWithinPartitions("slot", *keys)
         df.sparkSession.sql(f"DROP TABLE IF EXISTS {names[table]}")
-        rows.write.mode("overwrite").format("parquet").bucketBy(group.regions, "slot").sortBy("slot", *keys).saveAsTable(names[table])
+        rows.write.mode("overwrite").format("parquet").bucketBy(group.regions, "slot").sortBy("slot", *keys).option("path", f"{path}/{table}").saveAsTable(names[table])
     return names
 
 
