@@ -18,7 +18,10 @@ from copart.operators import links
 from copart.sources import table
 from copart.state import shared_dir
 
-N = F.count(F.lit(1))
+
+
+def N():  # noqa: N802  rows
+    return F.count(F.lit(1))
 
 
 def temp(s):
@@ -72,7 +75,7 @@ def partitioned_roundtrip(s, d):
 @query(f"WITH {TOK} SELECT word, count(*) AS n_tokens FROM tok WHERE {region_sql('word')} = 7 GROUP BY word")
 def region_scan(s, d):
     group = TableGroup("scan", 64)
-    rows = toks(s, d).groupBy("word").agg(N.alias("n_tokens")).withColumn("region", hashing.region_of(hashing.key_hash("word"), 64))
+    rows = toks(s, d).groupBy("word").agg(N().alias("n_tokens")).withColumn("region", hashing.region_of(hashing.key_hash("word"), 64))
     names = storage.write_group(group, {"words": rows}, "copart", {"words": ["word"]})
     return storage.read_region(s, group, names["words"], 7).select("word", "n_tokens")
 
@@ -113,7 +116,7 @@ def filter_nullsafe(s, d):
 max(greatest(l_discount, l_tax)) AS top, min(least(l_discount, l_tax)) AS low FROM lineitem GROUP BY 1""")
 def case_buckets(s, d):
     band = F.when(F.col("l_quantity") < 10, "low").when(F.col("l_quantity") < 30, "mid").otherwise("high")
-    return table(s, d, "lineitem").groupBy(band.alias("band")).agg(N.alias("n"), F.count(F.expr("nullif(l_discount, 0)")).alias("n_discounted"), F.max(F.greatest("l_discount", "l_tax")).alias("top"), F.min(F.least("l_discount", "l_tax")).alias("low"))
+    return table(s, d, "lineitem").groupBy(band.alias("band")).agg(N().alias("n"), F.count(F.expr("nullif(l_discount, 0)")).alias("n_discounted"), F.max(F.greatest("l_discount", "l_tax")).alias("top"), F.min(F.least("l_discount", "l_tax")).alias("low"))
 
 
 # Joins
@@ -124,7 +127,7 @@ def join_broadcast(s, d):
     # 25 nations and 5 regions whatever the scale.
     rows = table(s, d, "customer", ["c_nationkey", "c_acctbal"]).join(F.broadcast(table(s, d, "nation")), F.col("c_nationkey") == F.col("n_nationkey"))
     rows = rows.join(F.broadcast(table(s, d, "region")), F.col("n_regionkey") == F.col("r_regionkey"))
-    return rows.groupBy("r_name").agg(N.alias("n"), F.round(F.sum("c_acctbal"), 2).alias("total"))
+    return rows.groupBy("r_name").agg(N().alias("n"), F.round(F.sum("c_acctbal"), 2).alias("total"))
 
 
 ORDER_LINES = "SELECT o_orderpriority, count(*) AS n, sum(l_quantity)::DOUBLE AS qty FROM orders JOIN lineitem ON o_orderkey = l_orderkey GROUP BY o_orderpriority"
@@ -133,7 +136,7 @@ ORDER_LINES = "SELECT o_orderpriority, count(*) AS n, sum(l_quantity)::DOUBLE AS
 def order_lines(s, d, hint):
     lines = table(s, d, "lineitem", ["l_orderkey", "l_quantity"])
     rows = table(s, d, "orders", ["o_orderkey", "o_orderpriority"]).hint(hint).join(lines, F.col("o_orderkey") == F.col("l_orderkey"))
-    return rows.groupBy("o_orderpriority").agg(N.alias("n"), F.sum("l_quantity").alias("qty"))
+    return rows.groupBy("o_orderpriority").agg(N().alias("n"), F.sum("l_quantity").alias("qty"))
 
 
 @query(ORDER_LINES)
@@ -154,7 +157,7 @@ def join_copartitioned(s, d):
     b = table(s, d, "lineitem", ["l_orderkey", "l_quantity"]).withColumn("region", region("l_orderkey")).withColumnRenamed("l_orderkey", "o_orderkey")
     names = storage.write_group(group, {"orders": a, "lines": b}, "copart", {"orders": ["o_orderkey"], "lines": ["o_orderkey"]})
     rows = s.table(names["orders"]).hint("merge").join(s.table(names["lines"]).drop("region"), ["slot", "o_orderkey"])
-    return rows.groupBy("o_orderpriority").agg(N.alias("n"), F.sum("l_quantity").alias("qty"))
+    return rows.groupBy("o_orderpriority").agg(N().alias("n"), F.sum("l_quantity").alias("qty"))
 
 
 LABELS = "(SELECT * FROM labels WHERE quality = 1)"
@@ -173,7 +176,7 @@ def join_right(s, d):
 
 @query("SELECT coalesce(a.u, b.u) AS user_id, a.n AS clicks, b.n AS purchases FROM (SELECT user_id AS u, count(*) AS n FROM events WHERE event_type = 'click' GROUP BY 1) a FULL JOIN (SELECT user_id AS u, count(*) AS n FROM events WHERE event_type = 'purchase' GROUP BY 1) b ON a.u = b.u")
 def join_full(s, d):
-    per = lambda kind, name: table(s, d, "events", ["user_id"], f"event_type = '{kind}'").groupBy("user_id").agg(N.alias(name))
+    per = lambda kind, name: table(s, d, "events", ["user_id"], f"event_type = '{kind}'").groupBy("user_id").agg(N().alias(name))
     return per("click", "clicks").join(per("purchase", "purchases"), "user_id", "full")
 
 
@@ -196,7 +199,7 @@ def join_cross(s, d):
 @query("SELECT s_suppkey, count(p_partkey) AS n_cheaper FROM supplier LEFT JOIN part ON p_retailprice < s_acctbal GROUP BY s_suppkey")
 def join_theta(s, d):
     # An inequality count without a product: balances and prices in one order, prices counted up to each balance.
-    prices = table(s, d, "part").groupBy(F.col("p_retailprice").alias("v")).agg(N.alias("n")).withColumn("k", F.lit(None).cast("long"))
+    prices = table(s, d, "part").groupBy(F.col("p_retailprice").alias("v")).agg(N().alias("n")).withColumn("k", F.lit(None).cast("long"))
     asks = table(s, d, "supplier").select(F.col("s_acctbal").alias("v"), F.lit(0).cast("long").alias("n"), F.col("s_suppkey").alias("k"))
     bins = prices.unionByName(asks).withColumn("bin", F.floor(F.col("v") / 100))
     # Running sums inside bins of the value, and over the bins before, so no task sorts everything.
@@ -213,7 +216,7 @@ BANDS = [(0, 1, 10), (1, 11, 20), (2, 21, 30), (3, 31, 40), (4, 41, 50)]
 @query("SELECT band, count(*) AS n, sum(l_quantity)::DOUBLE AS qty FROM lineitem JOIN (VALUES (0, 1, 10), (1, 11, 20), (2, 21, 30), (3, 31, 40), (4, 41, 50)) b(band, lo, hi) ON l_quantity BETWEEN lo AND hi GROUP BY band")
 def join_range(s, d):
     bands = s.createDataFrame(BANDS, "band int, lo int, hi int")
-    return joins.binned_range(table(s, d, "lineitem", ["l_quantity"]), bands, "l_quantity", "lo", "hi", 10).groupBy("band").agg(N.alias("n"), F.sum("l_quantity").alias("qty"))
+    return joins.binned_range(table(s, d, "lineitem", ["l_quantity"]), bands, "l_quantity", "lo", "hi", 10).groupBy("band").agg(N().alias("n"), F.sum("l_quantity").alias("qty"))
 
 
 @query("""SELECT p.event_id, p.user_id, (SELECT arg_max(v.value, v.event_id) FROM events v WHERE v.event_type = 'view' AND v.user_id = p.user_id AND (v.ts < p.ts OR v.ts = p.ts AND v.event_id < p.event_id)) AS last_value
@@ -256,7 +259,7 @@ def part_graph(s, d):
 @query(f"WITH {TOK}, f AS (SELECT word, count(*) AS cf FROM tok GROUP BY word) SELECT doc_id, sum(cf)::BIGINT AS weight FROM tok JOIN f USING (word) GROUP BY doc_id")
 def join_salted(s, d):
     rows = toks(s, d).select("doc_id", "pos", "word")
-    count = rows.groupBy("word").agg(N.alias("cf"))
+    count = rows.groupBy("word").agg(N().alias("cf"))
     return joins.salted(rows, count, "word", 8, count.filter("cf > 1000")).groupBy("doc_id").agg(F.sum("cf").alias("weight"))
 
 
@@ -303,12 +306,12 @@ def bfs_recursive(s, d):
 
 @query("""SELECT l_returnflag, l_linestatus, count(*) AS n, sum(l_quantity)::DOUBLE AS sum_qty, round(sum(l_extendedprice), 2) AS sum_price, round(avg(l_discount), 6) AS avg_disc FROM lineitem GROUP BY 1, 2""")
 def agg_basic(s, d):
-    return table(s, d, "lineitem").groupBy("l_returnflag", "l_linestatus").agg(N.alias("n"), F.sum("l_quantity").alias("sum_qty"), F.round(F.sum("l_extendedprice"), 2).alias("sum_price"), F.round(F.avg("l_discount"), 6).alias("avg_disc"))
+    return table(s, d, "lineitem").groupBy("l_returnflag", "l_linestatus").agg(N().alias("n"), F.sum("l_quantity").alias("sum_qty"), F.round(F.sum("l_extendedprice"), 2).alias("sum_price"), F.round(F.avg("l_discount"), 6).alias("avg_disc"))
 
 
 @query(f"WITH {TOK} SELECT word, count(*) AS n FROM tok GROUP BY word")
 def agg_partial_final(s, d):
-    return toks(s, d).groupBy("word").agg(N.alias("n"))
+    return toks(s, d).groupBy("word").agg(N().alias("n"))
 
 
 @query("SELECT l_returnflag, count(DISTINCT l_partkey) AS n_parts, count(DISTINCT l_suppkey) AS n_supps FROM lineitem GROUP BY l_returnflag")
@@ -339,12 +342,12 @@ def agg_argmax(s, d):
 
 @query("SELECT user_id, string_agg(DISTINCT event_type, ',' ORDER BY event_type) AS types, count(*) AS n FROM events GROUP BY user_id")
 def agg_collect(s, d):
-    return table(s, d, "events").groupBy("user_id").agg(F.array_join(F.sort_array(F.collect_set("event_type")), ",").alias("types"), N.alias("n"))
+    return table(s, d, "events").groupBy("user_id").agg(F.array_join(F.sort_array(F.collect_set("event_type")), ",").alias("types"), N().alias("n"))
 
 
 @query("WITH c AS (SELECT user_id % 5 AS g, event_type, count(*) AS n FROM events GROUP BY 1, 2) SELECT g, string_agg(event_type || '=' || n, ',' ORDER BY event_type) AS entries FROM c GROUP BY g")
 def agg_map(s, d):
-    per = table(s, d, "events").groupBy(F.expr("user_id % 5").alias("g"), "event_type").agg(N.alias("n"))
+    per = table(s, d, "events").groupBy(F.expr("user_id % 5").alias("g"), "event_type").agg(N().alias("n"))
     got = per.groupBy("g").agg(F.map_from_entries(F.collect_list(F.struct("event_type", "n"))).alias("m"))
     return got.select("g", F.array_join(F.transform(F.sort_array(F.map_entries("m")), lambda x: F.concat_ws("=", x["key"], x["value"])), ",").alias("entries"))
 
@@ -357,17 +360,17 @@ def agg_bool(s, d):
 @query("SELECT lang, source, grouping_id(lang, source)::BIGINT AS gid, count(*) AS n FROM documents GROUP BY GROUPING SETS ((lang, source), (lang), ())")
 def agg_grouping_sets(s, d):
     rows = table(s, d, "documents", ["lang", "source"])
-    return rows.groupingSets([["lang", "source"], ["lang"], []], "lang", "source").agg(F.grouping_id("lang", "source").alias("gid"), N.alias("n"))
+    return rows.groupingSets([["lang", "source"], ["lang"], []], "lang", "source").agg(F.grouping_id("lang", "source").alias("gid"), N().alias("n"))
 
 
 @query("SELECT l_returnflag, l_linestatus, count(*) AS n FROM lineitem GROUP BY CUBE (l_returnflag, l_linestatus)")
 def agg_cube(s, d):
-    return table(s, d, "lineitem").cube("l_returnflag", "l_linestatus").agg(N.alias("n"))
+    return table(s, d, "lineitem").cube("l_returnflag", "l_linestatus").agg(N().alias("n"))
 
 
 @query("SELECT lang, source, count(*) AS n FROM documents GROUP BY ROLLUP (lang, source)")
 def agg_rollup(s, d):
-    return table(s, d, "documents", ["lang", "source"]).rollup("lang", "source").agg(N.alias("n"))
+    return table(s, d, "documents", ["lang", "source"]).rollup("lang", "source").agg(N().alias("n"))
 
 
 PIVOT = "SELECT strftime(ts, '%Y-%m-%d') AS day, count(*) FILTER (WHERE event_type = 'click') AS click, count(*) FILTER (WHERE event_type = 'purchase') AS purchase, count(*) FILTER (WHERE event_type = 'view') AS view FROM events GROUP BY 1"
@@ -376,7 +379,7 @@ PIVOT = "SELECT strftime(ts, '%Y-%m-%d') AS day, count(*) FILTER (WHERE event_ty
 @query(PIVOT)
 def agg_pivot(s, d):
     rows = table(s, d, "events", ["ts", "event_type"]).withColumn("day", day("ts"))
-    return rows.groupBy("day").pivot("event_type", ["click", "purchase", "view"]).agg(N).na.fill(0)
+    return rows.groupBy("day").pivot("event_type", ["click", "purchase", "view"]).agg(N()).na.fill(0)
 
 
 @query(f"SELECT day, kind, n FROM (UNPIVOT ({PIVOT}) ON click, purchase, view INTO NAME kind VALUE n)")
@@ -399,7 +402,8 @@ def ev(s, d):
     return table(s, d, "events", ["event_id", "user_id", "ts", "value", "event_type"])
 
 
-BY_USER = W.partitionBy("user_id").orderBy("ts", "event_id")
+def by_user():
+    return W.partitionBy("user_id").orderBy("ts", "event_id")
 
 
 @query("SELECT o_orderkey, row_number() OVER w::INTEGER AS rn, rank() OVER v::INTEGER AS rk, dense_rank() OVER v::INTEGER AS dr FROM orders WINDOW w AS (PARTITION BY o_custkey ORDER BY o_totalprice DESC, o_orderkey), v AS (PARTITION BY o_custkey ORDER BY o_orderpriority)".replace("row_number() OVER w::INTEGER", "(row_number() OVER w)::INTEGER").replace("rank() OVER v::INTEGER AS rk", "(rank() OVER v)::INTEGER AS rk").replace("dense_rank() OVER v::INTEGER", "(dense_rank() OVER v)::INTEGER"))
@@ -410,23 +414,23 @@ def win_ranking(s, d):
 
 @query(f"SELECT event_id, (ntile(4) {EV})::INTEGER AS quarter, round(percent_rank() {EV}, 6) AS pr, round(cume_dist() {EV}, 6) AS cd FROM events")
 def win_distribution(s, d):
-    return ev(s, d).select("event_id", F.ntile(4).over(BY_USER).alias("quarter"), F.round(F.percent_rank().over(BY_USER), 6).alias("pr"), F.round(F.cume_dist().over(BY_USER), 6).alias("cd"))
+    return ev(s, d).select("event_id", F.ntile(4).over(by_user()).alias("quarter"), F.round(F.percent_rank().over(by_user()), 6).alias("pr"), F.round(F.cume_dist().over(by_user()), 6).alias("cd"))
 
 
 @query("""SELECT event_id, lag(event_type) OVER w AS prev, lead(event_type, 2) OVER w AS next2, first_value(value) OVER w AS first_v, nth_value(value, 2) OVER w AS second_v FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id)""")
 def win_offsets(s, d):
-    return ev(s, d).select("event_id", F.lag("event_type").over(BY_USER).alias("prev"), F.lead("event_type", 2).over(BY_USER).alias("next2"), F.first("value").over(BY_USER).alias("first_v"), F.nth_value("value", 2).over(BY_USER).alias("second_v"))
+    return ev(s, d).select("event_id", F.lag("event_type").over(by_user()).alias("prev"), F.lead("event_type", 2).over(by_user()).alias("next2"), F.first("value").over(by_user()).alias("first_v"), F.nth_value("value", 2).over(by_user()).alias("second_v"))
 
 
 @query("""SELECT event_id, round(sum(value) OVER (w ROWS BETWEEN UNBOUNDED PRECEDING AND CURRENT ROW), 4) AS running, round(avg(value) OVER (w ROWS BETWEEN 2 PRECEDING AND CURRENT ROW), 4) AS moving FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id)""")
 def win_rows(s, d):
-    return ev(s, d).select("event_id", F.round(F.sum("value").over(BY_USER.rowsBetween(W.unboundedPreceding, 0)), 4).alias("running"), F.round(F.avg("value").over(BY_USER.rowsBetween(-2, 0)), 4).alias("moving"))
+    return ev(s, d).select("event_id", F.round(F.sum("value").over(by_user().rowsBetween(W.unboundedPreceding, 0)), 4).alias("running"), F.round(F.avg("value").over(by_user().rowsBetween(-2, 0)), 4).alias("moving"))
 
 
 @query("SELECT event_id, count(*) OVER (PARTITION BY user_id ORDER BY epoch(ts)::BIGINT RANGE BETWEEN 86400 PRECEDING AND CURRENT ROW) AS n_day FROM (SELECT *, date_trunc('second', ts) AS t FROM events)".replace("epoch(ts)::BIGINT", "floor(epoch(ts))::BIGINT"))
 def win_range(s, d):
     rows = ev(s, d).withColumn("t", F.unix_seconds(F.col("ts").cast("timestamp")))
-    return rows.select("event_id", N.over(W.partitionBy("user_id").orderBy("t").rangeBetween(-86400, 0)).alias("n_day"))
+    return rows.select("event_id", N().over(W.partitionBy("user_id").orderBy("t").rangeBetween(-86400, 0)).alias("n_day"))
 
 
 @query("SELECT o_custkey, o_orderkey, strftime(o_orderdate, '%Y-%m-%d') AS day FROM (SELECT *, row_number() OVER (PARTITION BY o_custkey ORDER BY o_orderdate DESC, o_orderkey DESC) AS rn FROM orders) WHERE rn = 1")
@@ -437,18 +441,18 @@ def win_latest(s, d):
 
 @query("SELECT strftime(time_bucket(INTERVAL 1 DAY, ts), '%Y-%m-%d %H:%M:%S') AS start, event_type, count(*) AS n, round(sum(value), 4) AS total FROM events GROUP BY 1, 2")
 def win_tumbling(s, d):
-    return ev(s, d).groupBy(F.window("ts", "1 day").alias("w"), "event_type").agg(N.alias("n"), F.round(F.sum("value"), 4).alias("total")).select(stamp("w.start").alias("start"), "event_type", "n", "total")
+    return ev(s, d).groupBy(F.window("ts", "1 day").alias("w"), "event_type").agg(N().alias("n"), F.round(F.sum("value"), 4).alias("total")).select(stamp("w.start").alias("start"), "event_type", "n", "total")
 
 
 @query("""SELECT strftime(s, '%Y-%m-%d %H:%M:%S') AS start, count(*) AS n FROM (SELECT ts, time_bucket(INTERVAL 6 HOUR, ts) - k * INTERVAL 6 HOUR AS s FROM events, range(0, 4) t(k)) GROUP BY 1""")
 def win_sliding(s, d):
-    return ev(s, d).groupBy(F.window("ts", "24 hours", "6 hours").alias("w")).agg(N.alias("n")).select(stamp("w.start").alias("start"), "n")
+    return ev(s, d).groupBy(F.window("ts", "24 hours", "6 hours").alias("w")).agg(N().alias("n")).select(stamp("w.start").alias("start"), "n")
 
 
 @query(f"""WITH g AS (SELECT user_id, ts, CASE WHEN ts > lag(ts) {EV} + INTERVAL 30 MINUTE OR lag(ts) {EV} IS NULL THEN 1 ELSE 0 END AS b FROM events),
 h AS (SELECT user_id, ts, sum(b) OVER (PARTITION BY user_id ORDER BY ts) AS sid FROM g) SELECT user_id, strftime(min(ts), '%Y-%m-%d %H:%M:%S') AS start, count(*) AS n FROM h GROUP BY user_id, sid""")
 def win_session(s, d):
-    return ev(s, d).groupBy("user_id", F.session_window("ts", "30 minutes").alias("w")).agg(N.alias("n"), F.min("ts").alias("t")).select("user_id", stamp("t").alias("start"), "n")
+    return ev(s, d).groupBy("user_id", F.session_window("ts", "30 minutes").alias("w")).agg(N().alias("n"), F.min("ts").alias("t")).select("user_id", stamp("t").alias("start"), "n")
 
 
 # Order, sets, samples
@@ -608,7 +612,7 @@ def fn_hash_region(s, d):
 
 @query("SELECT l_returnflag, sum(l_extendedprice::DECIMAL(18,4))::DOUBLE AS exact, count(*) AS n FROM lineitem GROUP BY l_returnflag")
 def fn_decimal(s, d):
-    return table(s, d, "lineitem").groupBy("l_returnflag").agg(F.sum(F.col("l_extendedprice").cast("decimal(18,4)")).cast("double").alias("exact"), N.alias("n"))
+    return table(s, d, "lineitem").groupBy("l_returnflag").agg(F.sum(F.col("l_extendedprice").cast("decimal(18,4)")).cast("double").alias("exact"), N().alias("n"))
 
 
 ARR = "string_split(p_type, ' ')"

@@ -3,13 +3,33 @@
 from __future__ import annotations
 
 import re
+from collections.abc import Iterator
+from contextlib import contextmanager
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from copart.functions import oid as oids
 
 
+@contextmanager
+def co_sliced(spark: SparkSession) -> Iterator[None]:
+    """Joins on (slot, key) of tables bucketed by slot run without an exchange inside this block.
+
+    The setting must not be left on for a whole session: with it Spark 4.1 takes a union of frames that are partitioned
+    by different keys for co-partitioned, and an aggregate over them goes wrong. Unions claim no partitioning in here.
+    """
+    wanted = {"spark.sql.requireAllClusterKeysForCoPartition": "false", "spark.sql.unionOutputPartitioning": "false"}
+    before = {k: spark.conf.get(k, None) for k in wanted}
+    try:
+        for k, v in wanted.items():
+            spark.conf.set(k, v)
+        yield
+    finally:
+        for k, v in before.items():
+            spark.conf.set(k, v) if v is not None else spark.conf.unset(k)
+
+
 def text(df: DataFrame) -> str:
     return df._jdf.queryExecution().executedPlan().toString()
 

@@ -4,9 +4,8 @@ from __future__ import annotations
 
 from pyspark.sql import SparkSession
 
-#: A join on (slot, key) of tables bucketed by slot needs no exchange only with the first setting.
+#: spark.sql.requireAllClusterKeysForCoPartition stays at its default: see plans.co_sliced.
 RUNTIME = {
-    "spark.sql.requireAllClusterKeysForCoPartition": "false",
     "spark.sql.sources.bucketing.enabled": "true",
     "spark.sql.adaptive.enabled": "true",
     "spark.sql.session.timeZone": "UTC",
