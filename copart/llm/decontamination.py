@@ -15,7 +15,6 @@ from __future__ import annotations
 from dataclasses import dataclass
 
 import numpy as np
-import pandas as pd
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -206,11 +205,11 @@ def clean(docs: DataFrame, benchmark: DataFrame, text_col: str = "text", rate: f
 
 
 def _holds(shared):
-    @F.pandas_udf("boolean")
-    def holds(texts: pd.Series) -> pd.Series:
+    @F.arrow_udf("boolean")
+    def holds(texts: pa.Array) -> pa.Array:
         hit = np.zeros(len(texts), bool)
-        hit[[x[0] for x in find(pa.array(texts, pa.string()), shared.value)]] = True
-        return pd.Series(hit)
+        hit[[x[0] for x in find(texts, shared.value)]] = True
+        return pa.array(hit)
 
     return holds
 

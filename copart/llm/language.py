@@ -13,7 +13,6 @@ from __future__ import annotations
 from dataclasses import dataclass
 
 import numpy as np
-import pandas as pd
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -64,7 +63,7 @@ class Model:
         return np.concatenate(out) if out else np.zeros((0, len(self.langs)))
 
     def predict(self, texts: pa.Array) -> tuple[list[str], np.ndarray]:
-        lettered = np.array([any(map(str.isalpha, x)) if x else False for x in texts.to_pylist()], bool)
+        lettered = np.array([any(map(str.isalpha, x.as_py())) if x.is_valid else False for x in texts], bool)
         if not self.langs:
             return ["und"] * len(texts), np.zeros(len(texts))
         p = _softmax(self.logits(texts) * self.sharp)
@@ -132,10 +131,10 @@ def identify(docs: DataFrame, model: Model, text_col: str = "text") -> DataFrame
     ship_package(spark)
     shared = spark.sparkContext.broadcast(model)
 
-    @F.pandas_udf("lang_pred string, score double, rejected boolean")
-    def predict(texts: pd.Series) -> pd.DataFrame:
-        langs, p = shared.value.predict(pa.array(texts, pa.string()))
-        return pd.DataFrame({"lang_pred": langs, "score": p, "rejected": p < shared.value.least})
+    @F.arrow_udf("lang_pred string, score double, rejected boolean")
+    def predict(texts: pa.Array) -> pa.Array:
+        langs, p = shared.value.predict(texts)
+        return pa.StructArray.from_arrays([pa.array(langs, pa.string()), pa.array(p, pa.float64()), pa.array(p < shared.value.least)], names=["lang_pred", "score", "rejected"])
 
     name = fresh(docs, "__lang")
     return docs.withColumn(name, predict(F.col(text_col))).select(*docs.columns, f"{name}.*")

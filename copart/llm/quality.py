@@ -11,7 +11,6 @@ scored each. Columns other than those named aren't read.
 from __future__ import annotations
 
 import numpy as np
-import pandas as pd
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
@@ -109,9 +108,9 @@ def scorer(spark, weights: np.ndarray):
     ship_package(spark)
     shared = spark.sparkContext.broadcast(weights)
 
-    @F.pandas_udf("double")
-    def quality(texts: pd.Series) -> pd.Series:
-        return pd.Series(score(pa.array(texts, pa.string()), shared.value))
+    @F.arrow_udf("double")
+    def quality(texts: pa.Array) -> pa.Array:
+        return pa.array(score(texts, shared.value), pa.float64())
 
     return quality
 

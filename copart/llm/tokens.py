@@ -18,7 +18,7 @@ import pyarrow as pa
 from copart.llm.common import CHUNK_BYTES, pieces, words_of
 
 #: Parts that one worker keeps (about 50 bytes each), and text that is encoded at once.
-KEPT_PARTS, ENCODE_BYTES = 600_000, 4 * CHUNK_BYTES
+KEPT_PARTS, ENCODE_BYTES = 300_000, 3 * CHUNK_BYTES
 _WHITE = np.zeros(256, dtype=bool)
 _WHITE[[*range(9, 14), *range(28, 33)]] = True
 _ONLY_SPACE = np.zeros(256, dtype=bool)
