@@ -2,8 +2,9 @@
 
 Both models have order two over the characters of a candidate run. One is trained on random strings (a seeded
 generator over common alphabets, and strings that the patterns mark in a labelled sample), the other on ordinary
-words and identifiers of the same sample. A run is a secret if its mean log-likelihood ratio passes a threshold
-that lies above every ordinary run of the sample.
+words and identifiers of the same sample. A run is a secret if its mean log-likelihood ratio reaches the middle
+between low random strings and the median ordinary run of the sample, and SURE at least; so a secret that the sample
+holds unmarked doesn't raise the threshold.
 
 Null and empty texts have no spans. Texts are scanned whole; spans are code points, end exclusive. Repeated rows are
 scanned each. Columns of the input other than the id and the text aren't read; any text is allowed.
@@ -24,6 +25,8 @@ from copart.llm.common import bounded_sample, pieces, ship_package, table
 
 #: Rows of the labelled sample (smallest hashes of their ids), generated strings, and the shortest run that is judged.
 SAMPLE_ROWS, GENERATED, RUN = 2000, 4000, 20
+#: Mean log-likelihood ratio, and different characters, that a secret has at least.
+SURE, VARIED = 1.0, 8
 #: The base patterns with their least lengths.
 ASSIGN = re.compile(rb"""((?i:password|passwd|secret|token|api_?key))["']?\x20*[:=]\x20*["']?([A-Za-z0-9+/_.=-]+)""")
 ACCESS = re.compile(rb"AKIA[A-Z0-9]+")
@@ -139,7 +142,7 @@ def train(texts: pa.Array, seed: int = 7) -> Markov:
     ends = np.cumsum([len(s) for s in made])
     good = mean_ratio(ratio, np.frombuffer(b"".join(made), np.uint8), np.append(0, ends[:-1]), ends)
     bad = np.concatenate([np.zeros(1), *(mean_ratio(ratio, *x) for x in long_plain)])
-    return Markov(ratio, max(float(bad.max()) + 0.3, float(np.quantile(good, 0.02)) / 2))
+    return Markov(ratio, max(SURE, (float(np.quantile(good, 0.02)) + float(np.median(bad))) / 2))
 
 
 def train_on(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", rows: int = SAMPLE_ROWS) -> Markov:
@@ -157,7 +160,7 @@ def find(texts: pa.Array, model: Markov) -> list[list[tuple[int, int, int]]]:
             taken[b:e] = True
         hit = model.score(data, begin, end) >= model.least
         for b, e in zip(begin[hit].tolist(), end[hit].tolist(), strict=True):
-            if not taken[b:e].any():
+            if not taken[b:e].any() and len(np.unique(data[b:e])) >= VARIED:
                 spans.append((int(np.searchsorted(offsets, b, "right")) - 1, 3, b, e))
         own: list[list[tuple[int, int, int]]] = [[] for _ in range(to - at)]
         if spans:

@@ -111,13 +111,13 @@ def test_url_tree_learns_a_bad_branch(spark):
     assert url_filter.merge_names(["a", "b", "c"], [[9, 0, 1], [8, 0, 1], [0, 9, 1]]) == ["a|b", "a|b", "c"]
 
 
-def test_secrets(spark):
+def test_secrets(spark, small):
     rng = np.random.default_rng(3)
     random = "".join(rng.choice(list("ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789"), 40))
     plain = " ".join("the quick brown foxes jumped over internationalization considerations again".split() * 40)
     texts = [*ODD, f'é token = "abc123def" x AKIA{"Q7" * 8} and {"0af3" * 8} end', f"before {random} after", plain, "secret: token = abcdef", "PASSWORD:x"]
     docs = docs_of(spark, texts)
-    model = secrets.train_on(docs)
+    model = secrets.train_on(spark.read.parquet(f"{small}/documents.parquet"))
     out = {r.doc_id: r.spans for r in secrets.scan(docs, model).collect()}
     n = len(ODD)
     assert [(s.kind, s.begin, s.end) for s in out[n]] == [("assign", 2, 20), ("access", 24, 44), ("hex", 49, 81)]
