@@ -1,9 +1,12 @@
 """Language-model scores: a causal self-attention model in numpy over subword ids, beside a word unigram base.
 
-The model gives log10 P(text) = sum of log10 P(class of the next id | window) + log10 P(id | its class). One head attends
-from each id to the ids before it in its own block of 16 and in the block before, so windows overlap by a block and
-every id is scored once, in batches with causal and document masks. Weights are trained on a bounded sample of training
-rows (TRAIN_ROWS); ids within classes, and the base's words, are counted over all of them.
+The model gives log10 P(text) = sum of log10 P(class of the next id | window) + log10 P(id | its class, the id before).
+One head attends from each id to the ids before it in its own block of 16 and in the block before, so windows overlap by
+a block and every id is scored once, in batches with causal and document masks. What it sees is added to how often each
+class follows the id (`lean`). Attention weights are trained on a bounded sample of training rows (TRAIN_ROWS); pairs of
+neighbouring ids, and the base's words, are counted over all training rows. Inside a class, pairs are discounted and the
+rest of the mass goes to the class's ids by their counts. The PAIRS most frequent pairs have entries of their own; the
+others' mass is part of that rest, so a class's probabilities always sum to one.
 
 Words are known by 64-bit hashes. Words that occur often enough to fit FREQUENT entries are broadcast; the others'
 counts meet their documents in a join.
@@ -19,6 +22,7 @@ from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
+from numpy.lib.stride_tricks import as_strided
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -26,11 +30,40 @@ from copart.llm.common import bounded_sample, pieces, ship_package, staged, tabl
 from copart.llm.quality import fold_of
 from copart.llm.tokens import encoder
 
-BLOCK, WIDTH, CLASSES = 16, 16, 32
-TRAIN_ROWS, STEPS, BATCH = 1200, 160, 768
-FREQUENT = 1 << 18
+BLOCK, WIDTH, CLASSES = 16, 16, 128
+TRAIN_ROWS, STEPS, BATCH = 1200, 1000, 384
+FREQUENT, PAIRS = 1 << 18, 1 << 20
+DISCOUNT, PRIOR = 0.75, 4.0
+#: Pairs that a task counts before it passes their counts on (16 bytes each).
+HELD_PAIRS = 1 << 21
 END_WORD = -7046029254386353131  # the end's place among word hashes
 _NEVER = np.float32(-1e9)
+_MOST = np.float32(30)  # of a score; keeps exponentials within 32 bits
+
+
+@dataclass
+class Pairs:
+    """P(class | id before) and P(id | class, id before)."""
+
+    row: np.ndarray  # the row of each id in lean and rest; ids that nothing follows share row 0
+    lean: np.ndarray  # (rows, CLASSES) natural logs of the classes' probabilities
+    rest: np.ndarray  # (rows, CLASSES) log10 of the mass that a class leaves to ids without an entry
+    group: np.ndarray  # class of each id
+    inside: np.ndarray  # log10 P(id | class)
+    keys: np.ndarray  # id before * number of ids + id, ascending
+    logs: np.ndarray  # log10 P(id | class, id before) of the keys
+
+    def within(self, before: np.ndarray, ids: np.ndarray) -> np.ndarray:
+        out = self.rest[self.row[before], self.group[ids]] + self.inside[ids]
+        if len(self.keys):
+            bits = np.uint64(len(ids).bit_length())  # sorted needles find their places much faster; each brings its own
+            both = np.sort((before.astype(np.uint64) * np.uint64(len(self.row)) + ids.astype(np.uint64)) << bits | np.arange(len(ids), dtype=np.uint64))
+            key = (both >> bits).view(np.int64)
+            at = np.searchsorted(self.keys, key)
+            at[at == len(self.keys)] = 0
+            hit = self.keys[at] == key
+            out[(both & ((np.uint64(1) << bits) - np.uint64(1))).view(np.int64)[hit]] = self.logs[at[hit]]
+        return out
 
 
 @dataclass
@@ -41,9 +74,8 @@ class Model:
     skip: np.ndarray
     near: np.ndarray  # (16, 32) scores by distance, causal mask included
     out: np.ndarray
-    bias: np.ndarray
-    group: np.ndarray  # class of each id
-    inside: np.ndarray | None = None  # log10 P(id | class)
+    lean: np.ndarray  # the pairs' lean and the bias
+    pairs: Pairs
 
 
 def blocks_of(ids: np.ndarray, offsets: np.ndarray, end: int) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
@@ -63,33 +95,43 @@ def blocks_of(ids: np.ndarray, offsets: np.ndarray, end: int) -> tuple[np.ndarra
     return inputs.reshape(-1, BLOCK), targets.reshape(-1, BLOCK), opens, first
 
 
-def _attend(m: Model, x: np.ndarray, before: np.ndarray, opens: np.ndarray) -> np.ndarray:
-    """Log-probabilities of the classes after each of x (rows of BLOCK); before: the rows before them."""
-    q = m.query[x]
-    old = q @ m.key[before].transpose(0, 2, 1) + m.near[:, :BLOCK]
-    old[opens] = _NEVER
-    now = q @ m.key[x].transpose(0, 2, 1) + m.near[:, BLOCK:]
-    top = np.maximum(old.max(2, keepdims=True), now.max(2, keepdims=True))
-    np.exp(old - top, out=old)
-    np.exp(now - top, out=now)
-    total = old.sum(2, keepdims=True) + now.sum(2, keepdims=True)
-    seen = (old @ m.value[before] + now @ m.value[x]) / total + m.skip[x]
-    logits = np.tanh(seen.reshape(-1, WIDTH)) @ m.out + m.bias
-    logits -= logits.max(1, keepdims=True)
-    return logits - np.log(np.exp(logits).sum(1, keepdims=True))
+def _attend(m: Model, x: np.ndarray, opens: np.ndarray, target: np.ndarray) -> np.ndarray:
+    """Log-probability of each target class after each id of x[1:] (rows of BLOCK); x[0] is the row before them."""
+    own = x[1:]
 
+    def windows(t: np.ndarray) -> np.ndarray:
+        t = t[x]
+        return as_strided(t, (len(own), 2 * BLOCK, WIDTH), t.strides, writeable=False)
 
-def score_ids(m: Model, ids: np.ndarray, offsets: np.ndarray, end: int, run: int = 1024) -> np.ndarray:
+    s = m.query[own] @ windows(m.key).transpose(0, 2, 1)
+    np.clip(s, -_MOST, _MOST, out=s)
+    s += m.near
+    s[opens, :, :BLOCK] = _NEVER
+    np.exp(s, out=s)
+    seen = s @ windows(m.value)
+    seen /= s.sum(2, keepdims=True)
+    seen += m.skip[own]
+    np.tanh(seen, out=seen)
+    logits = seen.reshape(-1, WIDTH) @ m.out
+    logits += m.lean[m.pairs.row[own.ravel()]]
+    told = logits[np.arange(len(target)), target]
+    np.exp(logits, out=logits)
+    return told - np.log(logits.sum(1))
+
+
+def score_ids(m: Model, ids: np.ndarray, offsets: np.ndarray, end: int, run: int = 512) -> np.ndarray:
     """log10 P of each document."""
     x, y, opens, first = blocks_of(ids, offsets, end)
-    before = np.concatenate([x[:1], x[:-1]])
-    got = np.zeros(len(x))
-    for a in range(0, len(x), run):
-        logp = _attend(m, x[a : a + run], before[a : a + run], opens[a : a + run])
-        target = y[a : a + run].ravel()
-        real = target >= 0
-        told = np.where(real, logp[np.arange(len(target)), m.group[target]] / np.log(10) + m.inside[target], 0)
-        got[a : a + run] = told.reshape(-1, BLOCK).sum(1)
+    x = np.concatenate([x[:1], x])
+    flat, real = y.ravel(), y.ravel() >= 0
+    inner = np.zeros(len(flat))
+    inner[real] = m.pairs.within(x[1:].ravel()[real], flat[real])
+    group = m.pairs.group[np.maximum(flat, 0)]
+    got = np.zeros(len(y))
+    for a in range(0, len(y), run):
+        at = slice(a * BLOCK, (a + run) * BLOCK)
+        told = _attend(m, x[a : a + run + 1], opens[a : a + run], group[at]) / np.log(10) + inner[at]
+        got[a : a + run] = np.where(real[at], told, 0).reshape(-1, BLOCK).sum(1)
     return np.add.reduceat(got, first[:-1]) if len(first) > 1 else np.zeros(0)
 
 
@@ -118,10 +160,10 @@ def group_ids(ids: np.ndarray, size: int, seed: int = 2) -> np.ndarray:
     return group
 
 
-def train(ids: np.ndarray, offsets: np.ndarray, size: int, end: int, steps: int = STEPS, seed: int = 1) -> Model:
+def train(ids: np.ndarray, offsets: np.ndarray, pairs: Pairs, end: int, steps: int = STEPS, seed: int = 1) -> Model:
     """Gradient steps with Adam on random blocks of the sample; backward pass by hand."""
     draw = np.random.default_rng(seed)
-    group = group_ids(ids, size)
+    group, size = pairs.group, len(pairs.group)
     x, y, opens, _ = blocks_of(ids, offsets, end)
     w = {k: draw.normal(0, 0.3, s).astype(np.float32) for k, s in (("e", (size, WIDTH)), ("q", (WIDTH, WIDTH)), ("k", (WIDTH, WIDTH)), ("v", (WIDTH, WIDTH)), ("s", (WIDTH, WIDTH)))}
     w |= {"near": np.zeros((BLOCK, 2 * BLOCK), np.float32), "o": draw.normal(0, 0.3, (WIDTH, CLASSES)).astype(np.float32), "b": np.zeros(CLASSES, np.float32)}
@@ -139,7 +181,7 @@ def train(ids: np.ndarray, offsets: np.ndarray, size: int, end: int, steps: int
         a = np.exp(s - s.max(2, keepdims=True))
         a /= a.sum(2, keepdims=True)
         g = np.tanh(a @ v + own @ w["s"])
-        logits = g @ w["o"] + w["b"]
+        logits = g @ w["o"] + w["b"] + pairs.lean[pairs.row[x[pick]]]
         p = np.exp(logits - logits.max(2, keepdims=True))
         p /= p.sum(2, keepdims=True)
         target = y[pick]
@@ -162,25 +204,56 @@ def train(ids: np.ndarray, offsets: np.ndarray, size: int, end: int, steps: int
             first[n] += 0.1 * (d - first[n])
             second[n] += 0.02 * (d * d - second[n])
             w[n] -= np.float32(0.02 * (1 - step / (steps + 1))) * (first[n] / (1 - 0.9**step)) / (np.sqrt(second[n] / (1 - 0.98**step)) + 1e-8)
-    return Model(w["e"] @ w["q"] * scale, w["e"] @ w["k"], w["e"] @ w["v"], w["e"] @ w["s"], (w["near"] + mask).astype(np.float32), w["o"], w["b"], group)
+    near = np.clip(w["near"], -_MOST, _MOST) + mask
+    out, bias = np.clip(w["o"], -4, 4), np.clip(w["b"], -10, 10)  # their exponentials stay within 32 bits, too
+    return Model(w["e"] @ w["q"] * scale, w["e"] @ w["k"], w["e"] @ w["v"], w["e"] @ w["s"], near, out, pairs.lean + bias, pairs)
+
+
+def pairs_of(group: np.ndarray, by_id: np.ndarray, sums: tuple[np.ndarray, ...], kept: tuple[np.ndarray, ...]) -> Pairs:
+    """sums: id before, class, count of all pairs, discounted count of the kept ones; kept: id before, id, count."""
+    size = len(group)
+    mass = np.bincount(group, weights=by_id + 0.5, minlength=CLASSES)
+    inside = np.log10((by_id + 0.5) / mass[group])
+    before, of, n, taken = sums
+    used = np.unique(before)
+    row = np.zeros(size, np.int64)
+    row[used] = np.arange(1, len(used) + 1)
+    count, left = np.zeros((len(used) + 1, CLASSES)), np.ones((len(used) + 1, CLASSES))
+    count[row[before], of] = n
+    left[row[before], of] = 1 - taken / n
+    prior = mass / mass.sum()
+    lean = np.log((count + PRIOR * prior) / (count.sum(1, keepdims=True) + PRIOR) + 1e-12)
+    first, ids, n = kept
+    at = (row[first], group[ids])
+    logs = np.log10((n - DISCOUNT) / count[at] + left[at] * 10 ** inside[ids])
+    key = first * size + ids
+    order = np.argsort(key)
+    return Pairs(row, lean.astype(np.float32), np.log10(left).astype(np.float32), group, inside, key[order], logs[order].astype(np.float32))
 
 
 def _count(batches: Iterator[pa.RecordBatch], path: str | None) -> Iterator[pa.RecordBatch]:
-    """(kind, key, count) of training rows' words (0) and subword ids (1)."""
+    """(kind, key, count) of training rows' words (0) and pairs of neighbouring subword ids (1)."""
     enc = encoder(path)
-    total, rows = np.zeros(enc.size + 1, np.int64), 0
+    size = enc.size + 1
+
+    def told(kind: int, keys: np.ndarray, n: np.ndarray) -> pa.RecordBatch:
+        return pa.RecordBatch.from_arrays([pa.array(np.full(len(keys), kind, np.int32)), pa.array(keys.astype(np.int64)), pa.array(n.astype(np.int64))], names=["kind", "key", "n"])
+
+    pairs, count = np.zeros(0, np.int64), np.zeros(0, np.int64)
     for b in batches:
-        hashes = []
-        for _, _, data, offsets in pieces(b.column(0)):
-            hashes.append(words_of(data, offsets)[0])
+        hashes = [words_of(data, offsets)[0] for _, _, data, offsets in pieces(b.column(0))]
         keys, n = np.unique(np.concatenate(hashes), return_counts=True) if hashes else (np.zeros(0, np.uint64), np.zeros(0, np.int64))
-        rows += len(b)
-        yield pa.RecordBatch.from_arrays([pa.array(np.zeros(len(keys), np.int32)), pa.array(keys.view(np.int64)), pa.array(n.astype(np.int64))], names=["kind", "key", "n"])
-        for _, _, ids, _ in enc.column(b.column(0)):
-            total[: enc.size] += np.bincount(ids, minlength=enc.size)
-    total[enc.size] = rows
-    used = np.flatnonzero(total)
-    yield pa.RecordBatch.from_arrays([pa.array(np.append(np.ones(len(used)), 0).astype(np.int32)), pa.array(np.append(used, END_WORD)), pa.array(np.append(total[used], rows))], names=["kind", "key", "n"])
+        yield told(0, np.append(keys.view(np.int64), END_WORD), np.append(n, len(b)))
+        for _, _, ids, offsets in enc.column(b.column(0)):
+            x, y, _, _ = blocks_of(ids, offsets, enc.size)
+            real = y >= 0
+            keys, n = np.unique(x[real].astype(np.int64) * size + y[real], return_counts=True)
+            keys, at = np.unique(np.concatenate([pairs, keys]), return_inverse=True)
+            pairs, count = keys, np.bincount(at, weights=np.concatenate([count, n])).astype(np.int64)
+            if len(pairs) > HELD_PAIRS:
+                yield told(1, pairs, count)
+                pairs, count = np.zeros(0, np.int64), np.zeros(0, np.int64)
+    yield told(1, pairs, count)
 
 
 @dataclass
@@ -222,6 +295,31 @@ def _score(batches: Iterator[pa.RecordBatch], model: Model, words: Frequent, pat
         row += len(b)
 
 
+def _often(counts: DataFrame, room: int):
+    """The step of a count (powers of sqrt(2)), and the step from which on at most `room` rows stand."""
+    step = F.floor(2 * F.log2("n")).cast("int")
+    cut_at = 1 << 30
+    for k, n in sorted(counts.groupBy(step.alias("k")).count().collect(), reverse=True):
+        if n > room:
+            break
+        room, cut_at = room - n, k
+    return step, cut_at
+
+
+def _pairs(spark, counts: DataFrame, group: np.ndarray) -> Pairs:
+    """From counted pairs (key, n). To the driver come a row for each id, for each id and class, and PAIRS at most."""
+    size = len(group)
+    step, cut_at = _often(counts, PAIRS)
+    classes = spark.createDataFrame(pa.table({"id": np.arange(size), "of": group}))
+    each = counts.select(F.expr(f"key div {size}").alias("before"), (F.col("key") % size).alias("id"), "n", (step >= cut_at).alias("kept"))
+    by_id = each.groupBy("id").agg(F.sum("n").alias("n")).toArrow()
+    sums = each.join(F.broadcast(classes), "id").groupBy("before", "of").agg(F.sum("n").alias("n"), F.sum(F.when(F.col("kept"), F.col("n") - DISCOUNT).otherwise(0.0)).alias("taken")).toArrow()
+    kept = each.filter("kept").select("before", "id", "n").toArrow()
+    total = np.zeros(size)
+    total[by_id["id"].to_numpy()] = by_id["n"].to_numpy()
+    return pairs_of(group, total, tuple(sums[c].to_numpy() for c in ("before", "of", "n", "taken")), tuple(kept[c].to_numpy() for c in ("before", "id", "n")))
+
+
 def score(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", path: str | None = None) -> DataFrame:
     """(doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score) of every row."""
     spark = docs.sparkSession
@@ -231,26 +329,18 @@ def score(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", path:
     counts = staged(train_rows.select("text").mapInArrow(lambda it: _count(it, path), "kind int, key long, n long").groupBy("kind", "key").agg(F.sum("n").alias("n")).filter("n > 0"))
 
     enc = encoder(path)
-    per_id = counts.filter("kind = 1").select("key", "n").toArrow()
-    by_id = np.zeros(enc.size + 1)
-    by_id[per_id["key"].to_numpy()] = per_id["n"].to_numpy()
+    size = enc.size + 1
     sample = bounded_sample(train_rows, "doc_id", ["text"], TRAIN_ROWS)["text"].combine_chunks()
     got = [(ids, np.diff(o)) for _, _, ids, o in enc.column(sample)]
     ids = np.concatenate([x for x, _ in got]) if got else np.zeros(0, np.uint32)
-    model = train(ids, np.append(0, np.cumsum(np.concatenate([n for _, n in got]))) if got else np.zeros(1, np.int64), enc.size + 1, enc.size)
-    mass = np.bincount(model.group, weights=by_id + 0.5, minlength=CLASSES)
-    model.inside = np.log10((by_id + 0.5) / mass[model.group])
+    offsets = np.append(0, np.cumsum(np.concatenate([n for _, n in got]))) if got else np.zeros(1, np.int64)
+    pairs = _pairs(spark, counts.filter("kind = 1"), group_ids(ids, size))
+    model = train(ids, offsets, pairs, enc.size)
 
     words = counts.filter("kind = 0").select(F.col("key").alias("word"), "n")
     tokens, distinct = words.agg(F.coalesce(F.sum("n"), F.lit(0)), F.count(F.lit(1))).first()
     below = tokens + 0.5 * (distinct + 1)
-    # The least count from which on all words fit the broadcast table, by a histogram of powers of sqrt(2).
-    step = F.floor(2 * F.log2("n")).cast("int")
-    room, cut_at = FREQUENT, 1 << 30
-    for k, n in sorted(words.groupBy(step.alias("k")).count().collect(), reverse=True):
-        if n > room:
-            break
-        room, cut_at = room - n, k
+    step, cut_at = _often(words, FREQUENT)
     few = words.filter(step >= cut_at).toArrow().sort_by("word")
     frequent = Frequent(few["word"].to_numpy(), np.log10((few["n"].to_numpy() + 0.5) / max(below, 0.5)), float(np.log10(0.5 / max(below, 0.5))), True)
     shared = spark.sparkContext.broadcast((model, frequent))
@@ -262,7 +352,7 @@ def score(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", path:
     more = left.join(rare, "word", "left").groupBy("row").agg(
         F.sum(F.col("k") * F.log10((F.coalesce("n", F.lit(0)) + 0.5) / F.lit(float(max(below, 0.5))))).alias("__base"), F.sum(F.when(F.col("n").isNotNull(), F.col("k")).otherwise(0)).alias("__known")
     )
-    ends = float(by_id[enc.size])
+    ends = float(words.filter(F.col("word") == END_WORD).agg(F.coalesce(F.sum("n"), F.lit(0))).first()[0])
     end_log = float(np.log10((ends + 0.5) / max(below, 0.5)))
     out = scored.drop("rest", "often").join(more, "row", "left")
     return out.select(

@@ -209,11 +209,29 @@ def test_lm_scoring(spark):
 def test_lm_windows_score_each_id_once():
     rng = np.random.default_rng(8)
     ids, offsets = rng.integers(0, 50, 300).astype(np.uint32), np.array([0, 0, 5, 160, 300])
-    m = lm_scoring.train(ids, offsets, 51, 50, steps=30)
-    m.inside = np.zeros(51)
+    x, y, _, _ = lm_scoring.blocks_of(ids, offsets, 50)
+    key, n = np.unique(x[y >= 0].astype(np.int64) * 51 + y[y >= 0], return_counts=True)
+    group = lm_scoring.group_ids(ids, 51)
+    kept = n >= 2  # pairs below have no entry
+    at, back = np.unique(key // 51 * lm_scoring.CLASSES + group[key % 51], return_inverse=True)
+    sums = (at // lm_scoring.CLASSES, at % lm_scoring.CLASSES, np.bincount(back, weights=n), np.bincount(back, weights=np.where(kept, n - lm_scoring.DISCOUNT, 0)))
+    pairs = lm_scoring.pairs_of(group, np.bincount(key % 51, weights=n, minlength=51), sums, (key[kept] // 51, key[kept] % 51, n[kept]))
+    for before in range(51):  # ids of a class sum to one, classes too
+        sums = np.bincount(group, weights=10 ** pairs.within(np.full(51, before), np.arange(51)), minlength=lm_scoring.CLASSES)
+        assert np.allclose(sums[np.unique(group)], 1, atol=1e-5)
+        assert np.exp(pairs.lean[pairs.row[before]]).sum() == pytest.approx(1, abs=1e-5)
+    m = lm_scoring.train(ids, offsets, pairs, 50, steps=30)
     whole = lm_scoring.score_ids(m, ids, offsets, 50)
     apart = [lm_scoring.score_ids(m, ids[a:b], np.array([0, b - a]), 50)[0] for a, b in zip(offsets[:-1], offsets[1:], strict=True)]
     assert np.allclose(whole, apart, atol=1e-4)
+    # The ids that may come next, each as the last of a text whose end isn't counted, sum to one.
+    told = []
+    for i in range(51):
+        x, y, opens, _ = lm_scoring.blocks_of(np.append(ids[:20], i % 50), np.array([0, 21]), 50)
+        y[1, 4] = i
+        logs = lm_scoring._attend(m, np.concatenate([x[:1], x]), opens, group[np.maximum(y, 0).ravel()])[20]
+        told.append(np.exp(logs) * 10 ** pairs.within(x[1, 4:5], np.array([i]))[0])
+    assert sum(told) == pytest.approx(1, abs=1e-3)
     # By hand: the last 16 to 31 ids, this one included, decide on the next.
     x, y, opens, first = lm_scoring.blocks_of(ids, offsets, 50)
     assert (y >= 0).sum() == len(ids) + len(offsets) - 1 and opens.sum() == 4 and first[-1] == len(x)
