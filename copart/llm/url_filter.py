@@ -116,9 +116,10 @@ def templates(urls: DataFrame) -> DataFrame:
 
 def judged(tree: DataFrame) -> DataFrame:
     """(host, segments, template, purity, verdict)."""
-    overall = tree.agg((F.sum("blocked") / F.greatest(F.sum(F.col("blocked") + F.col("allowed")), F.lit(1))).alias("__overall"))
-    own = tree.groupBy("host", "template").agg(F.sum("blocked").alias("__bad"), F.sum(F.col("blocked") + F.col("allowed")).alias("__told")).crossJoin(F.broadcast(overall))
-    own = own.withColumn("purity", (F.col("__bad") + WEIGHT * F.coalesce("__overall", F.lit(0.0))) / (F.col("__told") + WEIGHT))
+    blocked, allowed = tree.agg(F.coalesce(F.sum("blocked"), F.lit(0)), F.coalesce(F.sum("allowed"), F.lit(0))).first()
+    prior = WEIGHT * blocked / max(1, blocked + allowed)
+    own = tree.groupBy("host", "template").agg(F.sum("blocked").alias("__bad"), F.sum(F.col("blocked") + F.col("allowed")).alias("__told"))
+    own = own.withColumn("purity", (F.col("__bad") + prior) / (F.col("__told") + WEIGHT))
     own = own.withColumn("verdict", F.when((F.col("purity") >= PURE) & (F.col("__told") >= EVIDENCE), "block").otherwise("allow"))
     return tree.select("host", "segments", "template").join(own.select("host", "template", "purity", "verdict"), ["host", "template"])
 
