@@ -109,17 +109,17 @@ def _attend(m: Model, x: np.ndarray, opens: np.ndarray, target: np.ndarray) -> n
     s[opens, :, :BLOCK] = _NEVER
     np.exp(s, out=s)
     seen = s @ windows(m.value)
-    seen /= s.sum(2, keepdims=True)
+    seen /= (s @ np.ones(2 * BLOCK, np.float32))[:, :, None]
     seen += m.skip[own]
     np.tanh(seen, out=seen)
     logits = seen.reshape(-1, WIDTH) @ m.out
     logits += m.lean[m.pairs.row[own.ravel()]]
     told = logits[np.arange(len(target)), target]
     np.exp(logits, out=logits)
-    return told - np.log(logits.sum(1))
+    return told - np.log(logits @ np.ones(CLASSES, np.float32))
 
 
-def score_ids(m: Model, ids: np.ndarray, offsets: np.ndarray, end: int, run: int = 512) -> np.ndarray:
+def score_ids(m: Model, ids: np.ndarray, offsets: np.ndarray, end: int, run: int = 128) -> np.ndarray:
     """log10 P of each document."""
     x, y, opens, first = blocks_of(ids, offsets, end)
     x = np.concatenate([x[:1], x])
@@ -239,7 +239,11 @@ def _count(batches: Iterator[pa.RecordBatch], path: str | None) -> Iterator[pa.R
     def told(kind: int, keys: np.ndarray, n: np.ndarray) -> pa.RecordBatch:
         return pa.RecordBatch.from_arrays([pa.array(np.full(len(keys), kind, np.int32)), pa.array(keys.astype(np.int64)), pa.array(n.astype(np.int64))], names=["kind", "key", "n"])
 
-    pairs, count = np.zeros(0, np.int64), np.zeros(0, np.int64)
+    def merged() -> pa.RecordBatch:
+        keys, at = np.unique(np.concatenate([k for k, _ in held]), return_inverse=True)
+        return told(1, keys, np.bincount(at, weights=np.concatenate([n for _, n in held])))
+
+    held: list[tuple[np.ndarray, np.ndarray]] = []
     for b in batches:
         hashes = [words_of(data, offsets)[0] for _, _, data, offsets in pieces(b.column(0))]
         keys, n = np.unique(np.concatenate(hashes), return_counts=True) if hashes else (np.zeros(0, np.uint64), np.zeros(0, np.int64))
@@ -247,21 +251,34 @@ def _count(batches: Iterator[pa.RecordBatch], path: str | None) -> Iterator[pa.R
         for _, _, ids, offsets in enc.column(b.column(0)):
             x, y, _, _ = blocks_of(ids, offsets, enc.size)
             real = y >= 0
-            keys, n = np.unique(x[real].astype(np.int64) * size + y[real], return_counts=True)
-            keys, at = np.unique(np.concatenate([pairs, keys]), return_inverse=True)
-            pairs, count = keys, np.bincount(at, weights=np.concatenate([count, n])).astype(np.int64)
-            if len(pairs) > HELD_PAIRS:
-                yield told(1, pairs, count)
-                pairs, count = np.zeros(0, np.int64), np.zeros(0, np.int64)
-    yield told(1, pairs, count)
+            held.append(np.unique(x[real].astype(np.int64) * size + y[real], return_counts=True))
+            if sum(len(k) for k, _ in held) > HELD_PAIRS:
+                yield merged()
+                held.clear()
+    if held:
+        yield merged()
 
 
-@dataclass
 class Frequent:
-    keys: np.ndarray
-    logs: np.ndarray
-    least: float  # log10 of a word that never occurs
-    known: bool
+    """The frequent words' log10 probabilities. Hashes are spread evenly, so their upper bits lead next to a word's place."""
+
+    def __init__(self, keys: np.ndarray, logs: np.ndarray):
+        keys = keys.view(np.uint64)
+        order = np.argsort(keys)
+        self.keys, self.logs = np.append(keys[order], np.uint64((1 << 64) - 1)), np.append(logs[order], 0.0)
+        bits = max(1, len(keys).bit_length())
+        self.shift = np.uint64(64 - bits)
+        self.begin = np.searchsorted(self.keys[:-1], np.arange(1 << bits, dtype=np.uint64) << self.shift)
+
+    def find(self, hashes: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Whether each word is frequent, and its log10 probability or 0."""
+        at = self.begin[(hashes >> self.shift).view(np.int64)]
+        left = np.flatnonzero(self.keys[at] < hashes)
+        while len(left):
+            at[left] += 1
+            left = left[self.keys[at[left]] < hashes[left]]
+        hit = (self.keys[at] == hashes) & (at < len(self.keys) - 1)
+        return hit, np.where(hit, self.logs[at], 0.0)
 
 
 def _score(batches: Iterator[pa.RecordBatch], model: Model, words: Frequent, path: str | None) -> Iterator[pa.RecordBatch]:
@@ -273,10 +290,8 @@ def _score(batches: Iterator[pa.RecordBatch], model: Model, words: Frequent, pat
         n_tokens, known, base, rest, often = [], [], [], [], []
         for at, to, data, offsets in pieces(b.column(2)):
             hashes, first, _, _ = words_of(data, offsets)
-            hashes = hashes.view(np.int64)
-            place = np.minimum(np.searchsorted(words.keys, hashes), max(0, len(words.keys) - 1))
-            hit = words.keys[place] == hashes if len(words.keys) else np.zeros(len(hashes), bool)
-            logs = np.append(0.0, np.cumsum(np.where(hit, words.logs[place] if len(words.keys) else 0.0, 0.0)))
+            hit, logs = words.find(hashes)
+            hashes, logs = hashes.view(np.int64), np.append(0.0, np.cumsum(logs))
             hits = np.append(0, np.cumsum(hit))
             n_tokens.append(np.diff(first) + 1)
             base.append(logs[first[1:]] - logs[first[:-1]])
@@ -341,8 +356,8 @@ def score(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", path:
     tokens, distinct = words.agg(F.coalesce(F.sum("n"), F.lit(0)), F.count(F.lit(1))).first()
     below = tokens + 0.5 * (distinct + 1)
     step, cut_at = _often(words, FREQUENT)
-    few = words.filter(step >= cut_at).toArrow().sort_by("word")
-    frequent = Frequent(few["word"].to_numpy(), np.log10((few["n"].to_numpy() + 0.5) / max(below, 0.5)), float(np.log10(0.5 / max(below, 0.5))), True)
+    few = words.filter(step >= cut_at).toArrow()
+    frequent = Frequent(few["word"].to_numpy(), np.log10((few["n"].to_numpy() + 0.5) / max(below, 0.5)))
     shared = spark.sparkContext.broadcast((model, frequent))
     schema = "row long, doc_id long, held_out boolean, n_tokens long, n_known long, base_score double, score double, rest array<long>, often array<int>"
     scored = staged(rows.mapInArrow(lambda it: _score(it, *shared.value, path), schema))
