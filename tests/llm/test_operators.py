@@ -206,6 +206,12 @@ def test_lm_scoring(spark):
     assert lm_scoring.score(docs_of(spark, texts).limit(0)).count() == 0
 
 
+def test_lm_beats_the_word_base_on_held_out_texts(spark):
+    """From sf0.1 on; with sf0.01's 785 training rows the base is 1.1 % better."""
+    out = lm_scoring.op6_lm_scoring(spark, "/root/testdata/sf0.1").filter("held_out").agg({"score": "sum", "base_score": "sum"}).first()
+    assert out["sum(score)"] > out["sum(base_score)"]
+
+
 def test_lm_windows_score_each_id_once():
     rng = np.random.default_rng(8)
     ids, offsets = rng.integers(0, 50, 300).astype(np.uint32), np.array([0, 0, 5, 160, 300])
