@@ -2,8 +2,9 @@
 
 Texts are compared as UTF-8 bytes with Latin capitals lower-cased and white space as spaces. If an item of m bytes occurs with
 at most k edits, the occurrence shares at least m + 1 - q(k + 1) q-grams with it, on diagonals at most k apart. So
-shared q-grams are counted in diagonal bands that overlap by k; bands that reach the bound are aligned inside the
-band, and regions within the edit budget are kept. With q = 8 a q-gram is one 64-bit word, so counts are exact.
+the q-grams that a row shares are counted in diagonal bands that overlap by k; bands that reach the bound are aligned
+inside the row and the band, and regions within the edit budget are kept. A band is narrower than its item, so that two
+occurrences without overlap never share one. With q = 8 a q-gram is one 64-bit word, so counts are exact.
 
 The budget is RATE of an item's length, less where the bound would not be positive. Items below LEAST bytes, and null
 ones, can't be told from ordinary text and are left out. Null and empty texts hold nothing. Repeated rows are searched
@@ -53,9 +54,10 @@ def _slot(codes: np.ndarray) -> np.ndarray:
 class Index:
     ids: np.ndarray  # item ids
     texts: list[np.ndarray]  # folded bytes
+    size: np.ndarray
     budget: np.ndarray
     bound: np.ndarray  # shared q-grams at least
-    width: int  # of a band
+    width: np.ndarray  # of a band
     codes: np.ndarray  # sorted distinct q-grams
     begin: np.ndarray
     item: np.ndarray
@@ -82,44 +84,53 @@ def index(ids: list[int], texts: pa.Array, rate: float = RATE) -> Index:
     distinct, begin = np.unique(codes[order], return_index=True)
     seen = np.zeros(1 << _FILTER_BITS, bool)
     seen[_slot(distinct)] = True
-    width = 1 << int(max(4, np.ceil(np.log2(max(1, budget.max(initial=1))))))
-    return Index(np.array(kept, np.int64), items, budget, bound, width, distinct, np.append(begin, len(codes)), item[order], place[order], seen)
+    width = 1 << np.maximum(4, np.ceil(np.log2(np.maximum(1, budget)))).astype(np.int64)
+    return Index(np.array(kept, np.int64), items, size, budget, bound, width, distinct, np.append(begin, len(codes)), item[order], place[order], seen)
 
 
-def _candidates(data: np.ndarray, ix: Index) -> tuple[np.ndarray, np.ndarray]:
-    """(item, band) whose shared q-grams reach the item's bound."""
-    none = np.zeros(0, np.int64), np.zeros(0, np.int64)
+def _candidates(data: np.ndarray, offsets: np.ndarray, ix: Index) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(row, item, band) whose shared q-grams reach the item's bound."""
+    none = (np.zeros(0, np.int64),) * 3
     codes = _grams(data)
     at = np.flatnonzero(ix.filter[_slot(codes)]) if len(codes) and len(ix.codes) else none[0]
     if not len(at):
         return none
     where = np.minimum(np.searchsorted(ix.codes, codes[at]), len(ix.codes) - 1)
-    same = ix.codes[where] == codes[at]
-    at, where = at[same], where[same]
+    row = np.searchsorted(offsets, at, "right") - 1
+    same = (ix.codes[where] == codes[at]) & (at + Q <= offsets[row + 1])  # a q-gram across two rows is none of either
+    at, where, row = at[same], where[same], row[same]
     n = ix.begin[where + 1] - ix.begin[where]
     total = np.append(0, np.cumsum(n))
     entry = np.repeat(ix.begin[where] - total[:-1], n) + np.arange(total[-1])
-    item = ix.item[entry]
-    diagonal = np.repeat(at, n) - ix.place[entry] + (1 << 20)  # items are far shorter
-    band = diagonal // ix.width
-    low = diagonal - band * ix.width < ix.budget[item]  # also in the band below, which reaches up by the budget
-    item, band = np.concatenate([item, item[low]]), np.concatenate([band, band[low] - 1])
-    key, count = np.unique(item << 40 | band, return_counts=True)
-    key = key[count >= ix.bound[key >> 40]]
-    return key >> 40, (key & ((1 << 40) - 1)) * ix.width - (1 << 20)
+    item, row = ix.item[entry], np.repeat(row, n)
+    zero = int(ix.place.max()) + 1 + int(ix.width.max())
+    diagonal = np.repeat(at, n) - ix.place[entry] + zero
+    band = diagonal // ix.width[item]
+    low = diagonal - band * ix.width[item] < ix.budget[item]  # also in the band below, which reaches up by the budget
+    item, row, band = (np.concatenate([x, x[low] - d]) for x, d in ((item, 0), (row, 0), (band, 1)))
+    rows, row = np.unique(row, return_inverse=True)
+    bands = int(band.max(initial=0)) + 1
+    key, count = np.unique((item * max(1, len(rows)) + row) * bands + band, return_counts=True)
+    both, band = key // bands, key % bands
+    item, row = both // max(1, len(rows)), both % max(1, len(rows))
+    enough = count >= ix.bound[item]
+    item, row, band = item[enough], row[enough], band[enough]
+    return rows[row], item, band * ix.width[item] - zero
 
 
 def _align(data: np.ndarray, low: np.ndarray, high: np.ndarray, item: np.ndarray, diagonal: np.ndarray, ix: Index) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """Fewest edits of each candidate inside its band, and where that region begins and ends."""
     k = ix.budget[item]
-    span = int(ix.width + 3 * k.max() + 1)
-    size = np.array([len(ix.texts[i]) for i in item])
+    wide = ix.width[item] + 3 * k + 1
+    span = int(wide.max())
+    size = ix.size[item]
     pattern = np.full((len(item), int(size.max())), 256, np.int16)
     for r, i in enumerate(item.tolist()):
         pattern[r, : size[r]] = ix.texts[i]
     base = (diagonal - k)[:, None] + np.arange(span)  # text position before the first byte
     far = np.int64(1 << 30) * _ONE
-    cost = np.where((base >= low[:, None]) & (base <= high[:, None]), base - base.min() + 0, far)
+    own = np.arange(span) < wide[:, None]  # a narrower band's region begins in the band
+    cost = np.where(own & (base >= low[:, None]) & (base <= high[:, None]), base - base.min() + 0, far)
     zero = base.min()
     best, begin, end = np.full(len(item), 1 << 30), np.zeros(len(item), np.int64), np.zeros(len(item), np.int64)
     along = np.arange(span, dtype=np.int64) * _ONE
@@ -142,20 +153,18 @@ def find(texts: pa.Array, ix: Index) -> list[tuple[int, int, int, int, int]]:
     out = []
     for at, _, data, offsets in pieces(texts):
         folded = fold(data)
-        item, diagonal = _candidates(folded, ix)
+        row, item, diagonal = _candidates(folded, offsets, ix)
+        by_size = np.argsort(ix.size[item], kind="stable")
         chars = None
         for c in range(0, len(item), 256):
-            some, diag = item[c : c + 256], diagonal[c : c + 256]
-            # A band may lie across two rows: try the row of each end of the region.
-            size = np.array([len(ix.texts[i]) for i in some])
-            for rows in {"a": diag, "b": diag + size}.values():
-                row = np.clip(np.searchsorted(offsets, np.clip(rows, 0, len(data) - 1), "right") - 1, 0, len(offsets) - 2)
-                edits, begin, end = _align(folded, offsets[row], offsets[row + 1], some, diag, ix)
-                good = edits <= ix.budget[some]
-                if good.any():
-                    chars = np.append(0, np.cumsum((data & 0xC0) != 0x80)) if chars is None else chars
-                    for r, i, b, e, n in zip(row[good].tolist(), some[good].tolist(), begin[good].tolist(), end[good].tolist(), edits[good].tolist(), strict=True):
-                        out.append((at + r, i, int(chars[b] - chars[offsets[r]]), int(chars[e] - chars[offsets[r]]), n))
+            now = by_size[c : c + 256]
+            rows, some = row[now], item[now]
+            edits, begin, end = _align(folded, offsets[rows], offsets[rows + 1], some, diagonal[now], ix)
+            good = edits <= ix.budget[some]
+            if good.any():
+                chars = np.append(0, np.cumsum((data & 0xC0) != 0x80)) if chars is None else chars
+                for r, i, b, e, n in zip(rows[good].tolist(), some[good].tolist(), begin[good].tolist(), end[good].tolist(), edits[good].tolist(), strict=True):
+                    out.append((at + r, i, int(chars[b] - chars[offsets[r]]), int(chars[e] - chars[offsets[r]]), n))
     kept: list[tuple[int, int, int, int, int]] = []
     for r, i, b, e, n in sorted(set(out), key=lambda x: (x[0], x[1], x[4], x[2], x[3])):
         if not any(k[0] == r and k[1] == i and b < k[3] and k[2] < e for k in kept[-64:]):
