@@ -3,13 +3,14 @@
 The model gives log10 P(text) = sum of log10 P(class of the next id | window) + log10 P(id | its class, the id before).
 One head attends from each id to the ids before it in its own block of 16 and in the block before, so windows overlap by
 a block and every id is scored once, in batches with causal and document masks. What it sees is added to how often each
-class follows the id (`lean`). Attention weights are trained on a bounded sample of training rows (TRAIN_ROWS); pairs of
-neighbouring ids, and the base's words, are counted over all training rows. Inside a class, pairs are discounted and the
-rest of the mass goes to the class's ids by their counts. The PAIRS most frequent pairs have entries of their own; the
-others' mass is part of that rest, so a class's probabilities always sum to one.
+class follows the id (`lean`). Attention weights start from a few training rows (TRAIN_ROWS); then each partition goes once
+over all of its training rows, and the partitions' weights are averaged, an id's by how often each saw it. Pairs of
+neighbouring ids, and the base's words, are counted over all training rows, and the classes come from those pairs. Inside
+a class, pairs are discounted and the rest of the mass goes to the class's ids by their counts, so a class's
+probabilities sum to one.
 
-Words are known by 64-bit hashes. Words that occur often enough to fit FREQUENT entries are broadcast; the others'
-counts meet their documents in a join.
+Words are known by 64-bit hashes. Words that occur often enough to fit FREQUENT entries, and pairs that fit PAIRS, are
+broadcast; the others' counts meet their documents in a join.
 
 Null text counts as empty: one end token. Rows with a null id are training rows. Repeated rows count and are scored each.
 Columns other than those named aren't read. If there is no training row, N and V are 0 and classes are uniform.
@@ -30,8 +31,10 @@ from copart.llm.common import bounded_sample, pieces, ship_package, staged, tabl
 from copart.llm.quality import fold_of
 from copart.llm.tokens import encoder
 
-BLOCK, WIDTH, CLASSES = 16, 16, 128
+BLOCK, WIDTH, CLASSES, WIDE = 16, 16, 128, 64
 TRAIN_ROWS, STEPS, BATCH = 1200, 1000, 384
+#: Blocks of a step, and its length, in the pass over all training rows.
+PASS_BATCH, PASS_RATE = 768, 0.004
 FREQUENT, PAIRS = 1 << 18, 1 << 20
 DISCOUNT, PRIOR = 0.75, 4.0
 #: Pairs that a task counts before it passes their counts on (16 bytes each).
@@ -54,7 +57,11 @@ class Pairs:
     logs: np.ndarray  # log10 P(id | class, id before) of the keys
 
     def within(self, before: np.ndarray, ids: np.ndarray) -> np.ndarray:
-        out = self.rest[self.row[before], self.group[ids]] + self.inside[ids]
+        return self.find(before, ids)[0]
+
+    def find(self, before: np.ndarray, ids: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """log10 P(id | class, id before) from the keys or the class's rest, and whether it is from the keys."""
+        out, known = self.rest[self.row[before], self.group[ids]] + self.inside[ids], np.zeros(len(ids), bool)
         if len(self.keys):
             bits = np.uint64(len(ids).bit_length())  # sorted needles find their places much faster; each brings its own
             both = np.sort((before.astype(np.uint64) * np.uint64(len(self.row)) + ids.astype(np.uint64)) << bits | np.arange(len(ids), dtype=np.uint64))
@@ -62,8 +69,9 @@ class Pairs:
             at = np.searchsorted(self.keys, key)
             at[at == len(self.keys)] = 0
             hit = self.keys[at] == key
-            out[(both & ((np.uint64(1) << bits) - np.uint64(1))).view(np.int64)[hit]] = self.logs[at[hit]]
-        return out
+            place = (both & ((np.uint64(1) << bits) - np.uint64(1))).view(np.int64)[hit]
+            out[place], known[place] = self.logs[at[hit]], True
+        return out, known
 
 
 @dataclass
@@ -121,27 +129,42 @@ def _attend(m: Model, x: np.ndarray, opens: np.ndarray, target: np.ndarray) -> n
 
 def score_ids(m: Model, ids: np.ndarray, offsets: np.ndarray, end: int, run: int = 128) -> np.ndarray:
     """log10 P of each document."""
+    return score_and_missing(m, ids, offsets, end, run)[0]
+
+
+def score_and_missing(m: Model, ids: np.ndarray, offsets: np.ndarray, end: int, run: int = 128) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """log10 P of each document by the pairs held, and the pairs not held: document, key, how often."""
     x, y, opens, first = blocks_of(ids, offsets, end)
     x = np.concatenate([x[:1], x])
     flat, real = y.ravel(), y.ravel() >= 0
     inner = np.zeros(len(flat))
-    inner[real] = m.pairs.within(x[1:].ravel()[real], flat[real])
+    before, after = x[1:].ravel()[real].astype(np.int64), flat[real].astype(np.int64)
+    inner[real], known = m.pairs.find(before, after)
+    size = len(m.pairs.row)
+    doc = np.repeat(np.arange(len(offsets) - 1), np.diff(offsets) + 1)
+    missing, often = np.unique(((doc * size + before) * size + after)[~known], return_counts=True)
     group = m.pairs.group[np.maximum(flat, 0)]
     got = np.zeros(len(y))
     for a in range(0, len(y), run):
         at = slice(a * BLOCK, (a + run) * BLOCK)
         told = _attend(m, x[a : a + run + 1], opens[a : a + run], group[at]) / np.log(10) + inner[at]
         got[a : a + run] = np.where(real[at], told, 0).reshape(-1, BLOCK).sum(1)
-    return np.add.reduceat(got, first[:-1]) if len(first) > 1 else np.zeros(0)
+    return np.add.reduceat(got, first[:-1]) if len(first) > 1 else np.zeros(0), missing // size**2, missing % size**2, often
 
 
 def group_ids(ids: np.ndarray, size: int, seed: int = 2) -> np.ndarray:
-    """Classes of ids by what stands before and after them (k-means on hashed neighbours); unseen ids share the last."""
-    wide = 64
+    """classes_of ids in a row."""
+    wide = WIDE
     near = np.zeros((size, 2 * wide), np.float32)
     slot = (np.arange(size, dtype=np.uint32) * np.uint32(0x9E3779B1)) >> np.uint32(26)
     for side, (of, by) in enumerate(((ids[1:], ids[:-1]), (ids[:-1], ids[1:]))):
         near[:, side * wide : (side + 1) * wide] = np.bincount(of.astype(np.int64) * wide + slot[by], minlength=size * wide).reshape(size, wide)
+    return classes_of(near)
+
+
+def classes_of(near: np.ndarray) -> np.ndarray:
+    """Classes of ids by what stands before and after them (k-means on hashed neighbours); unseen ids share the last."""
+    size = len(near)
     count = near.sum(1)
     group = np.full(size, CLASSES - 1, np.int64)
     seen = np.flatnonzero(count)
@@ -160,53 +183,140 @@ def group_ids(ids: np.ndarray, size: int, seed: int = 2) -> np.ndarray:
     return group
 
 
+_MASK = np.where(np.arange(2 * BLOCK)[None] <= np.arange(BLOCK)[:, None] + BLOCK, 0, _NEVER).astype(np.float32)
+_SCALE = np.float32(WIDTH**-0.5)
+
+
+def _gradient(w: dict[str, np.ndarray], pairs: Pairs, x: np.ndarray, y: np.ndarray, opens: np.ndarray, pick: np.ndarray) -> tuple[dict[str, np.ndarray], np.ndarray, np.ndarray]:
+    """Gradients of all but e on the picked blocks, the ids that they hold, and each one's part of e's gradient."""
+    both = np.concatenate([x[np.maximum(pick - 1, 0)], x[pick]], 1)
+    e = w["e"][both]
+    own = e[:, BLOCK:]
+    q, k, v = own @ w["q"] * _SCALE, e @ w["k"], e @ w["v"]
+    s = q @ k.transpose(0, 2, 1) + w["near"] + _MASK
+    s[opens[pick], :, :BLOCK] = _NEVER
+    a = np.exp(s - s.max(2, keepdims=True))
+    a /= a.sum(2, keepdims=True)
+    g = np.tanh(a @ v + own @ w["s"])
+    logits = g @ w["o"] + w["b"] + pairs.lean[pairs.row[x[pick]]]
+    p = np.exp(logits - logits.max(2, keepdims=True))
+    p /= p.sum(2, keepdims=True)
+    target = y[pick]
+    real = target >= 0
+    i, j = np.nonzero(real)
+    p[i, j, pairs.group[target[real]]] -= 1
+    p[~real] = 0
+    p /= max(1, real.sum())
+    h = (p @ w["o"].T) * (1 - g**2)
+    da = h @ v.transpose(0, 2, 1)
+    ds = a * (da - (da * a).sum(2, keepdims=True))
+    dq, dk, dv = ds @ k * _SCALE, ds.transpose(0, 2, 1) @ q, a.transpose(0, 2, 1) @ h
+    de = dk @ w["k"].T + dv @ w["v"].T
+    de[:, BLOCK:] += dq @ w["q"].T + h @ w["s"].T
+    flat = lambda t: t.reshape(-1, t.shape[-1])
+    grad = {"q": flat(own).T @ flat(dq), "k": flat(e).T @ flat(dk), "v": flat(e).T @ flat(dv), "s": flat(own).T @ flat(h), "near": ds.sum(0), "o": flat(g).T @ flat(p), "b": p.sum((0, 1))}
+    return grad, both.ravel(), flat(de)
+
+
 def train(ids: np.ndarray, offsets: np.ndarray, pairs: Pairs, end: int, steps: int = STEPS, seed: int = 1) -> Model:
+    return model_of(weights(ids, offsets, pairs, end, steps, seed), pairs)
+
+
+def weights(ids: np.ndarray, offsets: np.ndarray, pairs: Pairs, end: int, steps: int = STEPS, seed: int = 1) -> dict[str, np.ndarray]:
     """Gradient steps with Adam on random blocks of the sample; backward pass by hand."""
     draw = np.random.default_rng(seed)
-    group, size = pairs.group, len(pairs.group)
+    size = len(pairs.group)
     x, y, opens, _ = blocks_of(ids, offsets, end)
     w = {k: draw.normal(0, 0.3, s).astype(np.float32) for k, s in (("e", (size, WIDTH)), ("q", (WIDTH, WIDTH)), ("k", (WIDTH, WIDTH)), ("v", (WIDTH, WIDTH)), ("s", (WIDTH, WIDTH)))}
     w |= {"near": np.zeros((BLOCK, 2 * BLOCK), np.float32), "o": draw.normal(0, 0.3, (WIDTH, CLASSES)).astype(np.float32), "b": np.zeros(CLASSES, np.float32)}
-    mask = np.where(np.arange(2 * BLOCK)[None] <= np.arange(BLOCK)[:, None] + BLOCK, 0, _NEVER).astype(np.float32)
     first, second = {k: np.zeros_like(v) for k, v in w.items()}, {k: np.zeros_like(v) for k, v in w.items()}
-    scale = np.float32(WIDTH**-0.5)
     for step in range(1, steps + 1 if len(x) else 1):
-        pick = draw.integers(0, len(x), min(BATCH, len(x)))
-        both = np.concatenate([x[np.maximum(pick - 1, 0)], x[pick]], 1)
-        e = w["e"][both]
-        own = e[:, BLOCK:]
-        q, k, v = own @ w["q"] * scale, e @ w["k"], e @ w["v"]
-        s = q @ k.transpose(0, 2, 1) + w["near"] + mask
-        s[opens[pick], :, :BLOCK] = _NEVER
-        a = np.exp(s - s.max(2, keepdims=True))
-        a /= a.sum(2, keepdims=True)
-        g = np.tanh(a @ v + own @ w["s"])
-        logits = g @ w["o"] + w["b"] + pairs.lean[pairs.row[x[pick]]]
-        p = np.exp(logits - logits.max(2, keepdims=True))
-        p /= p.sum(2, keepdims=True)
-        target = y[pick]
-        real = target >= 0
-        i, j = np.nonzero(real)
-        p[i, j, group[target[real]]] -= 1
-        p[~real] = 0
-        p /= max(1, real.sum())
-        h = (p @ w["o"].T) * (1 - g**2)
-        da = h @ v.transpose(0, 2, 1)
-        ds = a * (da - (da * a).sum(2, keepdims=True))
-        dq, dk, dv = ds @ k * scale, ds.transpose(0, 2, 1) @ q, a.transpose(0, 2, 1) @ h
-        de = dk @ w["k"].T + dv @ w["v"].T
-        de[:, BLOCK:] += dq @ w["q"].T + h @ w["s"].T
-        flat = lambda t: t.reshape(-1, t.shape[-1])
-        grad = {"q": flat(own).T @ flat(dq), "k": flat(e).T @ flat(dk), "v": flat(e).T @ flat(dv), "s": flat(own).T @ flat(h), "near": ds.sum(0), "o": flat(g).T @ flat(p), "b": p.sum((0, 1))}
+        grad, both, de = _gradient(w, pairs, x, y, opens, draw.integers(0, len(x), min(BATCH, len(x))))
         grad["e"] = np.zeros_like(w["e"])
-        np.add.at(grad["e"], both.ravel(), flat(de))
+        np.add.at(grad["e"], both, de)
         for n, d in grad.items():
             first[n] += 0.1 * (d - first[n])
             second[n] += 0.02 * (d * d - second[n])
             w[n] -= np.float32(0.02 * (1 - step / (steps + 1))) * (first[n] / (1 - 0.9**step)) / (np.sqrt(second[n] / (1 - 0.98**step)) + 1e-8)
-    near = np.clip(w["near"], -_MOST, _MOST) + mask
+    return w
+
+
+class Pass:
+    """Adam steps once over blocks as they come; an id's own state moves only when it occurs."""
+
+    def __init__(self, w: dict[str, np.ndarray], pairs: Pairs):
+        self.w, self.pairs, self.step, self.n = {k: v.copy() for k, v in w.items()}, pairs, 0, 0
+        self.first, self.second = {k: np.zeros_like(v) for k, v in w.items()}, {k: np.zeros_like(v) for k, v in w.items()}
+        self.often = np.zeros(len(w["e"]), np.int64)
+        self.draw = np.random.default_rng(1)
+
+    def see(self, ids: np.ndarray, offsets: np.ndarray, end: int) -> None:
+        x, y, opens, _ = blocks_of(ids, offsets, end)
+        order = self.draw.permutation(len(x))
+        self.often += np.bincount(x[y >= 0], minlength=len(self.often))
+        self.n += int((y >= 0).sum())
+        for a in range(0, len(x), PASS_BATCH):
+            grad, both, de = _gradient(self.w, self.pairs, x, y, opens, order[a : a + PASS_BATCH])
+            at, back = np.unique(both, return_inverse=True)
+            grad["e"] = np.stack([np.bincount(back, weights=de[:, j], minlength=len(at)) for j in range(WIDTH)], 1).astype(np.float32)
+            self.step += 1
+            for n, d in grad.items():
+                some = at if n == "e" else slice(None)
+                self.first[n][some] += 0.1 * (d - self.first[n][some])
+                self.second[n][some] += 0.02 * (d * d - self.second[n][some])
+                move = (self.first[n][some] / (1 - 0.9**self.step)) / (np.sqrt(self.second[n][some] / (1 - 0.98**self.step)) + 1e-8)
+                self.w[n][some] -= np.float32(PASS_RATE) * move
+
+    def rows(self) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """Weights in rows of WIDTH: place, weight in the average, values. After the ids' rows stand those of the others."""
+        at = np.flatnonzero(self.often)
+        dense = np.concatenate([self.w[k].ravel() for k in _DENSE]).reshape(-1, WIDTH)
+        size = len(self.often)
+        return np.append(at, size + np.arange(len(dense))), np.append(self.often[at], np.full(len(dense), self.n)), np.concatenate([self.w["e"][at], dense])
+
+
+_DENSE = ("q", "k", "v", "s", "near", "o", "b")
+
+
+def with_rows(w: dict[str, np.ndarray], at: np.ndarray, values: np.ndarray) -> dict[str, np.ndarray]:
+    """w with these rows (see Pass.rows) in place of its own."""
+    size = len(w["e"])
+    all_rows = np.concatenate([w["e"], np.concatenate([w[k].ravel() for k in _DENSE]).reshape(-1, WIDTH)])
+    all_rows[at] = values
+    out, rest = {"e": all_rows[:size]}, all_rows[size:].ravel()
+    for k in _DENSE:
+        out[k], rest = rest[: w[k].size].reshape(w[k].shape), rest[w[k].size :]
+    return out
+
+
+def model_of(w: dict[str, np.ndarray], pairs: Pairs) -> Model:
+    near = np.clip(w["near"], -_MOST, _MOST) + _MASK
     out, bias = np.clip(w["o"], -4, 4), np.clip(w["b"], -10, 10)  # their exponentials stay within 32 bits, too
-    return Model(w["e"] @ w["q"] * scale, w["e"] @ w["k"], w["e"] @ w["v"], w["e"] @ w["s"], near, out, pairs.lean + bias, pairs)
+    return Model(w["e"] @ w["q"] * _SCALE, w["e"] @ w["k"], w["e"] @ w["v"], w["e"] @ w["s"], near, out, pairs.lean + bias, pairs)
+
+
+def _pass(batches: Iterator[pa.RecordBatch], w: dict[str, np.ndarray], pairs: Pairs, path: str | None) -> Iterator[pa.RecordBatch]:
+    """(at, n, v0 to v15): a partition's weights times their part in the average."""
+    enc = encoder(path)
+    run = Pass(w, pairs)
+    for b in batches:
+        for _, _, ids, offsets in enc.column(b.column(0)):
+            run.see(ids, offsets, enc.size)
+    if run.n:
+        at, n, values = run.rows()
+        yield pa.RecordBatch.from_arrays([pa.array(at), pa.array(n.astype(float)), *(pa.array(values[:, j] * n.astype(float)) for j in range(WIDTH))], names=["at", "n", *_VALUES])
+
+
+_VALUES = [f"v{j}" for j in range(WIDTH)]
+
+
+def _averaged(rows: DataFrame, w: dict[str, np.ndarray], pairs: Pairs, path: str | None) -> dict[str, np.ndarray]:
+    """Weights after a pass over all rows (text). To the driver comes a row for each id."""
+    shared = rows.sparkSession.sparkContext.broadcast((w, pairs))
+    got = rows.mapInArrow(lambda it: _pass(it, *shared.value, path), "at long, n double, " + ", ".join(f"{v} double" for v in _VALUES))
+    got = got.groupBy("at").agg(F.sum("n").alias("n"), *(F.sum(v).alias(v) for v in _VALUES)).toArrow()
+    n = got["n"].to_numpy()
+    return with_rows(w, got["at"].to_numpy(), np.stack([got[v].to_numpy() / n for v in _VALUES], 1).astype(np.float32))
 
 
 def pairs_of(group: np.ndarray, by_id: np.ndarray, sums: tuple[np.ndarray, ...], kept: tuple[np.ndarray, ...]) -> Pairs:
@@ -281,7 +391,7 @@ class Frequent:
         return hit, np.where(hit, self.logs[at], 0.0)
 
 
-def _score(batches: Iterator[pa.RecordBatch], model: Model, words: Frequent, path: str | None) -> Iterator[pa.RecordBatch]:
+def _score(batches: Iterator[pa.RecordBatch], model: Model, words: Frequent, path: str | None, with_pairs: bool) -> Iterator[pa.RecordBatch]:
     from pyspark import TaskContext
 
     row = TaskContext.get().partitionId() << 33
@@ -301,12 +411,22 @@ def _score(batches: Iterator[pa.RecordBatch], model: Model, words: Frequent, pat
                 keys, n = np.unique(left, return_counts=True)
                 rest.append(keys)
                 often.append(n.astype(np.int32))
-        scores = [score_ids(model, ids, offsets, enc.size) for _, _, ids, offsets in enc.column(b.column(2))]
+        scores, keys, times, ends = [], [], [], [np.zeros(1, np.int64)]
+        for _, _, ids, offsets in enc.column(b.column(2)):
+            got, doc, key, n = score_and_missing(model, ids, offsets, enc.size)
+            if not with_pairs:
+                doc, key, n = doc[:0], key[:0], n[:0]
+            scores.append(got)
+            keys.append(key)
+            times.append(n)
+            ends.append(ends[-1][-1] + np.searchsorted(doc, np.arange(1, len(got) + 1)))
         join = lambda x, kind: np.concatenate(x).astype(kind) if x else np.zeros(0, kind)
+        lists = lambda x, ends, kind: pa.ListArray.from_arrays(pa.array(np.concatenate(ends).astype(np.int32)), pa.array(join(x, kind)))
         yield pa.RecordBatch.from_arrays([
             pa.array(np.arange(row, row + len(b))), b.column(0), b.column(1), pa.array(join(n_tokens, np.int64)), pa.array(join(known, np.int64)), pa.array(join(base, float)),
             pa.array(join(scores, float)), pa.array(rest, pa.list_(pa.int64())), pa.array(often, pa.list_(pa.int32())),
-        ], names=["row", "doc_id", "held_out", "n_tokens", "n_known", "base_score", "score", "rest", "often"])
+            lists(keys, ends, np.int64), lists(times, ends, np.int32),
+        ], names=["row", "doc_id", "held_out", "n_tokens", "n_known", "base_score", "score", "rest", "often", "pairs", "times"])
         row += len(b)
 
 
@@ -321,18 +441,38 @@ def _often(counts: DataFrame, room: int):
     return step, cut_at
 
 
-def _pairs(spark, counts: DataFrame, group: np.ndarray) -> Pairs:
-    """From counted pairs (key, n). To the driver come a row for each id, for each id and class, and PAIRS at most."""
+def _classes(counts: DataFrame, size: int) -> np.ndarray:
+    """classes_of ids from all counted pairs (key, n). To the driver come at most 2 * WIDE numbers for each id."""
+    slot = lambda x: F.shiftright(F.pmod(x * F.lit(0x9E3779B1), F.lit(1 << 32)), 26)
+    before, after = F.expr(f"key div {size}"), F.col("key") % size
+    sides = F.array(after * (2 * WIDE) + slot(before), before * (2 * WIDE) + WIDE + slot(after))
+    got = counts.select(F.explode(sides.cast("array<int>")).alias("at"), "n").groupBy("at").agg(F.sum("n").alias("n")).toArrow()
+    near = np.zeros(size * 2 * WIDE, np.float32)
+    near[got["at"].to_numpy()] = got["n"].to_numpy()
+    return classes_of(near.reshape(size, -1))
+
+
+def _pairs(spark, counts: DataFrame, group: np.ndarray) -> tuple[Pairs, DataFrame | None]:
+    """From counted pairs (key, n), and what the pairs beyond PAIRS (key, more) add to the log10 of their class's rest.
+    To the driver come a row for each id, for each id and class, and PAIRS at most."""
     size = len(group)
     step, cut_at = _often(counts, PAIRS)
-    classes = spark.createDataFrame(pa.table({"id": np.arange(size), "of": group}))
-    each = counts.select(F.expr(f"key div {size}").alias("before"), (F.col("key") % size).alias("id"), "n", (step >= cut_at).alias("kept"))
+    each = counts.select("key", F.expr(f"key div {size}").alias("before"), (F.col("key") % size).alias("id"), "n", (step >= cut_at).alias("kept"))
     by_id = each.groupBy("id").agg(F.sum("n").alias("n")).toArrow()
-    sums = each.join(F.broadcast(classes), "id").groupBy("before", "of").agg(F.sum("n").alias("n"), F.sum(F.when(F.col("kept"), F.col("n") - DISCOUNT).otherwise(0.0)).alias("taken")).toArrow()
-    kept = each.filter("kept").select("before", "id", "n").toArrow()
     total = np.zeros(size)
     total[by_id["id"].to_numpy()] = by_id["n"].to_numpy()
-    return pairs_of(group, total, tuple(sums[c].to_numpy() for c in ("before", "of", "n", "taken")), tuple(kept[c].to_numpy() for c in ("before", "id", "n")))
+    classes = spark.createDataFrame(pa.table({"id": np.arange(size), "of": group}))
+    grouped = each.join(F.broadcast(classes), "id").groupBy("before", "of").agg(F.sum("n").alias("all"), F.sum(F.col("n") - DISCOUNT).alias("taken"))
+    sums = grouped.toArrow()
+    kept = each.filter("kept").select("before", "id", "n").toArrow()
+    pairs = pairs_of(group, total, tuple(sums[c].to_numpy() for c in ("before", "of", "all", "taken")), tuple(kept[c].to_numpy() for c in ("before", "id", "n")))
+    rare = each.filter("not kept")
+    if rare.isEmpty():
+        return pairs, None
+    inside = spark.createDataFrame(pa.table({"id": np.arange(size), "of": group, "inside": 10**pairs.inside}))
+    rare = rare.join(F.broadcast(inside), "id").join(grouped, ["before", "of"])
+    more = F.log10(1 + (F.col("n") - DISCOUNT) / ((F.col("all") - F.col("taken")) * F.col("inside")))
+    return pairs, rare.select("key", more.alias("more"))
 
 
 def score(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", path: str | None = None) -> DataFrame:
@@ -349,8 +489,9 @@ def score(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", path:
     got = [(ids, np.diff(o)) for _, _, ids, o in enc.column(sample)]
     ids = np.concatenate([x for x, _ in got]) if got else np.zeros(0, np.uint32)
     offsets = np.append(0, np.cumsum(np.concatenate([n for _, n in got]))) if got else np.zeros(1, np.int64)
-    pairs = _pairs(spark, counts.filter("kind = 1"), group_ids(ids, size))
-    model = train(ids, offsets, pairs, enc.size)
+    counted = counts.filter("kind = 1").select("key", "n")
+    pairs, rare_pairs = _pairs(spark, counted, _classes(counted, size))
+    model = model_of(_averaged(train_rows.select("text"), weights(ids, offsets, pairs, enc.size), pairs, path), pairs)
 
     words = counts.filter("kind = 0").select(F.col("key").alias("word"), "n")
     tokens, distinct = words.agg(F.coalesce(F.sum("n"), F.lit(0)), F.count(F.lit(1))).first()
@@ -359,8 +500,9 @@ def score(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", path:
     few = words.filter(step >= cut_at).toArrow()
     frequent = Frequent(few["word"].to_numpy(), np.log10((few["n"].to_numpy() + 0.5) / max(below, 0.5)))
     shared = spark.sparkContext.broadcast((model, frequent))
-    schema = "row long, doc_id long, held_out boolean, n_tokens long, n_known long, base_score double, score double, rest array<long>, often array<int>"
-    scored = staged(rows.mapInArrow(lambda it: _score(it, *shared.value, path), schema))
+    schema = "row long, doc_id long, held_out boolean, n_tokens long, n_known long, base_score double, score double, rest array<long>, often array<int>, pairs array<long>, times array<int>"
+    with_pairs = rare_pairs is not None
+    scored = staged(rows.mapInArrow(lambda it: _score(it, *shared.value, path, with_pairs), schema))
 
     rare = words.filter(step < cut_at)
     left = scored.select("row", F.explode(F.arrays_zip("rest", "often")).alias("w")).select("row", F.col("w.rest").alias("word"), F.col("w.often").alias("k"))
@@ -369,7 +511,11 @@ def score(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", path:
     )
     ends = float(words.filter(F.col("word") == END_WORD).agg(F.coalesce(F.sum("n"), F.lit(0))).first()[0])
     end_log = float(np.log10((ends + 0.5) / max(below, 0.5)))
-    out = scored.drop("rest", "often").join(more, "row", "left")
+    out = scored.drop("rest", "often", "pairs", "times").join(more, "row", "left")
+    if rare_pairs is not None:
+        met = scored.select("row", F.explode(F.arrays_zip("pairs", "times")).alias("p")).select("row", F.col("p.pairs").alias("key"), F.col("p.times").alias("k"))
+        out = out.join(met.join(rare_pairs, "key").groupBy("row").agg(F.sum(F.col("k") * F.col("more")).alias("__more")), "row", "left")
+        out = out.withColumn("score", F.col("score") + F.coalesce("__more", F.lit(0.0)))
     return out.select(
         "doc_id", "held_out", "n_tokens", (F.col("n_known") + F.coalesce("__known", F.lit(0)) + F.lit(int(ends > 0))).cast("long").alias("n_known"),
         F.lit(int(tokens)).cast("long").alias("train_tokens"), (F.col("base_score") + F.coalesce("__base", F.lit(0.0)) + F.lit(end_log)).alias("base_score"), "score",

@@ -2,10 +2,12 @@
 
 from __future__ import annotations
 
+import functools
+
 import numpy as np
 import pyarrow as pa
 
-from copart.llm import decontamination
+from copart.llm import decontamination, lm_scoring
 
 
 def letters(rng, n):
@@ -28,3 +30,26 @@ def test_short_items_are_found_beside_a_long_one():
     ix = decontamination.index(list(range(len(items))), pa.array(items))
     assert set(decontamination.find(pa.array(texts), ix)) == want
     assert {(r, *x[1:]) for r, t in enumerate(texts) for x in decontamination.find(pa.array([t]), ix)} == want
+
+
+def test_lm_learns_from_all_training_rows(spark, monkeypatch):
+    rng = np.random.default_rng(4)
+    words = ["".join(rng.choice(list("abcdefgh"), rng.integers(2, 7))) for _ in range(60)]
+    docs = spark.createDataFrame([(i, " ".join(rng.choice(words, rng.integers(1, 60)))) for i in range(60)], "doc_id long, text string").repartition(3)
+    monkeypatch.setattr(lm_scoring, "TRAIN_ROWS", 3)
+    monkeypatch.setattr(lm_scoring, "weights", functools.partial(lm_scoring.weights, steps=5))
+    averaged, seen = lm_scoring._averaged, []
+
+    def spy(rows, w, pairs, path):
+        out = averaged(rows, w, pairs, path)
+        moved = np.flatnonzero((out["e"] != w["e"]).any(1))
+        seen.append((moved, np.flatnonzero(pairs.row)))
+        return out
+
+    monkeypatch.setattr(lm_scoring, "_averaged", spy)
+    whole = {r.doc_id: r.score for r in lm_scoring.score(docs).collect()}
+    moved, used = seen[0]
+    assert len(used) > 60 and np.isin(used, moved).mean() > 0.95  # the sample's three rows hold few of them
+    monkeypatch.setattr(lm_scoring, "PAIRS", 40)
+    joined = {r.doc_id: r.score for r in lm_scoring.score(docs).collect()}
+    assert all(abs(joined[i] - whole[i]) < 1e-3 * abs(whole[i]) for i in whole)
