@@ -350,12 +350,21 @@ INCS = [
 ]
 
 
-@query(unrolled(INCS, "SELECT node AS part, sum(inc)::BIGINT AS total_inc FROM (SELECT * FROM i0 UNION ALL SELECT * FROM i1 UNION ALL SELECT * FROM i2 UNION ALL SELECT * FROM i3 UNION ALL SELECT * FROM i4) GROUP BY node"))
-def propagate_increments(s, d):
+def increments(s, d, steps=None):
     part = table(s, d, "part", ["p_partkey", "p_brand"])
     least = part.agg(F.min("p_brand").alias("least"))
     seeds = part.join(F.broadcast(least), F.col("p_brand") == F.col("least")).select(F.col("p_partkey").alias("node"), F.lit(10**9).alias("inc"))
-    return rank.propagate(edges(s, d), seeds, steps=4).withColumnRenamed("node", "part")
+    return rank.propagate(edges(s, d), seeds, steps=steps).withColumnRenamed("node", "part")
+
+
+@query(unrolled(INCS, "SELECT node AS part, sum(inc)::BIGINT AS total_inc FROM (SELECT * FROM i0 UNION ALL SELECT * FROM i1 UNION ALL SELECT * FROM i2 UNION ALL SELECT * FROM i3 UNION ALL SELECT * FROM i4) GROUP BY node"))
+def propagate_increments(s, d):
+    return increments(s, d, steps=4)
+
+
+@query()
+def propagate_increments_to_end(s, d):
+    return increments(s, d)
 
 
 # Lists
