@@ -14,7 +14,7 @@ from copart.functions import hashing, text
 from copart.functions import oid as oids
 from copart.operators import hits, links
 from copart.placement import assign
-from copart.runner import BulkBuild, RegionBatched, SingleRegion, named
+from copart.runner import BulkBuild, HostOrdered, PlainShuffle, RegionBatched, SingleRegion, named
 from copart.sources import table
 from copart.state import staged
 
@@ -85,9 +85,23 @@ def growth_fit(s, d):
 SELECT mode, (SELECT count(*) FROM h) AS n_rows, 0::BIGINT AS n_diff FROM (SELECT unnest(['region_batched', 'single_region', 'bulk_build']) AS mode)""")
 def mode_equivalence(s, d):
     inputs = staged(hits.inputs(text.tokens(table(s, d, "documents", ["doc_id", "text"], "doc_id < 50"))))
+    return compared(inputs, {"region_batched": RegionBatched(64), "single_region": SingleRegion(), "bulk_build": BulkBuild()})
+
+
+@query(f"""WITH {TOK}, h AS (SELECT DISTINCT word, doc_id FROM tok)
+SELECT mode, (SELECT count(*) FROM h) AS n_rows, 0::BIGINT AS n_diff
+FROM (SELECT unnest(['region_batched', 'short_drains', 'single_region', 'host_ordered', 'bulk_build', 'plain_shuffle']) AS mode)""")
+def mode_equivalence_all(s, d):
+    inputs = staged(hits.inputs(toks(s, d)))
+    drains = RegionBatched(64, max_batch=max(1, -(-inputs.count() // 3)))
+    return compared(inputs, {"region_batched": RegionBatched(64), "short_drains": drains, "single_region": SingleRegion(), "host_ordered": HostOrdered(), "bulk_build": BulkBuild(), "plain_shuffle": PlainShuffle(64)})
+
+
+def compared(inputs, modes):
+    """Hits of each mode, and how many of them and of the bulk build's don't meet."""
     base = staged(named(BulkBuild().run(WORD, inputs)).withColumn("b", F.lit(1)))
     out = []
-    for name, mode in (("region_batched", RegionBatched(64)), ("single_region", SingleRegion()), ("bulk_build", BulkBuild())):
+    for name, mode in modes.items():
         rows = named(mode.run(WORD, inputs)).withColumn("a", F.lit(1))
         both = rows.join(base, ["word", "doc_id", "positions"], "full")
         out.append(both.agg(F.lit(name).alias("mode"), F.count("a").alias("n_rows"), F.sum((F.col("a").isNull() | F.col("b").isNull()).cast("long")).alias("n_diff")))

@@ -2,7 +2,12 @@
 
 from __future__ import annotations
 
+import duckdb
+import pytest
+
+from catalog.oracles import ORACLES
 from catalog.queries import QUERIES
+from copart.model import TABLES
 
 
 def test_increments_flow_to_their_end(spark, tmp_path):
@@ -16,3 +21,14 @@ def test_increments_flow_to_their_end(spark, tmp_path):
     got = {n: {r.part: r.total_inc for r in QUERIES[n](spark, str(tmp_path)).collect()} for n in ("propagate_increments", "propagate_increments_to_end")}
     assert got["propagate_increments_to_end"] == want
     assert got["propagate_increments"] == {k: v for k, v in want.items() if k <= 5}  # what its SQL asks for
+
+
+@pytest.mark.parametrize("name", ["mode_equivalence_all"])
+def test_whole_tables(spark, small, name):
+    con = duckdb.connect()
+    for t in TABLES:
+        con.execute(f"CREATE VIEW {t} AS SELECT * FROM '{small}/{t}.parquet'")
+    want, part = con.execute(ORACLES[name]).fetchdf(), con.execute(ORACLES[name.removesuffix("_all")]).fetchdf()
+    got = QUERIES[name](spark, small).select(*want.columns).toPandas()
+    rows = lambda x: sorted(tuple(r) for r in x.values.tolist())
+    assert rows(got) == rows(want) and set(rows(want)) != set(rows(part)) and (want.size > part.size or want["n_rows"].min() > part["n_rows"].max())
