@@ -275,6 +275,12 @@ def reverse_lookup(s, d):
     return registry.name_of(names, names.filter("region = 7").select("oid")).select("oid", "key_text")
 
 
+@query(f"WITH {WORDS} SELECT oid, word AS key_text FROM words")
+def reverse_lookup_all(s, d):
+    names = registry.resolve(WORD, None, toks(s, d).groupBy("word").agg(F.min("seq").alias("seq")), "word").new_keys
+    return registry.name_of(names, names.select("oid")).select("oid", "key_text")
+
+
 # Ranks
 
 
@@ -473,7 +479,16 @@ def part_stock_ops(s, d):
 @query("SELECT vec_id, label, round(list_dot_product(embedding::DOUBLE[], embedding::DOUBLE[]), 4) AS dot_self FROM embeddings WHERE vec_id % 5 = 0")
 def vector_lookup_ops(s, d):
     asked = table(s, d, "embeddings", ["vec_id"]).filter("vec_id % 5 = 0")
-    rows = table(s, d, "embeddings").join(asked, "vec_id", "left_semi")
+    return self_dots(table(s, d, "embeddings").join(asked, "vec_id", "left_semi"))
+
+
+@query("SELECT vec_id, label, round(list_dot_product(embedding::DOUBLE[], embedding::DOUBLE[]), 4) AS dot_self FROM embeddings")
+def vector_lookup_ops_all(s, d):
+    asked = table(s, d, "embeddings", ["vec_id"])
+    return self_dots(table(s, d, "embeddings").join(asked, "vec_id", "left_semi"))
+
+
+def self_dots(rows):
     dot = F.aggregate("embedding", F.lit(0.0), lambda a, x: a + x.cast("double") * x.cast("double"))
     return rows.select("vec_id", "label", F.round(dot, 4).alias("dot_self"))
 

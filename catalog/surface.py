@@ -237,11 +237,21 @@ def join_interval(s, d):
 @query("""SELECT o_orderkey, l.l_partkey, l.l_extendedprice FROM (SELECT * FROM orders WHERE o_orderkey % 10 = 0), LATERAL (
 SELECT l_partkey, l_extendedprice FROM lineitem WHERE l_orderkey = o_orderkey ORDER BY l_extendedprice DESC, l_partkey LIMIT 2) l""")
 def join_lateral(s, d):
-    orders = table(s, d, "orders", ["o_orderkey"], "o_orderkey % 10 = 0").alias("o")
+    return top_lines(s, d, "o_orderkey % 10 = 0")
+
+
+def top_lines(s, d, where="true"):
+    orders = table(s, d, "orders", ["o_orderkey"], where).alias("o")
     best = table(s, d, "lineitem").filter(F.col("l_orderkey") == F.col("o.o_orderkey").outer()).orderBy(F.desc("l_extendedprice"), "l_partkey").limit(2).select("l_partkey", "l_extendedprice")
     return orders.lateralJoin(best).select("o_orderkey", "l_partkey", "l_extendedprice")
 
 
+@query("""SELECT o_orderkey, l.l_partkey, l.l_extendedprice FROM orders, LATERAL (
+SELECT l_partkey, l_extendedprice FROM lineitem WHERE l_orderkey = o_orderkey ORDER BY l_extendedprice DESC, l_partkey LIMIT 2) l""")
+def join_lateral_all(s, d):
+    return top_lines(s, d)
+
+
 @query("""SELECT r_name, year(o_orderdate)::INTEGER AS yr, round(sum(l_extendedprice * (1 - l_discount)), 2) AS revenue FROM lineitem JOIN orders ON l_orderkey = o_orderkey
 JOIN customer ON o_custkey = c_custkey JOIN nation ON c_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey GROUP BY 1, 2""")
 def join_star(s, d):

@@ -23,7 +23,7 @@ def test_increments_flow_to_their_end(spark, tmp_path):
     assert got["propagate_increments"] == {k: v for k, v in want.items() if k <= 5}  # what its SQL asks for
 
 
-@pytest.mark.parametrize("name", ["mode_equivalence_all"])
+@pytest.mark.parametrize("name", ["mode_equivalence_all", "join_lateral_all", "vector_lookup_ops_all", "reverse_lookup_all"])
 def test_whole_tables(spark, small, name):
     con = duckdb.connect()
     for t in TABLES:
