@@ -154,13 +154,13 @@ def find(texts: pa.Array, model: Markov) -> list[list[tuple[int, int, int]]]:
     out: list[list[tuple[int, int, int]]] = []
     for at, to, data, offsets in pieces(texts):
         spans = base_spans(data, offsets)
-        begin, end = runs(_CODE[data] >= 0, offsets, RUN)
-        taken = np.zeros(len(data) + 1, bool)
+        free = _CODE[data] >= 0
         for _, _, b, e in spans:
-            taken[b:e] = True
+            free[b:e] = False  # the parts of a run beside base spans are scored by themselves
+        begin, end = runs(free, offsets, RUN)
         hit = model.score(data, begin, end) >= model.least
         for b, e in zip(begin[hit].tolist(), end[hit].tolist(), strict=True):
-            if not taken[b:e].any() and len(np.unique(data[b:e])) >= VARIED:
+            if len(np.unique(data[b:e])) >= VARIED:
                 spans.append((int(np.searchsorted(offsets, b, "right")) - 1, 3, b, e))
         own: list[list[tuple[int, int, int]]] = [[] for _ in range(to - at)]
         if spans:

@@ -7,7 +7,7 @@ import functools
 import numpy as np
 import pyarrow as pa
 
-from copart.llm import decontamination, lm_scoring
+from copart.llm import decontamination, lm_scoring, secrets
 
 
 def letters(rng, n):
@@ -53,3 +53,17 @@ def test_lm_learns_from_all_training_rows(spark, monkeypatch):
     monkeypatch.setattr(lm_scoring, "PAIRS", 40)
     joined = {r.doc_id: r.score for r in lm_scoring.score(docs).collect()}
     assert all(abs(joined[i] - whole[i]) < 1e-3 * abs(whole[i]) for i in whole)
+
+
+def test_the_rest_of_a_run_beside_a_base_span_is_scored(spark, small):
+    rng = np.random.default_rng(8)
+    model = secrets.train_on(spark.read.parquet(f"{small}/documents.parquet"))
+    some = lambda n: "".join(rng.choice(list("ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789"), n))
+    key = "AKIA" + "Q7RZ2M5KXW3T9PLB"
+    rest = [some(40) for _ in range(20)]
+    alone = secrets.find(pa.array(rest), model)
+    beside = secrets.find(pa.array([f"{key}/{r}" for r in rest]), model)
+    assert sum(map(bool, alone)) > 15
+    for a, b in zip(alone, beside, strict=True):
+        assert any(s == 0 and e == 20 for s, _, e in b)
+        assert not a or b[-1][2] == 61
