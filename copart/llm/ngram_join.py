@@ -1,15 +1,24 @@
-"""Near-duplicate texts by Jaccard similarity of word n-gram sets, joined with signature trees.
+"""Near-duplicate texts by Jaccard similarity of word n-gram sets: an exact join with signature trees.
 
-Equal sets are one class from the start, known by a 128-bit sum of their members. Classes meet in cells: a class's
-min-hashes, taken four at a time, name its buckets, and a bucket's classes meet under the smallest of them. Two sets at
-the least similarity share none of the 48 buckets with a chance of (1 - 0.75^4)^48 < 2e-8, less above it.
+Equal sets are one class from the start, known by a 128-bit sum of their members. Classes are the leaves of a tree: in
+the order of their sizes, and among sets of about one size by min-hashes, they form blocks of bounded size, whose
+leaves have token bitmaps and whose inner nodes have the OR of their leaves' bitmaps and the range of their sizes. A
+block's root has a wider map of its own.
 
-Inside a cell the classes are the leaves of a signature tree: sets in the order of their sizes, every node with the OR
-of its leaves' token bitmaps, its range of sizes and its least number of bits. Two nodes are traversed together; a
-pair of nodes is pruned when no sets of their sizes can overlap enough, each set keeping at least the tokens whose
-bits the other node lacks. Remaining pairs of leaves are verified on their whole sets, unless they are already linked
-through others. Links leave the cell as a forest, at most one a class. Large cells are split into blocks, and every
-pair of blocks is a cell of its own, so no task gathers a cell.
+A pair of nodes is pruned when no sets of their sizes can overlap enough, each set keeping at most the tokens whose
+bits the other node has. The dual traversal has three parts:
+
+1. Each block against itself, down its levels; remaining leaf pairs are verified on their whole sets of 64-bit tokens.
+   Some leaves of each group found go on to blocks of such leaves, in another order, as long as groups grow together.
+2. Every two blocks of fitting sizes: one side is opened, its sets meet the other's root. Groups of links found so far
+   are nodes' marks: a set meets only blocks that hold another group, and the smaller of two groups looks for the
+   larger, so a large group of near copies isn't compared with itself again.
+3. Surviving sets meet the block's leaves; the pairs left are verified on whole sets, unless they are linked already.
+
+Nothing but these bounds decides which pairs are compared: the order only makes nodes alike. Work of part 2 is quadratic
+in the number of sets of about one size, with a constant of some tenths of a microsecond for a set and a block of up to
+512 sets. Blocks meet in tiles (a run of blocks, a run of sets), so no task gathers a group, and what a tile holds is bounded by
+tokens.
 
 Null and empty texts, and texts without words, have no shingles and link with nothing. A text of fewer words than a
 shingle is one shingle. Rows that share an id are one document; rows with a null id get a null component. Columns other
@@ -19,38 +28,25 @@ than those named aren't read.
 from __future__ import annotations
 
 from collections.abc import Iterator
+from itertools import groupby
 
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from copart.llm.common import Forest, components, fmix, join_ids, pieces, shingles_of, ship_package, staged, table, words_of
+from copart.llm.common import BROADCAST_IDS, Forest, components, fmix, join_ids, pieces, shingles_of, ship_package, staged, table, words_of
 
 SHINGLE, LEAST = 5, 0.75
-#: Min-hashes of a bucket, buckets of a class, classes of a block, children of a node, and leaves below which a cell
-#: is one node.
-ROWS, BUCKETS, BLOCK, FANOUT, FLAT = 4, 48, 256, 8, 6
-#: A token keeps 40 of its 64 bits where sets are compared; the upper bytes.
-TOKEN_BYTES = 5
-_draw = np.random.default_rng(11)
-_TIMES = (_draw.integers(0, 1 << 32, ROWS * BUCKETS, dtype=np.uint64).astype(np.uint32) | np.uint32(1))[:, None]
-_PLUS = _draw.integers(0, 1 << 32, ROWS * BUCKETS, dtype=np.uint64).astype(np.uint32)[:, None]
-
-
-def _buckets(tokens: np.ndarray) -> np.ndarray:
-    short = (tokens >> np.uint64(32)).astype(np.uint32)
-    low = np.full((ROWS * BUCKETS, 1), np.iinfo(np.uint32).max, np.uint32)
-    for at in range(0, len(short), 1024):
-        x = short[None, at : at + 1024] * _TIMES + _PLUS
-        x ^= x >> np.uint32(15)
-        x *= np.uint32(0x2C1B3C6D)
-        low = np.minimum(low, x.min(1, keepdims=True))
-    low = low.reshape(BUCKETS, ROWS).astype(np.uint64)
-    key = np.arange(1, BUCKETS + 1, dtype=np.uint64) * np.uint64(0x9E3779B97F4A7C15)
-    for j in range(ROWS):
-        key = fmix(key ^ low[:, j])
-    return key.view(np.int64)
+#: Children of a node, tokens and classes of a block at most, full blocks of a group, groups of a column of roots and of a
+#: slice of sets that meet in one task, and tokens of the sets that meet a block's leaves at once.
+FANOUT, BLOCK_TOKENS, BLOCK_SETS, GROUP_BLOCKS, COLUMN, SLICE, MEET_TOKENS = 8, 1 << 16, 512, 16, 16, 16, 1 << 20
+#: Ratio of sizes inside a run of blocks, leaves that stand for a group in the next round, bits of a root at least, and
+#: bytes of a place in a root's map.
+BAND, HEADS, ROOT_BITS, PLACE_BYTES = 1.15, 4, 18, 3
+#: Sets of this size on look up every second token only; a set that misses no more than it may still has enough of them.
+HALVED = 64
+_ORDERS = np.array([0x9E3779B97F4A7C15, 0xBF58476D1CE4E5B9, 0x94D049BB133111EB], np.uint64)
 
 
 def _sets(texts: pa.Array, k: int) -> Iterator[np.ndarray]:
@@ -61,25 +57,14 @@ def _sets(texts: pa.Array, k: int) -> Iterator[np.ndarray]:
 
 def _sign(batches: Iterator[pa.RecordBatch], k: int) -> Iterator[pa.RecordBatch]:
     for b in batches:
-        n, one, two, keys = [], [], [], []
+        n, one, two, low = [], [], [], []
         for s in _sets(b.column(1), k):
             n.append(len(s))
             one.append(int(s.sum(dtype=np.uint64)) - (1 << 63))
             two.append(int(fmix(s ^ np.uint64(0x5555555555555555)).sum(dtype=np.uint64)) - (1 << 63))
-            keys.append(_buckets(s) if len(s) else np.zeros(0, np.int64))
-        yield pa.RecordBatch.from_arrays([b.column(0), pa.array(n, pa.int32()), pa.array(one, pa.int64()), pa.array(two, pa.int64()), pa.array(keys, pa.list_(pa.int64()))], names=["id", "n", "one", "two", "keys"])
-
-
-def _tokens(batches: Iterator[pa.RecordBatch], k: int) -> Iterator[pa.RecordBatch]:
-    for b in batches:
-        out = [s.view(np.uint8).reshape(-1, 8)[:, 8 - TOKEN_BYTES :].tobytes() for s in _sets(b.column(1), k)]
-        yield pa.RecordBatch.from_arrays([b.column(0), pa.array(out, pa.binary())], names=["rep", "tokens"])
-
-
-def _unpack(tokens: bytes) -> np.ndarray:
-    raw = np.zeros((len(tokens) // TOKEN_BYTES, 8), np.uint8)
-    raw[:, 8 - TOKEN_BYTES :] = np.frombuffer(tokens, np.uint8).reshape(-1, TOKEN_BYTES)
-    return raw.view("<u8").ravel()
+            low.append([(s * m).min() if len(s) else np.uint64(0) for m in _ORDERS])
+        low = (fmix(np.array(low, np.uint64).reshape(-1, len(_ORDERS))) >> np.uint64(1)).view(np.int64)
+        yield pa.RecordBatch.from_arrays([b.column(0), pa.array(n, pa.int32()), pa.array(one, pa.int64()), pa.array(two, pa.int64()), *(pa.array(low[:, j]) for j in range(len(_ORDERS)))], names=["id", "n", "one", "two", "h0", "h1", "h2"])
 
 
 def similar(a: np.ndarray, b: np.ndarray, least: float) -> bool:
@@ -94,18 +79,29 @@ def similar(a: np.ndarray, b: np.ndarray, least: float) -> bool:
     return 100 * both >= round(100 * least) * (len(a) + len(b) - both)
 
 
+def needed(n: int, low: np.ndarray, least: float) -> np.ndarray:
+    """The overlap that a set of n needs with any set of at least `low`."""
+    share = round(100 * least)
+    return np.ceil(share * (n + np.maximum(low, np.ceil(least * n - 1e-9))) / (100 + share) - 1e-9)
+
+
+def leaf_maps(sets: list[np.ndarray]) -> np.ndarray:
+    """A bitmap of each set, by the upper bits of its tokens; some four bits a token of the largest."""
+    bits = int(max(8, np.ceil(np.log2(4 * max(len(s) for s in sets)))))
+    maps = np.zeros((len(sets), 1 << bits), bool)
+    for row, s in zip(maps, sets, strict=True):
+        row[(s >> np.uint64(64 - bits)).view(np.int64)] = True
+    return np.packbits(maps, axis=1)
+
+
 class Tree:
-    """Levels of a signature tree over sets that are sorted by size, the leaves first."""
+    """Levels of a signature tree over sets in their order, the leaves first."""
 
     def __init__(self, sets: list[np.ndarray]):
         size = np.array([len(s) for s in sets], np.int64)
-        bits = 1 << int(max(8, np.ceil(np.log2(max(1, 2 * size.max())))))
-        maps = np.zeros((len(sets), bits // 8), np.uint8)
-        for row, s in zip(maps, sets, strict=True):
-            hit = np.zeros(bits, np.uint8)
-            hit[(fmix(s) & np.uint64(bits - 1)).astype(np.int64)] = 1
-            row[:] = np.packbits(hit)
-        self.levels = [(maps.view(np.uint64), size, size, np.bitwise_count(maps).sum(1, dtype=np.int64))]
+        self.maps = leaf_maps(sets)
+        self.seen = self.pruned = 0  # node pairs
+        self.levels = [(self.maps.view(np.uint64), size, size, np.bitwise_count(self.maps).sum(1, dtype=np.int64))]
         while len(self.levels[-1][1]) > 1:
             maps, low, high, least = self.levels[-1]
             at = np.arange(0, len(low), FANOUT)
@@ -121,6 +117,7 @@ class Tree:
             both = np.bitwise_count(maps[a] & maps[b]).sum(1, dtype=np.int64)
             most = np.minimum(high[a] - np.maximum(0, bits[a] - both), high[b] - np.maximum(0, bits[b] - both))
             keep = (most >= share * (low[a] + low[b])) & (high[a] >= least * low[b] - 1e-9) & (high[b] >= least * low[a] - 1e-9)
+            self.seen, self.pruned = self.seen + len(keep), self.pruned + int((~keep).sum())
             a, b = a[keep], b[keep]
             if level == 0:
                 yield a, b
@@ -135,73 +132,327 @@ class Tree:
                 stack.append((level - 1, i[good], j[good]))
 
 
-def links(reps: list[int], tokens: list[bytes], least: float) -> list[tuple[int, int]]:
-    """A forest of links among the classes of one cell."""
-    order = np.argsort([len(t) for t in tokens], kind="stable").tolist()
-    sets = [_unpack(tokens[k]) for k in order]
-    forest = Forest(len(sets))
-    if len(sets) <= FLAT:
-        runs: Iterator = iter([(np.repeat(np.arange(len(sets)), len(sets)), np.tile(np.arange(len(sets)), len(sets)))])
-    else:
-        runs = Tree(sets).pairs(least)
-    for a, b in runs:
+def linked(sets: list[np.ndarray], tree: Tree, least: float, forest: Forest) -> list[tuple[int, int]]:
+    """Links that join one block's groups in the forest."""
+    out = []
+    for a, b in tree.pairs(least) if len(sets) > 1 else ():
         for i, j in zip(a.tolist(), b.tolist(), strict=True):
-            if i < j and len(sets[i]) >= least * len(sets[j]) and forest.find(i) != forest.find(j) and similar(sets[i], sets[j], least):
+            if forest.find(i) != forest.find(j) and similar(sets[i], sets[j], least):
                 forest.join(i, j)
-    return [(reps[order[k]], reps[order[forest.find(k)]]) for k in range(len(sets)) if forest.find(k) != k]
-
-
-def _join(batches: Iterator[pa.RecordBatch], least: float) -> Iterator[pa.RecordBatch]:
-    """Cells come as runs of equal keys in sorted partitions."""
-    key, reps, tokens = None, [], []
-    found: list[tuple[int, int]] = []
-
-    def out():
-        return pa.RecordBatch.from_arrays([pa.array([x[0] for x in found], pa.int64()), pa.array([x[1] for x in found], pa.int64())], names=["a", "b"])
-
-    for batch in batches:
-        cells = list(zip(*(batch.column(i).to_pylist() for i in range(3)), strict=True))
-        for now, rep, held in zip(cells, batch.column(3).to_pylist(), batch.column(4).to_pylist(), strict=True):
-            if now != key:
-                if len(reps) > 1:
-                    found += links(reps, tokens, least)
-                key, reps, tokens = now, [], []
-            reps.append(rep)
-            tokens.append(held)
-        yield out()
-        found.clear()
-    if len(reps) > 1:
-        found += links(reps, tokens, least)
-    yield out()
-
-
-def near_duplicates(docs: DataFrame, least: float = LEAST, k: int = SHINGLE, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+                out.append((i, j))
+    return out
+
+
+class Roots:
+    """Blocks' roots side by side, so that one look-up of a token asks all of them."""
+
+    def __init__(self, rows: list[dict]):
+        rows = sorted(rows, key=lambda r: (len(r["root"]), r["block"]))
+        self.block, self.low, self.high, self.group, self.most, self.next = (np.array([r[c] for r in rows], np.int64) for c in ("block", "low", "high", "group", "most", "next"))
+        self.parts: list[tuple[int, int, int, np.ndarray]] = []
+        at = 0
+        while at < len(rows):
+            size = len(rows[at]["root"])
+            to = at + 1
+            while to < len(rows) and len(rows[to]["root"]) == size and to - at < max(1, (1 << 23) // size):
+                to += 1
+            maps = np.unpackbits(np.frombuffer(b"".join(r["root"] for r in rows[at:to]), np.uint8).reshape(to - at, size), axis=1)
+            self.parts.append((at, to, (8 * size).bit_length() - 1, np.ascontiguousarray(maps.T)))
+            at = to
+
+    def partners(self, places: np.ndarray, n: int, own: int, group: int, members: int, least: float) -> np.ndarray:
+        """Blocks that may hold a partner of another group for a set of n tokens, of which `places` are looked up."""
+        other = np.where(self.group != group, self.most, self.next)
+        fits = (other > members) | (other == members) & (self.block > own)
+        fits &= (self.block != own) & (self.high >= least * n - 1e-9) & (least * self.low <= n + 1e-9)
+        for at, to, bits, maps in self.parts:
+            some = np.flatnonzero(fits[at:to])
+            if not len(some):
+                continue
+            a, b = int(some[0]), int(some[-1]) + 1
+            rows = maps[places >> (8 * PLACE_BYTES - bits), a:b]
+            found = np.zeros(b - a, np.int64)
+            for k in range(0, len(rows), 255):
+                found += np.add.reduce(rows[k : k + 255], axis=0, dtype=np.uint8)
+            fits[at + a : at + b] &= found >= len(places) - (n - needed(n, self.low[at + a : at + b], least))
+        return self.block[fits]
+
+
+def looked_up(s: np.ndarray, least: float) -> np.ndarray:
+    return s[::2] if len(s) >= HALVED and least >= 0.7 else s
+
+
+def _short(s: np.ndarray) -> bytes:
+    return np.ascontiguousarray(s).view(np.uint8).reshape(-1, 8)[:, 8 - PLACE_BYTES :].tobytes()
+
+
+def _places(short: bytes) -> np.ndarray:
+    raw = np.zeros((len(short) // PLACE_BYTES, 4), np.uint8)
+    raw[:, :PLACE_BYTES] = np.frombuffer(short, np.uint8).reshape(-1, PLACE_BYTES)
+    return raw.view("<u4").ravel().astype(np.int64)
+
+
+def _rows(batches: Iterator[pa.RecordBatch], n: int) -> Iterator[tuple[tuple, Iterator[dict]]]:
+    """Runs of rows that agree in their first n columns, in sorted partitions."""
+
+    def each():
+        for b in batches:
+            yield from b.to_pylist()
+
+    keys: list[str] = []
+
+    def key(row: dict) -> tuple:
+        if not keys:
+            keys.extend(list(row)[:n])
+        return tuple(row[k] for k in keys)
+
+    yield from groupby(each(), key)
+
+
+def _out(rows: list[dict], schema: pa.Schema) -> pa.RecordBatch:
+    return pa.RecordBatch.from_pylist(rows, schema=schema)
+
+
+_BUILT = pa.schema([
+    ("kind", pa.int32()), ("block", pa.int64()), ("rep", pa.int64()), ("other", pa.int64()), ("n", pa.int32()), ("high", pa.int32()), ("h0", pa.int64()), ("h1", pa.int64()), ("h2", pa.int64()),
+    ("reps", pa.list_(pa.int64())), ("sizes", pa.list_(pa.int32())), ("root", pa.binary()), ("data", pa.binary()),
+])
+_BUILT_SQL = "kind int, block long, rep long, other long, n int, high int, h0 long, h1 long, h2 long, reps array<long>, sizes array<int>, root binary, data binary"
+_LINK, _LOOK, _NODE, _HEAD = range(4)
+
+
+def _build(batches: Iterator[pa.RecordBatch], least: float, whole: bool) -> Iterator[pa.RecordBatch]:
+    """Blocks (block, rep, other, h0, h1, h2, tokens) joined with themselves: links, leaves for the next round of each group
+    that brought several together (`other` says which ones were one before) and, if `whole`, the trees and what their
+    sets look up."""
+    out: list[dict] = []
+    for (block,), rows in _rows(batches, 1):
+        rows = list(rows)
+        sets = [np.frombuffer(r["tokens"], np.uint64) for r in rows]
+        tree, forest, first = Tree(sets), Forest(len(sets)), {}
+        for i, r in enumerate(rows):
+            forest.join(i, first.setdefault(r["other"], i))
+        out += [{"kind": _LINK, "rep": rows[i]["rep"], "other": rows[j]["rep"]} for i, j in linked(sets, tree, least, forest)]
+        groups: dict[int, list[int]] = {}
+        for i in range(len(sets)):
+            groups.setdefault(forest.find(i), []).append(i)
+        for g in groups.values():
+            if len({rows[i]["other"] for i in g}) > 1:
+                for i in sorted({g[k * (len(g) - 1) // (HEADS - 1)] for k in range(HEADS)}):
+                    out.append({"kind": _HEAD, "rep": rows[i]["rep"], "other": rows[g[0]]["rep"], "n": len(sets[i]), "data": rows[i]["tokens"], **{h: rows[i][h] for h in ("h0", "h1", "h2")}})
+        if whole:
+            out += [{"kind": _LOOK, "block": block, "rep": r["rep"], "n": len(t), "data": _short(looked_up(t, least))} for r, t in zip(rows, sets, strict=True)]
+        if whole:
+            sizes = [len(t) for t in sets]
+            bits = min(8 * PLACE_BYTES, max(ROOT_BITS, int(np.ceil(np.log2(4 * sum(sizes))))))
+            root = np.zeros(1 << bits, bool)
+            for t in sets:
+                root[(t >> np.uint64(64 - bits)).view(np.int64)] = True
+            out.append({"kind": _NODE, "block": block, "n": min(sizes), "high": max(sizes), "reps": [r["rep"] for r in rows], "sizes": sizes, "root": np.packbits(root).tobytes(), "data": tree.maps.tobytes()})
+        if len(out) > 2000:
+            yield _out(out, _BUILT)
+            out = []
+    yield _out(out, _BUILT)
+
+
+def _cut(batches: Iterator[pa.RecordBatch], most: int) -> Iterator[pa.RecordBatch]:
+    """(rep, block) of classes (part, band, n, rep) in order: a block ends where a band ends or when it is full."""
+    now, block, tokens, held = None, 0, 0, 0
+    for b in batches:
+        out = []
+        for part, band, n in zip(*(b.column(i).to_pylist() for i in range(3)), strict=True):
+            if now is None or part != now[0]:
+                block, tokens, held = 0, 0, 0
+            elif band != now[1] or tokens + n > most or held == BLOCK_SETS:
+                block, tokens, held = block + 1, 0, 0
+            now, tokens, held = (part, band), tokens + n, held + 1
+            out.append((part << 24) + block)
+        yield pa.RecordBatch.from_arrays([b.column(3), pa.array(out, pa.int64())], names=["rep", "block"])
+
+
+def placed(classes: DataFrame, order: str, banded: bool, most: int = BLOCK_TOKENS) -> DataFrame:
+    """(rep, block) of classes (rep, n, h0, h1, h2). Groups of blocks are numbered in order by the tokens before them: the
+    driver sums some 256 counts for each band of sizes. A crowded count is several groups, dealt by id."""
+    band = F.floor(F.log("n") / float(np.log(BAND))).cast("int") if banded else F.lit(0)
+    rows = classes.select("rep", "n", band.alias("band"), F.shiftright(order, 55).cast("int").alias("cell"), F.col(order).alias("h"))
+    counts = sorted(tuple(r) for r in rows.groupBy("band", "cell").agg(F.sum("n").alias("t")).collect())
+    firsts, parts, at, full = [], [], 0, 0
+    for _, _, t in counts:
+        if full and full + t > GROUP_BLOCKS * most:
+            at, full = at + 1, 0
+        many = -(-t // (GROUP_BLOCKS * most))
+        firsts.append(at)
+        parts.append(many)
+        at, full = (at + many, 0) if many > 1 else (at, full + t)
+    way = classes.sparkSession.createDataFrame(pa.table({
+        "band": pa.array([c[0] for c in counts], pa.int32()), "cell": pa.array([c[1] for c in counts], pa.int32()), "first": pa.array(firsts, pa.int64()), "many": pa.array(parts, pa.int64())
+    }))
+    rows = rows.join(F.broadcast(way), ["band", "cell"]).withColumn("part", F.col("first") + F.pmod(F.xxhash64("rep"), F.col("many")))
+    rows = rows.select("part", "band", "n", "rep", "h").repartition("part").sortWithinPartitions("part", "band", "h", "rep")
+    return staged(rows.mapInArrow(lambda it: _cut(it, most), "rep long, block long"))
+
+
+def with_tokens(source: DataFrame, of: DataFrame, k: int) -> DataFrame:
+    """of (rep, ...) with each class's tokens, from the texts of source (id, text); the smallest text of an id that has
+    several. Beyond BROADCAST_IDS rows of `of` both sides are shuffled."""
+    names = [c for c in of.columns if c != "rep"]
+    few = of.groupBy("rep").agg(F.collect_list(F.struct(*names)).alias("to"))
+    few = F.broadcast(few) if of.count() <= BROADCAST_IDS else few
+    met = source.join(few, F.col("id") == F.col("rep")).select("id", "text", "to")
+
+    def work(batches):
+        for b in batches:
+            out = [s.tobytes() for s in _sets(b.column(1), k)]
+            yield pa.RecordBatch.from_arrays([b.column(0), b.column(2), pa.array(out, pa.binary())], names=["rep", "to", "tokens"])
+
+    kind = dict(few.dtypes)["to"]
+    found = met.mapInArrow(work, f"rep long, to {kind}, tokens binary").filter("length(tokens) > 0")
+    return found.select("rep", F.explode("to").alias("__to"), "tokens").select("rep", "__to.*", "tokens")
+
+
+def _look(batches: Iterator[pa.RecordBatch], least: float) -> Iterator[pa.RecordBatch]:
+    """Tiles: a column's roots, then the sets of a slice."""
+    schema = pa.schema([("block", pa.int64()), ("rep", pa.int64()), ("n", pa.int32()), ("group", pa.int64()), ("data", pa.binary())])
+    out: list[dict] = []
+    for _, rows in _rows(batches, 2):
+        nodes: list[dict] = []
+        roots = None
+        for r in rows:
+            if r["kind"] == 0:
+                nodes.append(r)
+                continue
+            roots = roots or Roots(nodes)
+            for block in roots.partners(_places(r["data"]), r["n"], r["block"], r["group"], r["most"], least).tolist():
+                out.append({"block": block, "rep": r["rep"], "n": r["n"], "group": r["group"], "data": r["data"]})
+            if len(out) > 1000:
+                yield _out(out, schema)
+                out = []
+    yield _out(out, schema)
+
+
+def _open(batches: Iterator[pa.RecordBatch], least: float) -> Iterator[pa.RecordBatch]:
+    """A block's leaves, then the sets that look for partners there: (block, turn, a, b and their groups)."""
+    schema = pa.schema([(c, pa.int64()) for c in ("block", "turn", "a", "a_group", "b", "b_group")])
+    out: list[dict] = []
+    for (block, turn), rows in _rows(batches, 2):
+        for r in rows:
+            if r["kind"] == 0:
+                reps, sizes = np.array(r["reps"], np.int64), np.array(r["sizes"], np.int64)
+                size = len(r["data"]) // len(reps)
+                maps = np.ascontiguousarray(np.unpackbits(np.frombuffer(r["data"], np.uint8).reshape(len(reps), size), axis=1).T)
+                bits = (8 * size).bit_length() - 1
+                of = {x["rep"]: x["group"] for x in r["groups"] or ()}
+                groups = np.array([of.get(x, x) for x in r["reps"]], np.int64)
+                continue
+            n, places = r["n"], _places(r["data"])
+            if bits > 8 * PLACE_BYTES:
+                places = places << (bits - 8 * PLACE_BYTES)  # a place stands for a run of bits
+                found = np.zeros(len(reps), np.int64) + len(places)
+            else:
+                found = maps[places >> (8 * PLACE_BYTES - bits)].sum(0, dtype=np.int64)
+            good = (found >= len(places) - (n - needed(n, sizes, least))) & (groups != r["group"]) & (sizes >= least * n - 1e-9) & (least * sizes <= n + 1e-9)
+            out += [{"block": block, "turn": turn, "a": a, "a_group": g, "b": r["rep"], "b_group": r["group"]} for a, g in zip(reps[good].tolist(), groups[good].tolist(), strict=True)]
+            if len(out) > 5000:
+                yield _out(out, schema)
+                out = []
+    yield _out(out, schema)
+
+
+def _verify(batches: Iterator[pa.RecordBatch], least: float) -> Iterator[pa.RecordBatch]:
+    """Whole sets, then the pairs of a block's turn."""
+    schema = pa.schema([("a", pa.int64()), ("b", pa.int64())])
+    out: list[dict] = []
+    for _, rows in _rows(batches, 2):
+        sets: dict[int, list[np.ndarray]] = {}  # an id may have several
+        up: dict[int, int] = {}
+
+        def find(x: int, up=up) -> int:
+            while x in up:
+                x = up[x]
+            return x
+
+        for r in rows:
+            if r["kind"] == 0:
+                sets.setdefault(r["a"], []).append(np.frombuffer(r["tokens"], np.uint64))
+                continue
+            x, y = find(r["a_group"]), find(r["b_group"])
+            if x != y and any(similar(s, t, least) for s in sets[r["a"]] for t in sets[r["b"]]):
+                up[max(x, y)] = min(x, y)
+                out.append({"a": r["a"], "b": r["b"]})
+        yield _out(out, schema)
+        out = []
+
+
+def links(source: DataFrame, classes: DataFrame, least: float, k: int, most: int = BLOCK_TOKENS) -> DataFrame:
+    """(a, b): links that join all groups of classes (rep, n, h0, h1, h2), whose texts are those of source (id, text)."""
+    tail = [c for c in classes.columns if c.startswith("h")]
+    place = placed(classes, "h0", True, most)
+    sets = with_tokens(source, place.join(classes, "rep").select("rep", "block", *tail).distinct(), k).select("block", "rep", F.col("rep").alias("other"), *tail, "tokens")
+    sets = sets.repartition("block").sortWithinPartitions("block", "h0", "rep")
+    built = staged(sets.mapInArrow(lambda it: _build(it, least, True), _BUILT_SQL))
+    found = built.filter(F.col("kind") == _LINK).select(F.col("rep").alias("a"), F.col("other").alias("b"))
+
+    heads, step = built.filter(F.col("kind") == _HEAD), 1
+    while not heads.isEmpty():  # each round has fewer groups
+        heads, order = heads.select("rep", "other", "n", *tail, F.col("data").alias("tokens")), f"h{step % len(tail)}"
+        met = heads.join(placed(heads, order, False, most).distinct(), "rep").select("block", "rep", "other", *tail, "tokens")
+        met = staged(met.repartition("block").sortWithinPartitions("block", order, "rep").mapInArrow(lambda it: _build(it, least, False), _BUILT_SQL))
+        found = found.union(met.filter(F.col("kind") == _LINK).select(F.col("rep").alias("a"), F.col("other").alias("b")))
+        heads, step = met.filter(F.col("kind") == _HEAD), step + 1
+
+    known = components(found)
+    members = known.groupBy("component").agg(F.count(F.lit(1)).alias("most"))
+    known = staged(known.join(members, "component").select(F.col("node").alias("rep"), F.col("component").alias("group"), "most"))
+    of_block = place.join(known, "rep", "left").select("block", "rep", F.coalesce("group", "rep").alias("group"), F.coalesce("most", F.lit(1)).alias("most"), F.col("group").isNotNull().alias("known"))
+    ranked = of_block.groupBy("block", "group").agg(F.max("most").alias("most")).groupBy("block").agg(F.slice(F.sort_array(F.collect_list(F.struct("most", "group")), False), 1, 2).alias("top"))
+    marks = of_block.filter("known").select("block", "rep", "group").distinct().groupBy("block").agg(F.collect_list(F.struct("rep", "group")).alias("groups"))
+    column, cut = F.expr(f"shiftright(block, 24) div {COLUMN}"), F.expr(f"shiftright(block, 24) div {SLICE}")
+
+    nodes = built.filter(F.col("kind") == _NODE)
+    roots = nodes.join(ranked, "block").select(
+        column.alias("column"), "block", F.col("n").alias("low"), "high", F.col("top")[0]["group"].alias("group"), F.col("top")[0]["most"].alias("most"), F.coalesce(F.get("top", F.lit(1))["most"], F.lit(0)).alias("next"), "root"
+    )
+    seeking = built.filter(F.col("kind") == _LOOK).join(known, "rep", "left")
+    seeking = seeking.select(cut.alias("slice"), "block", "rep", "n", F.coalesce("group", "rep").alias("group"), F.coalesce("most", F.lit(1)).alias("most"), "data")
+    # Tiles whose sizes fit: both lists have a row for each run of blocks, not for each set.
+    columns = roots.groupBy("column").agg(F.min("low").alias("low"), F.max("high").alias("high"), F.max("block").alias("last"), F.max("most").alias("largest"))
+    slices = seeking.groupBy("slice").agg(F.min("n").alias("least_n"), F.max("n").alias("most_n"), F.min("block").alias("first"), F.min("most").alias("smallest"))
+    fits = (F.col("high") >= least * F.col("least_n") - 1e-9) & (least * F.col("low") <= F.col("most_n") + 1e-9) & ((F.col("largest") > F.col("smallest")) | (F.col("last") > F.col("first")))
+    tiles = staged(columns.join(slices, fits).select("column", "slice"))
+    none = lambda kind: F.lit(None).cast(kind)
+    left = roots.join(tiles, "column").select("column", "slice", F.lit(0).alias("kind"), "block", none("long").alias("rep"), none("int").alias("n"), "low", "high", "group", "most", "next", "root", none("binary").alias("data"))
+    right = seeking.join(tiles, "slice").select("column", "slice", F.lit(1).alias("kind"), "block", "rep", "n", none("int").alias("low"), none("int").alias("high"), "group", "most", none("long").alias("next"), none("binary").alias("root"), "data")
+    met = left.union(right).repartition("column", "slice").sortWithinPartitions("column", "slice", "kind", "block")
+    survivors = staged(met.mapInArrow(lambda it: _look(it, least), "block long, rep long, n int, group long, data binary"))
+    if survivors.isEmpty():
+        return found
+
+    turns = survivors.groupBy("block").agg(F.ceil(F.sum("n") / F.lit(MEET_TOKENS)).alias("turns"))
+    left = nodes.join(turns, "block").join(marks, "block", "left").select("block", F.explode(F.sequence(F.lit(0).cast("long"), F.col("turns") - 1)).alias("turn"), F.lit(0).alias("kind"), none("long").alias("rep"), none("int").alias("n"), none("long").alias("group"), "reps", "sizes", "groups", "data")
+    right = survivors.join(turns, "block").select("block", F.pmod(F.xxhash64("rep"), F.col("turns")).alias("turn"), F.lit(1).alias("kind"), "rep", "n", "group", none("array<long>").alias("reps"), none("array<int>").alias("sizes"), none("array<struct<rep: long, group: long>>").alias("groups"), "data")
+    met = left.union(right).repartition("block", "turn").sortWithinPartitions("block", "turn", "kind")
+    pairs = staged(met.mapInArrow(lambda it: _open(it, least), "block long, turn long, a long, a_group long, b long, b_group long"))
+    if pairs.isEmpty():
+        return found
+    needs = staged(pairs.select("block", "turn", F.explode(F.array("a", "b")).alias("rep")).distinct())
+    left = with_tokens(source, needs, k).select("block", "turn", F.lit(0).alias("kind"), F.col("rep").alias("a"), none("long").alias("a_group"), none("long").alias("b"), none("long").alias("b_group"), "tokens")
+    right = pairs.select("block", "turn", F.lit(1).alias("kind"), "a", "a_group", "b", "b_group", none("binary").alias("tokens"))
+    met = left.union(right).repartition("block", "turn").sortWithinPartitions("block", "turn", "kind", "a_group", "b_group")
+    return found.union(met.mapInArrow(lambda it: _verify(it, least), "a long, b long"))
+
+
+def near_duplicates(docs: DataFrame, least: float = LEAST, k: int = SHINGLE, id_col: str = "doc_id", text_col: str = "text", block_tokens: int = BLOCK_TOKENS) -> DataFrame:
     """(doc_id, n_shingles, component_id) of every row."""
     ship_package(docs.sparkSession)
     source = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).alias("text"))
-    signed = staged(source.mapInArrow(lambda it: _sign(it, k), "id long, n int, one long, two long, keys array<long>"))
+    signed = staged(source.mapInArrow(lambda it: _sign(it, k), "id long, n int, one long, two long, h0 long, h1 long, h2 long"))
     whole = signed.filter("id is not null and n > 0")
-    classes = whole.groupBy("one", "two", "n").agg(F.min("id").alias("rep"))
+    classes = whole.groupBy("one", "two", "n").agg(F.min("id").alias("rep"), *(F.min(h).alias(h) for h in ("h0", "h1", "h2")))
     classed = staged(whole.select("id", "one", "two", "n").join(classes, ["one", "two", "n"]).select("id", "rep").distinct())
-
-    heads = whole.join(classes, ["one", "two", "n"]).filter("id = rep").select("rep", F.explode("keys").alias("key"))
-    met = heads.groupBy("key").agg(F.min("rep").alias("lead"), F.max("rep").alias("last")).filter("lead < last").select("key", "lead")
-    cells = staged(heads.join(met, "key").select("lead", "rep").distinct())
-    count = cells.groupBy("lead").agg(F.ceil(F.count(F.lit(1)) / F.lit(BLOCK)).cast("int").alias("blocks"))
-    cells = cells.join(count, "lead")
-    own = F.pmod(F.xxhash64("rep"), F.col("blocks")).cast("int")
-    other = F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)).alias("o")
-    cells = cells.select("lead", "rep", own.alias("p"), other).select("lead", F.least("p", "o").alias("x"), F.greatest("p", "o").alias("y"), "rep")
-
-    reps = staged(cells.select("rep").distinct())
-    sets = join_ids(source, "id", reps, "left_semi")
-    sets = sets.select("id", "text").mapInArrow(lambda it: _tokens(it, k), "rep long, tokens binary").filter(F.length("tokens") > 0)
-    work = cells.join(sets, "rep").select("lead", "x", "y", "rep", "tokens")
-    work = work.repartition("lead", "x", "y").sortWithinPartitions("lead", "x", "y", "rep")
-    edges = staged(work.mapInArrow(lambda it: _join(it, least), "a long, b long"))
-
+    # Two different sets are at most n / (n + 1) similar, n being the smaller size.
+    found = links(source, staged(classes.filter(F.col("n") >= least * (F.col("n") + 1) - 1e-9).select("rep", "n", "h0", "h1", "h2")), least, k, block_tokens)
     shared = classed.groupBy("id").agg(F.min("rep").alias("__low"), F.max("rep").alias("__high")).filter("__low < __high")
-    found = components(edges.union(shared.select("__low", "__high")))
+    found = components(found.union(shared.select("__low", "__high")))
     of = classed.join(found, F.col("rep") == F.col("node"), "left").groupBy("id").agg(F.min(F.coalesce("component", "rep")).alias("component_id"))
     rows = signed.select(F.col("id").alias("doc_id"), F.col("n").cast("long").alias("n_shingles"))
     return rows.join(of, F.col("doc_id") == F.col("id"), "left").select("doc_id", "n_shingles", F.coalesce("component_id", "doc_id").alias("component_id"))

@@ -166,6 +166,8 @@ def test_ngram_join(spark):
     texts += [texts[20]] * 5
     got = sorted(tuple(r) for r in ngram_join.near_duplicates(docs_of(spark, texts)).collect())
     assert got == jaccard_components(texts)
+    for tokens in (40, 400):  # many blocks: partners and groups lie in different ones
+        assert sorted(tuple(r) for r in ngram_join.near_duplicates(docs_of(spark, texts), block_tokens=tokens).collect()) == got
     assert ngram_join.near_duplicates(docs_of(spark, ["a"]).limit(0)).count() == 0
     kept = ngram_join.keep_one(docs_of(spark, texts))
     assert sorted(r.doc_id for r in kept.collect()) == [i for i, _, c in got if i == c] and kept.columns == docs_of(spark, ["a"]).columns
@@ -179,8 +181,28 @@ def test_signature_tree_prunes_nothing_similar():
         sets += [base] + [np.unique(np.append(base[rng.random(len(base)) > c], rng.integers(0, 2**40, 20, dtype=np.uint64) << np.uint64(24))) for c in (0.02, 0.1, 0.2)]
     sets.sort(key=len)
     want = {(i, j) for j in range(len(sets)) for i in range(j) if ngram_join.similar(sets[i], sets[j], 0.75)}
-    got = {(i, j) for a, b in ngram_join.Tree(sets).pairs(0.75) for i, j in zip(a.tolist(), b.tolist(), strict=True)}
-    assert want <= got and len(got) < len(sets) ** 2 / 4
+    tree = ngram_join.Tree(sets)
+    got = {(i, j) for a, b in tree.pairs(0.75) for i, j in zip(a.tolist(), b.tolist(), strict=True)}
+    assert want <= got and len(got) < 2 * len(want) and tree.pruned > 0.5 * tree.seen > 10 * len(got)
+
+
+def test_roots_prune_blocks_and_nothing_similar():
+    rng = np.random.default_rng(7)
+    base = [np.unique(rng.integers(0, 2**64 - 1, n, dtype=np.uint64)) for n in rng.integers(3, 400, 300)]
+    other = [np.unique(np.append(s[rng.random(len(s)) > 0.1], rng.integers(0, 2**64, len(s) // 20, dtype=np.uint64))) for s in base]
+    nodes, own = [], {}
+    for k in range(0, 300, 10):
+        root = np.zeros(1 << 18, bool)
+        for s in base[k : k + 10]:
+            root[(s >> np.uint64(46)).view(np.int64)] = True
+        own |= {i: k for i in range(k, k + 10)}
+        nodes.append({"block": k, "low": min(map(len, base[k : k + 10])), "high": max(map(len, base[k : k + 10])), "group": k, "most": 1, "next": 1, "root": np.packbits(root).tobytes()})
+    roots, told = ngram_join.Roots(nodes), 0
+    for i, s in enumerate(other):
+        got = roots.partners(ngram_join._places(ngram_join._short(ngram_join.looked_up(s, 0.75))), len(s), -1, -1 - i, 1, 0.75).tolist()
+        told += len(got)
+        assert own[i] in got or not ngram_join.similar(base[i], s, 0.75)
+    assert told < 330  # of 9,000 pairs of a set and a block
 
 
 def test_components_of_a_long_path(spark):
