@@ -3,9 +3,9 @@
 A document is its ids and one end id. One longer than a sequence is cut into full pieces; the first piece may be
 shorter. Leaves of the tree are runs of pieces inside one partition: they are packed best-fit, longest first, and
 bins that are nearly full are final. Emptier bins go up as single items; FAN_IN partitions (later: nodes) meet at
-their parent, which packs them again, until one node is left. A leaf or node passes on at most CARRIED bins, the
-emptiest; its other bins become final as they are, so a node gets at most FAN_IN * CARRIED items for each leaf of a
-partition, and no piece is lost.
+their parent, which packs them again, until one node is left. All underfull bins go up but those that not even the
+emptiest bin of all fits into. A node of more than NODE_ITEMS bins is packed in parts, and the last node again in
+other parts as long as its bins become noticeably fewer, so memory is bounded and no bin is settled early.
 
 Null and empty texts are one end id. Repeated rows are packed as often as they come. Columns of the input other
 than the id and the text aren't read.
@@ -26,10 +26,12 @@ from copart.llm.common import ship_package, staged, table
 from copart.llm.tokens import encoder
 
 SEQUENCE, END_ID = 2048, 0
-#: Free places up to which a bin is final, pieces of a leaf, nodes under a parent, bins that a node passes on.
-NEARLY_FULL, LEAF_PIECES, FAN_IN, CARRIED = 8, 50_000, 8, 24
-#: A bin's number holds the level, the partition or node, the leaf of the partition and the bin inside it.
-_LEVEL, _PART, _LEAF = 56, 27, 17
+#: Free places up to which a bin is final, pieces of a leaf, nodes under a parent, bins that are packed at once, and the
+#: share of bins by which another round at the last node must have made them fewer.
+NEARLY_FULL, LEAF_PIECES, FAN_IN, NODE_ITEMS, FEWER = 8, 50_000, 8, 50_000, 0.02
+#: A bin's number holds the partition, the leaf of the partition and the bin inside it; of a node the level, the part, the
+#: node and the bin.
+_LEVEL, _SHARE, _PART, _LEAF = 56, 41, 27, 17
 
 
 def best_fit(lengths: np.ndarray, capacity: int) -> tuple[np.ndarray, np.ndarray, list[int]]:
@@ -64,14 +66,9 @@ def cut(total: int, capacity: int) -> list[tuple[int, int]]:
     return [(0, head)] + [(head + k * capacity, capacity) for k in range((total - head) // capacity)]
 
 
-def _settle(fill: list[int], capacity: int, carried: int) -> np.ndarray:
-    """True for bins that are final."""
-    fill = np.array(fill, np.int64)
-    final = fill >= capacity - NEARLY_FULL
-    up = np.flatnonzero(~final)
-    if len(up) > carried:
-        final[up[np.argsort(fill[up], kind="stable")[carried:]]] = True
-    return final
+def _settle(fill: list[int], capacity: int) -> np.ndarray:
+    """True for bins that are nearly full."""
+    return np.array(fill, np.int64) >= capacity - NEARLY_FULL
 
 
 def _leaves(batches: Iterator[pa.RecordBatch], capacity: int, path: str | None) -> Iterator[pa.RecordBatch]:
@@ -84,7 +81,7 @@ def _leaves(batches: Iterator[pa.RecordBatch], capacity: int, path: str | None)
         doc_ids, piece, start, lengths, crc = zip(*held, strict=True)
         lengths = np.array(lengths, np.int64)
         where, offset, fill = best_fit(lengths, capacity)
-        final = _settle(fill, capacity, CARRIED)
+        final = _settle(fill, capacity)
         number = (part << _PART) + (leaf << _LEAF) + where
         return pa.RecordBatch.from_arrays([
             pa.array(doc_ids, pa.int64()), pa.array(piece, pa.int32()), pa.array(start, pa.int64()), pa.array(lengths), pa.array(crc, pa.int64()),
@@ -106,10 +103,10 @@ def _leaves(batches: Iterator[pa.RecordBatch], capacity: int, path: str | None)
 
 def _node(items: pa.Table, capacity: int, level: int) -> pa.Table:
     items = items.sort_by("sequence_id")
-    node = items["node"][0].as_py()
+    node, part = items["node"][0].as_py(), items["part"][0].as_py()
     where, offset, fill = best_fit(items["fill"].to_numpy(), capacity)
-    final = _settle(fill, capacity, CARRIED)
-    number = (level << _LEVEL) + (node << _LEAF) + where
+    final = _settle(fill, capacity)
+    number = (level << _LEVEL) + (part << _SHARE) + (node << _LEAF) + where
     return pa.table({
         "node": items["node"], "item": items["sequence_id"], "parent": pa.array(number), "shift": pa.array(offset),
         "fill": pa.array(np.array(fill, np.int64)[where]), "final": pa.array(final[where]),
@@ -120,7 +117,7 @@ def _at_level(capacity: int, level: int):
     return lambda items: _node(items, capacity, level)
 
 
-def pack(docs: DataFrame, capacity: int = SEQUENCE, id_col: str = "doc_id", text_col: str = "text", path: str | None = None) -> DataFrame:
+def pack(docs: DataFrame, capacity: int = SEQUENCE, id_col: str = "doc_id", text_col: str = "text", path: str | None = None, node_items: int = NODE_ITEMS) -> DataFrame:
     """(doc_id, piece, start, length, ids_crc32, sequence_id, offset): where each piece lies. No ids are moved."""
     ship_package(docs.sparkSession)
     columns = ["doc_id", "piece", "start", "length", "ids_crc32"]
@@ -130,21 +127,31 @@ def pack(docs: DataFrame, capacity: int = SEQUENCE, id_col: str = "doc_id", text
 
     up = leaves.filter("not final").groupBy("sequence_id").agg(F.first("fill").alias("fill")).withColumn("node", F.expr(f"shiftright(sequence_id, {_PART})"))
     levels: list[DataFrame] = []
+    before = None
     while True:
-        up = up.withColumn("node", F.expr(f"node div {FAN_IN}"))
         level = len(levels) + 1
-        packed = staged(up.groupBy("node").applyInArrow(_at_level(capacity, level), "node long, item long, parent long, shift long, fill long, final boolean"))
+        up = up.withColumn("node", F.expr(f"node div {FAN_IN}"))
+        nodes, items, emptiest = up.agg(F.max("node"), F.count(F.lit(1)), F.min("fill")).first()
+        if not items or nodes == 0 and before is not None and items > (1 - FEWER) * before:
+            break
+        parts = up.groupBy("node").agg(F.ceil(F.count(F.lit(1)) / F.lit(node_items)).alias("parts"))
+        fits = up.filter(F.col("fill") + emptiest <= capacity).join(parts, "node")  # the others can't take any bin
+        fits = fits.withColumn("part", F.pmod(F.xxhash64("sequence_id", F.lit(level)), F.col("parts")))
+        packed = staged(fits.groupBy("node", "part").applyInArrow(_at_level(capacity, level), "node long, item long, parent long, shift long, fill long, final boolean"))
         levels.append(packed)
-        if packed.agg(F.countDistinct("node")).first()[0] <= 1:
+        if nodes == 0 and items <= node_items:
             break
+        before = items if nodes == 0 else None
         up = packed.filter("not final").groupBy("node", "parent").agg(F.first("fill").alias("fill")).withColumnRenamed("parent", "sequence_id")
     # Each carried bin's way up: one join of small tables for each level of the tree.
+    if not levels:
+        return leaves.select(*columns, "sequence_id", "offset")
     way = levels[0].select("item", F.col("parent").alias("at"), "shift")
     for level in levels[1:]:
         step = level.select(F.col("item").alias("at"), F.col("parent").alias("__next"), F.col("shift").alias("__more"))
         way = way.join(step, "at", "left").select("item", F.coalesce("__next", "at").alias("at"), (F.col("shift") + F.coalesce("__more", F.lit(0))).alias("shift"))
-    rest = leaves.filter("not final").join(way, F.col("sequence_id") == F.col("item"))
-    rest = rest.select(*columns, F.col("at").alias("sequence_id"), (F.col("offset") + F.col("shift")).alias("offset"))
+    rest = leaves.filter("not final").join(way, F.col("sequence_id") == F.col("item"), "left")
+    rest = rest.select(*columns, F.coalesce("at", "sequence_id").alias("sequence_id"), (F.col("offset") + F.coalesce("shift", F.lit(0))).alias("offset"))
     return leaves.filter("final").select(*columns, "sequence_id", "offset").union(rest)
 
 

@@ -2,13 +2,17 @@
 
 The merge rules work inside the pieces of the vocabulary's own pattern. A piece never reaches over a space that
 stands between two characters which aren't white space, so texts are cut there; the distinct parts of a few
-megabytes are looked up in a bounded table by 64-bit hash, the rest are encoded in one call.
+megabytes are looked up in a bounded table by 64-bit hash, the rest are encoded in one call. The strings of the
+vocabulary's added tokens are ids of their own, and what stands between them is encoded by itself.
 """
 
 from __future__ import annotations
 
 import base64
 import importlib
+import json
+import os
+import re
 import sys
 from collections.abc import Iterator
 
@@ -43,23 +47,43 @@ def _after_white(data: np.ndarray) -> np.ndarray:
     return at[_WHITE[last] | far & wide]
 
 
+def added_tokens(path: str) -> dict[str, int]:
+    """Strings and ids that the vocabulary's tokenizer file, beside its ranks, adds to them."""
+    whole = os.path.splitext(path)[0] + ".json"
+    if not os.path.exists(whole):
+        return {}
+    with open(whole, encoding="utf-8") as f:
+        return {t["content"]: t["id"] for t in json.load(f)["added_tokens"]}
+
+
 class Encoder:
-    """The same ids as the vocabulary's own tokenizer without special tokens."""
+    """The same ids as the vocabulary's own tokenizer, which adds none but finds added tokens in the text."""
 
     def __init__(self, path: str | None = None):
         import tiktoken
 
-        with open(path or vocabulary_path(), "rb") as f:
+        path = path or vocabulary_path()
+        with open(path, "rb") as f:
             ranks = {base64.b64decode(a): int(b) for a, b in map(bytes.split, f)}
         pattern = importlib.import_module("copart._tokenizer_assets").PATTERN
         self.plain = tiktoken.Encoding("words", pat_str=pattern, mergeable_ranks=ranks, special_tokens={}).encode_ordinary
-        self.size = max(ranks.values()) + 1
+        self.added = added_tokens(path)
+        self.cuts = re.compile("|".join(map(re.escape, sorted(self.added, key=len, reverse=True)))) if self.added else None
+        self.size = max([*ranks.values(), *self.added.values()]) + 1
         self.opens = np.zeros(self.size, bool)
         for k, v in ranks.items():
             self.opens[v] = k[:1] == b" "
         self.keys, self.begin, self.flat = np.zeros(0, np.uint64), np.zeros(1, np.int64), np.zeros(0, np.uint32)
 
     def one(self, text: str) -> np.ndarray:
+        out, at = [], 0
+        for m in self.cuts.finditer(text) if self.cuts else ():
+            out += self.plain(text[at : m.start()])
+            out.append(self.added[m[0]])
+            at = m.end()
+        return np.array(out + self.plain(text[at:] if at else text), np.uint32)
+
+    def _ordinary(self, text: str) -> np.ndarray:
         return np.array(self.plain(text), np.uint32)
 
     def column(self, texts: pa.Array) -> Iterator[tuple[int, int, np.ndarray, np.ndarray]]:
@@ -74,6 +98,12 @@ class Encoder:
         odd[np.searchsorted(offsets, _after_white(data), "right") - 1] = True
         full = offsets[1:] > offsets[:-1]
         odd[full] |= data[offsets[1:][full] - 1] == 32
+        for token in self.added:
+            at = raw.find(token.encode())
+            while at >= 0:
+                row = int(np.searchsorted(offsets, at, "right")) - 1
+                odd[row] = True
+                at = raw.find(token.encode(), int(offsets[row + 1]))
         hashes, first, begin, end = [], [0], [], []
         step, r = CHUNK_BYTES // 4, 0
         while r < rows:  # hashing takes some 50 bytes a byte
@@ -113,14 +143,14 @@ class Encoder:
         inner = new[~heads[example[new]]]
         fresh, size = [], len(self.flat)
         if len(inner):
-            ids = self.one(" " + b" ".join([raw[begin[i] : end[i]] for i in example[inner].tolist()]).decode())
+            ids = self._ordinary(" " + b" ".join([raw[begin[i] : end[i]] for i in example[inner].tolist()]).decode())
             where = np.flatnonzero(self.opens[ids])
             starts[inner] = size + where
             lengths[inner] = np.diff(np.append(where, len(ids)))
             fresh.append(ids)
             size += len(ids)
         for i in new[heads[example[new]]].tolist():
-            ids = self.one(raw[begin[example[i]] : end[example[i]]].decode())
+            ids = self._ordinary(raw[begin[example[i]] : end[example[i]]].decode())
             starts[i], lengths[i] = size, len(ids)
             fresh.append(ids)
             size += len(ids)

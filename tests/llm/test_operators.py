@@ -11,7 +11,9 @@ from collections import Counter
 
 import numpy as np
 import pyarrow as pa
+from copart import _tokenizer_assets
 import pytest
+from tokenizers import Tokenizer
 
 from copart.llm import decontamination, embedding_dedup, language, lm_scoring, ngram_join, packing, quality, secrets, sharding, url_filter
 from copart.llm.common import components
@@ -32,20 +34,27 @@ def words(text):
 
 def test_encoder_equals_plain():
     enc = encoder()
-    texts = [*ODD[:9], "  a", "a\n b", "foo \nbar", "x \n \n y", "it's  \tok", "é  b", "a ", " a", "a\xa0 b", "<|endoftext|> x"]
+    own = Tokenizer.from_file(_tokenizer_assets.path("byte_bpe_50k.json"))
+    texts = [*ODD[:9], "<|endoftext|>", "<|endoftext|><|endoftext|>", "a<|endoftext|>b", "a <|endoftext|> b", " <|endoftext|>  ", "<|endoftext|", "x <|ENDOFTEXT|> <|endoftext |>", "é<|endoftext|>\n\n y", "  a", "a\n b", "foo \nbar", "x \n \n y", "it's  \tok", "é  b", "a ", " a", "a\xa0 b", "<|endoftext|> x"]
     got = [ids[o[i] : o[i + 1]] for at, to, ids, o in enc.column(pa.array(texts, pa.string())) for i in range(to - at)]
     assert len(got) == len(texts)
     for t, g in zip(texts, got, strict=True):
-        assert np.array_equal(enc.one(t or ""), g)
+        assert own.encode(t or "", add_special_tokens=False).ids == g.tolist() == enc.one(t or "").tolist()
+    rng = np.random.default_rng(4)
+    parts = ["<|endoftext|>", " ", "  ", "a", "word", "é", "\n", "\t", "'s", "1234", "\xa0", "\u2003", "日本", "!?", "<|", "|>", "🙂", "\x85"]
+    texts = ["".join(rng.choice(parts, rng.integers(0, 30))) for _ in range(500)]
+    got = [ids[o[i] : o[i + 1]].tolist() for at, to, ids, o in enc.column(pa.array(texts, pa.string())) for i in range(to - at)]
+    assert got == [own.encode(t, add_special_tokens=False).ids for t in texts]
 
 
 def test_packing(spark):
-    texts = ODD + [" ".join(f"w{i}x{j}" for j in range(i % 900)) for i in range(60)]
+    texts = [*ODD, "a <|endoftext|> b"] + [" ".join(f"w{i}x{j}" for j in range(i % 900)) for i in range(60)]
     docs = docs_of(spark, texts)
+    own = Tokenizer.from_file(_tokenizer_assets.path("byte_bpe_50k.json"))
     out = packing.pack(docs).toPandas()
-    enc, want = encoder(), {}
+    want = {}
     for i, t in enumerate(texts):
-        ids = np.append(enc.one(t or ""), 0).astype("<u4")
+        ids = np.append(own.encode(t or "", add_special_tokens=False).ids, 0).astype("<u4")
         head = len(ids) % 2048 or 2048
         bounds = [0, *range(head, len(ids) + 1, 2048)]
         want[i] = [(a, b - a, zlib.crc32(ids[a:b])) for a, b in zip(bounds, bounds[1:], strict=False)]
@@ -57,6 +66,12 @@ def test_packing(spark):
     made = packing.sequences(docs, packing.pack(docs)).toPandas()
     assert sorted(map(len, made["ids"])) == sorted(fill.tolist())
     assert packing.pack(docs.limit(0)).count() == 0
+    split = packing.pack(docs, node_items=4).toPandas()  # nodes in parts: no piece lost, no sequence overfull or with a gap
+    assert sorted(split[["doc_id", "piece", "length", "ids_crc32"]].itertuples(index=False)) == sorted(out[["doc_id", "piece", "length", "ids_crc32"]].itertuples(index=False))
+    split = split.sort_values(["sequence_id", "offset"])
+    assert (split.groupby("sequence_id")["length"].cumsum() - split["length"] == split["offset"]).all() and split.groupby("sequence_id")["length"].sum().max() <= 2048
+    same = packing.pack(spark.createDataFrame([(i, "x " * 1500) for i in range(40)], "doc_id long, text string").repartition(9)).toPandas()
+    assert same["sequence_id"].nunique() == 40 and (same["offset"] == 0).all()  # no two fit together
 
 
 def test_best_fit_is_tight():
