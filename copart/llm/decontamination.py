@@ -6,14 +6,19 @@ the q-grams that a row shares are counted in diagonal bands that overlap by k; b
 inside the row and the band, and regions within the edit budget are kept. A band is narrower than its item, so that two
 occurrences without overlap never share one. With q = 8 a q-gram is one 64-bit word, so counts are exact.
 
-The budget is RATE of an item's length, less where the bound would not be positive. Items below LEAST bytes, and null
-ones, can't be told from ordinary text and are left out. Null and empty texts hold nothing. Repeated rows are searched
-each, repeated items reported each. Columns other than those named aren't read.
+The budget is RATE of an item's length, less where the bound would not be positive. An item below LEAST bytes is searched
+for exactly, between word ends: letters, digits and bytes beyond ASCII that go on at either end of it make another word.
+An item of fewer bytes than a q-gram is looked up at the starts of words. An item over SEGMENT bytes is searched for in
+equal segments, each with its own budget, so bands stay narrow; whoever holds the item within its budget holds one of
+them within its own. A segment found is reported as the item. Null items and those without a letter or digit are no
+passages. Null and empty texts hold nothing. Repeated rows are searched each, repeated items reported each. Columns
+other than those named aren't read.
 """
 
 from __future__ import annotations
 
-from dataclasses import dataclass
+from bisect import bisect_left
+from dataclasses import dataclass, field
 
 import numpy as np
 import pyarrow as pa
@@ -22,12 +27,15 @@ from pyspark.sql import functions as F
 
 from copart.llm.common import _LOWER, pieces, ship_package, table
 
-Q, RATE, LEAST = 8, 0.08, 24
-#: Bytes of benchmark that are indexed at once; a larger benchmark is searched for in so many passes.
-INDEX_BYTES = 16 << 20
+Q, RATE, LEAST, SEGMENT = 8, 0.08, 24, 4096
+#: Bytes of benchmark that are indexed at once; a larger benchmark is searched for in so many passes. Places of shared
+#: q-grams that are counted at once.
+INDEX_BYTES, POSTINGS = 8 << 20, 1 << 21
 _FILTER_BITS = 21
 _FOLD = _LOWER.copy()
 _FOLD[[9, 10, 11, 12, 13]] = 32
+_WORD = np.zeros(256, bool)
+_WORD[[*range(48, 58), *range(65, 91), *range(97, 123), *range(128, 256)]] = True
 _ONE = 1 << 32  # an edit, above the start that the low half carries
 
 
@@ -63,29 +71,41 @@ class Index:
     item: np.ndarray
     place: np.ndarray
     filter: np.ndarray
+    short: dict[int, tuple[np.ndarray, list[list[int]]]] = field(default_factory=dict)  # by bytes: codes, item ids of each
+
+
+def _code(text: np.ndarray) -> int:
+    return int.from_bytes(text.tobytes(), "little")
 
 
 def index(ids: list[int], texts: pa.Array, rate: float = RATE) -> Index:
     kept, items = [], []
+    short: dict[int, dict[int, list[int]]] = {}
     for at, to, data, offsets in pieces(texts):
         for r in range(to - at):
             text = fold(data[offsets[r] : offsets[r + 1]])
-            if len(text) >= LEAST:
-                kept.append(ids[at + r])
-                items.append(text)
+            if not _WORD[text].any():
+                continue
+            if len(text) < Q:
+                short.setdefault(len(text), {}).setdefault(_code(text), []).append(ids[at + r])
+            else:
+                parts = np.array_split(text, -(-len(text) // SEGMENT))
+                kept += [ids[at + r]] * len(parts)
+                items += parts
     size = np.array([len(x) for x in items], np.int64)
     budget = np.minimum((size * rate).astype(np.int64), (size + 1 - 1) // Q - 1)
+    budget[size < LEAST] = 0
     bound = size + 1 - Q * (budget + 1)
     codes = [_grams(x) for x in items]
-    item = np.repeat(np.arange(len(items)), [len(c) for c in codes])
-    place = np.concatenate([np.arange(len(c)) for c in codes]) if codes else np.zeros(0, np.int64)
+    item = np.repeat(np.arange(len(items), dtype=np.int32), [len(c) for c in codes])
+    place = np.concatenate([np.arange(len(c), dtype=np.int32) for c in codes]) if codes else np.zeros(0, np.int32)
     codes = np.concatenate(codes) if codes else np.zeros(0, np.uint64)
     order = np.argsort(codes, kind="stable")
     distinct, begin = np.unique(codes[order], return_index=True)
     seen = np.zeros(1 << _FILTER_BITS, bool)
     seen[_slot(distinct)] = True
     width = 1 << np.maximum(4, np.ceil(np.log2(np.maximum(1, budget)))).astype(np.int64)
-    return Index(np.array(kept, np.int64), items, size, budget, bound, width, distinct, np.append(begin, len(codes)), item[order], place[order], seen)
+    return Index(np.array(kept, np.int64), items, size, budget, bound, width, distinct, np.append(begin, len(codes)), item[order], place[order], seen, {n: (np.array(sorted(c), np.uint64), [c[x] for x in sorted(c)]) for n, c in short.items()})
 
 
 def _candidates(data: np.ndarray, offsets: np.ndarray, ix: Index) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
@@ -99,23 +119,60 @@ def _candidates(data: np.ndarray, offsets: np.ndarray, ix: Index) -> tuple[np.nd
     row = np.searchsorted(offsets, at, "right") - 1
     same = (ix.codes[where] == codes[at]) & (at + Q <= offsets[row + 1])  # a q-gram across two rows is none of either
     at, where, row = at[same], where[same], row[same]
+    if not len(at):
+        return none
+    zero = int(ix.place.max()) + 1 + int(ix.width.max())
+    bands = (len(data) + zero) // int(ix.width.min()) + 2
+    rows = len(offsets) - 1
     n = ix.begin[where + 1] - ix.begin[where]
     total = np.append(0, np.cumsum(n))
-    entry = np.repeat(ix.begin[where] - total[:-1], n) + np.arange(total[-1])
-    item, row = ix.item[entry], np.repeat(row, n)
-    zero = int(ix.place.max()) + 1 + int(ix.width.max())
+    out, open_keys, open_counts, a = [], np.zeros(0, np.int64), np.zeros(0, np.int64), 0
+    while a < len(at):  # a run of q-grams; the counts of its last row may go on in the next one
+        b = max(a + 1, int(np.searchsorted(total, total[a] + POSTINGS, "right")) - 1)
+        key, count = _counted(at[a:b], row[a:b], ix.begin[where[a:b]], n[a:b], zero, rows, bands, ix)
+        key, back = np.unique(np.concatenate([open_keys, key]), return_inverse=True)
+        count = np.bincount(back, weights=np.concatenate([open_counts, count])).astype(np.int64)
+        ended = key // bands % rows < row[b - 1] if b < len(at) else np.ones(len(key), bool)
+        out.append(key[ended][count[ended] >= ix.bound[key[ended] // bands // rows]])
+        open_keys, open_counts, a = key[~ended], count[~ended], b
+    key = np.concatenate(out)
+    item = key // bands // rows
+    return key // bands % rows, item, key % bands * ix.width[item] - zero
+
+
+def _counted(at: np.ndarray, row: np.ndarray, begin: np.ndarray, n: np.ndarray, zero: int, rows: int, bands: int, ix: Index) -> tuple[np.ndarray, np.ndarray]:
+    """Shared q-grams in each (item, row, band)."""
+    total = np.append(0, np.cumsum(n))
+    entry = np.repeat(begin - total[:-1], n) + np.arange(total[-1])
+    item = ix.item[entry].astype(np.int64)
     diagonal = np.repeat(at, n) - ix.place[entry] + zero
     band = diagonal // ix.width[item]
     low = diagonal - band * ix.width[item] < ix.budget[item]  # also in the band below, which reaches up by the budget
-    item, row, band = (np.concatenate([x, x[low] - d]) for x, d in ((item, 0), (row, 0), (band, 1)))
-    rows, row = np.unique(row, return_inverse=True)
-    bands = int(band.max(initial=0)) + 1
-    key, count = np.unique((item * max(1, len(rows)) + row) * bands + band, return_counts=True)
-    both, band = key // bands, key % bands
-    item, row = both // max(1, len(rows)), both % max(1, len(rows))
-    enough = count >= ix.bound[item]
-    item, row, band = item[enough], row[enough], band[enough]
-    return rows[row], item, band * ix.width[item] - zero
+    key = (item * rows + np.repeat(row, n)) * bands + band
+    return np.unique(np.concatenate([key, key[low] - 1]), return_counts=True)
+
+
+def _whole_words(data: np.ndarray, begin: np.ndarray, end: np.ndarray, low: np.ndarray, high: np.ndarray) -> np.ndarray:
+    """Whether regions in rows low to high aren't parts of longer words."""
+    before = (begin > low) & _WORD[data[np.maximum(begin - 1, 0)]] & _WORD[data[np.minimum(begin, len(data) - 1)]]
+    after = (end < high) & _WORD[data[np.minimum(end, len(data) - 1)]] & _WORD[data[np.maximum(end - 1, 0)]]
+    return ~before & ~after
+
+
+def _find_short(data: np.ndarray, offsets: np.ndarray, ix: Index) -> list[tuple[int, int, int, int]]:
+    """(row, item id, begin, end) of items of fewer bytes than a q-gram."""
+    out = []
+    if not ix.short or not len(data):
+        return out
+    grams = _grams(np.append(data, np.zeros(Q - 1, np.uint8)))
+    row = np.searchsorted(offsets, np.arange(len(data)), "right") - 1
+    for n, (codes, ids) in ix.short.items():
+        code = grams & np.uint64((1 << 8 * n) - 1)
+        at = np.minimum(np.searchsorted(codes, code), len(codes) - 1)
+        begin = np.flatnonzero((codes[at] == code) & (np.arange(len(data)) + n <= offsets[row + 1]))
+        begin = begin[_whole_words(data, begin, begin + n, offsets[row[begin]], offsets[row[begin] + 1])]
+        out += [(int(row[b]), i, b, b + n) for b in begin.tolist() for i in ids[at[b]]]
+    return out
 
 
 def _align(data: np.ndarray, low: np.ndarray, high: np.ndarray, item: np.ndarray, diagonal: np.ndarray, ix: Index) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
@@ -153,23 +210,33 @@ def find(texts: pa.Array, ix: Index) -> list[tuple[int, int, int, int, int]]:
     out = []
     for at, _, data, offsets in pieces(texts):
         folded = fold(data)
+        found = [(r, i, b, e, 0) for r, i, b, e in _find_short(folded, offsets, ix)]
         row, item, diagonal = _candidates(folded, offsets, ix)
         by_size = np.argsort(ix.size[item], kind="stable")
-        chars = None
+        aligned = []
         for c in range(0, len(item), 256):
             now = by_size[c : c + 256]
             rows, some = row[now], item[now]
             edits, begin, end = _align(folded, offsets[rows], offsets[rows + 1], some, diagonal[now], ix)
             good = edits <= ix.budget[some]
-            if good.any():
-                chars = np.append(0, np.cumsum((data & 0xC0) != 0x80)) if chars is None else chars
-                for r, i, b, e, n in zip(rows[good].tolist(), some[good].tolist(), begin[good].tolist(), end[good].tolist(), edits[good].tolist(), strict=True):
-                    out.append((at + r, i, int(chars[b] - chars[offsets[r]]), int(chars[e] - chars[offsets[r]]), n))
-    kept: list[tuple[int, int, int, int, int]] = []
-    for r, i, b, e, n in sorted(set(out), key=lambda x: (x[0], x[1], x[4], x[2], x[3])):
-        if not any(k[0] == r and k[1] == i and b < k[3] and k[2] < e for k in kept[-64:]):
-            kept.append((r, i, b, e, n))
-    return [(r, int(ix.ids[i]), b, e, n) for r, i, b, e, n in sorted(kept)]
+            good &= (ix.size[some] >= LEAST) | _whole_words(folded, begin, end, offsets[rows], offsets[rows + 1])
+            aligned += zip(rows[good].tolist(), some[good].tolist(), begin[good].tolist(), end[good].tolist(), edits[good].tolist(), strict=True)
+        found += [(r, int(ix.ids[i]), b, e, n) for r, i, b, e, n in best(aligned)]
+        if found:
+            chars = np.append(0, np.cumsum((data & 0xC0) != 0x80))
+            out += [(at + r, i, int(chars[b] - chars[offsets[r]]), int(chars[e] - chars[offsets[r]]), n) for r, i, b, e, n in found]
+    return sorted(out)
+
+
+def best(regions: list[tuple[int, int, int, int, int]]) -> list[tuple[int, int, int, int, int]]:
+    """Of overlapping regions (row, item, begin, end, edits) of an item in a row, those of fewest edits, the first ones first."""
+    kept: dict[tuple[int, int], list[tuple[int, int, int]]] = {}  # sorted, apart
+    for r, i, b, e, n in sorted(set(regions), key=lambda x: (x[0], x[1], x[4], x[2], x[3])):
+        own = kept.setdefault((r, i), [])
+        at = bisect_left(own, (b, e, n))
+        if (at == 0 or own[at - 1][1] <= b) and (at == len(own) or own[at][0] >= e):
+            own.insert(at, (b, e, n))
+    return [(r, i, *x) for (r, i), own in kept.items() for x in own]
 
 
 def indexes(benchmark: DataFrame, id_col: str = "item_id", text_col: str = "text", rate: float = RATE, most: int = INDEX_BYTES) -> list[Index]:

@@ -343,7 +343,55 @@ def test_decontamination(spark):
     assert sorted(r.doc_id for r in clean.collect()) == [k for k in range(len(texts)) if k not in {w[0] for w in want}] and clean.columns == docs.columns
     assert decontamination.regions(docs, bench.limit(0)).count() == 0 and decontamination.regions(docs.limit(0), bench).count() == 0
     parts = decontamination.indexes(bench, most=600)
-    assert len(parts) > 1 and sum(len(p.ids) for p in parts) == len(items)
+    assert len(parts) > 1 and sum(len(p.ids) + len(p.short) for p in parts) == len(items) + 1
+
+
+def found_in(text, items):
+    return [(i, b, e, n) for _, i, b, e, n in decontamination.find(pa.array([text]), decontamination.index(list(range(len(items))), pa.array(items)))]
+
+
+def test_short_items_are_searched_for_between_word_ends():
+    items = ["Why?", "a b", "twenty bytes of text", "...", "seven 7"]
+    assert found_in("x why? y", items) == [(0, 2, 6, 0)] and found_in("WHY?", items) == [(0, 0, 4, 0)] and found_in("xwhy?", items) == []
+    assert found_in("a bc a\tb", items) == [(1, 5, 8, 0)] and found_in("... ....", items) == []
+    assert found_in("é Twenty bytes of text!", items) == [(2, 2, 22, 0)] and found_in("twenty bytes of texts", items) == [] and found_in("twenty bites of text", items) == []
+    assert found_in("seven 7 seven 77", items) == [(4, 0, 7, 0)] and found_in("", items) == []
+
+
+def test_many_regions_of_an_item_are_apart():
+    rng = np.random.default_rng(15)
+    item = " ".join("".join(rng.choice(list("abcdefgh"), 5)) for _ in range(20))
+    copies = []
+    for _ in range(300):
+        c = list(item)
+        for p in rng.choice(len(c), 5, replace=False):
+            c[p] = "q"
+        copies.append("".join(c))
+    got = found_in(" ".join(copies), [item])
+    assert len(got) == 300 and all(a[2] <= b[1] for a, b in zip(got, got[1:], strict=False))
+
+
+def test_long_items_are_searched_for_in_segments(monkeypatch):
+    rng = np.random.default_rng(16)
+    item = " ".join("".join(rng.choice(list("abcdefghijkl"), 6)) for _ in range(3000))
+    changed = list(item)
+    for p in rng.choice(len(item), len(item) // 50, replace=False):
+        changed[p] = "z"
+    monkeypatch.setattr(decontamination, "POSTINGS", 64)
+    got = found_in("lead " + "".join(changed) + " tail", [item])
+    assert len(got) == -(-len(item) // decontamination.SEGMENT) and got[0][1] == 5 and got[-1][2] == 5 + len(item)
+    assert sum(x[3] for x in got) == sum(a != b for a, b in zip(item, changed, strict=True))
+    assert found_in(item[:1000], [item]) == []
+
+
+def test_counting_in_runs_changes_nothing(monkeypatch):
+    rng = np.random.default_rng(17)
+    items = ["the same start of all " + " ".join(rng.choice("some words that come again and again".split(), 12)) for _ in range(40)]
+    texts = pa.array([" ".join(rng.choice(items, 5)) for _ in range(20)])
+    ix = decontamination.index(list(range(40)), pa.array(items))
+    want = decontamination.find(texts, ix)
+    monkeypatch.setattr(decontamination, "POSTINGS", 100)
+    assert decontamination.find(texts, ix) == want and len(want) >= 100
 
 
 def test_embedding_dedup(spark):
