@@ -2,7 +2,9 @@
 
 from __future__ import annotations
 
+import gc
 import os
+import re
 import tempfile
 import uuid
 import zipfile
@@ -17,6 +19,8 @@ from pyspark.sql import functions as F
 BROADCAST_IDS = 1_000_000
 #: Text is worked on in pieces of about so many bytes; a longer document is one piece.
 CHUNK_BYTES = 1 << 20
+#: Bytes of text that come to the driver for fitting a model.
+SAMPLE_BYTES = 64 << 20
 
 _shipped: set[str] = set()
 
@@ -40,14 +44,15 @@ def ship_package(spark: SparkSession) -> None:
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder named by spark.checkpoint.dir; a temporary one is set only if the session names none (tests)."""
-    named = spark.sparkContext.getConf().get("spark.checkpoint.dir") or spark.conf.get("spark.checkpoint.dir", None)
+    """The folder named by spark.checkpoint.dir; a temporary one is set only on one machine, if the session names none."""
+    sc = spark.sparkContext
+    named = sc.getConf().get("spark.checkpoint.dir") or spark.conf.get("spark.checkpoint.dir", None) or sc.getCheckpointDir()
     if not named:
-        named = spark.sparkContext.getCheckpointDir()
-        if not named:
-            named = os.path.join(tempfile.gettempdir(), "checkpoints")
-    if not spark.sparkContext.getCheckpointDir():
-        spark.sparkContext.setCheckpointDir(named)
+        if not re.fullmatch(r"local(\[.*\])?", sc.master):
+            raise ValueError("spark.checkpoint.dir must name a folder that all executors share")
+        named = os.path.join(tempfile.gettempdir(), "checkpoints")
+    if not sc.getCheckpointDir():
+        sc.setCheckpointDir(named)
     return named
 
 
@@ -57,6 +62,12 @@ def staged(df: DataFrame) -> DataFrame:
     return df.checkpoint(eager=True)
 
 
+def release(spark: SparkSession) -> None:
+    """Asks the driver for a collection, upon which Spark's cleaner removes the shuffle files of frames that are gone."""
+    gc.collect()
+    spark.sparkContext._jvm.System.gc()
+
+
 def table_dir(spark: SparkSession) -> str:
     return f"{shared_dir(spark)}/copart-{uuid.uuid4().hex}"
 
@@ -86,15 +97,26 @@ def join_ids(df: DataFrame, key: str, ids: DataFrame, how: str, bound: int = BRO
     return df.join(ids, F.col(key) == F.col(name), how)
 
 
-def bounded_sample(df: DataFrame, id_col: str, columns: list[str], rows: int) -> pa.Table:
+def bounded_sample(df: DataFrame, id_col: str, columns: list[str], rows: int, most: int = SAMPLE_BYTES) -> pa.Table:
     """At most `rows` ids' columns, those of the smallest hashes: ids are chosen first, then only their rows are read.
 
-    Of rows that share an id the smallest is taken, by the columns in order.
+    Of rows that share an id the smallest is taken, by the columns in order. Together the string columns hold at most `most`
+    bytes: in the order of hashes, an id whose strings don't fit any more is passed over.
     """
+    strings = [c for c, kind in df.select(*columns).dtypes if kind == "string"]
     df = df.select(F.col(id_col).alias("__key"), *columns)
     few = df.select(F.col("__key").alias("__id")).filter("__id is not null").distinct().orderBy(F.xxhash64("__id"), "__id").limit(rows)
     got = df.join(F.broadcast(few), F.col("__key") == F.col("__id")).groupBy("__id").agg(F.min(F.struct(*columns)).alias("s"))
-    return got.select("__id", "s.*").toArrow().sort_by("__id")
+    got = staged(got.select("__id", "s.*"))
+    size = sum((F.coalesce(F.octet_length(F.col(c)), F.lit(0)).cast("long") for c in strings), F.lit(0).cast("long"))
+    sizes, taken, left = got.select("__id", size.alias("n")).orderBy(F.xxhash64("__id"), "__id").collect(), [], most
+    for key, n in sizes:
+        if n <= left:
+            taken.append(key)
+            left -= n
+    if len(taken) < len(sizes):
+        got = got.filter(F.col("__id").isin(taken))
+    return got.toArrow().sort_by("__id")
 
 
 def fmix(x: np.ndarray) -> np.ndarray:

@@ -15,7 +15,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from copart.llm.common import _SPACE, fmix, pieces, ship_package, table, words_of
+from copart.llm.common import _SPACE, bounded_sample, fmix, pieces, ship_package, table, words_of
 
 #: Table of weights, labelled rows that are fitted (smallest hashes of their ids), passes, and the accepting score.
 BITS, FIT_ROWS, PASSES, ACCEPT = 18, 5000, 3, 0.3
@@ -95,11 +95,12 @@ def fold_of(id_col: str) -> Column:
 
 
 def fit_on(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", label_col: str = "quality", rows: int = FIT_ROWS) -> np.ndarray:
-    """Weights from at most `rows` labelled texts whose fold isn't 0; only their ids are broadcast."""
-    few = labels.filter((fold_of(id_col) != 0) & F.col(label_col).isNotNull()).select(F.col(id_col).alias("__id"), F.col(label_col).cast("double").alias("__label"))
-    few = few.orderBy(F.xxhash64("__id"), "__id", "__label").limit(rows).dropDuplicates(["__id"])
-    got = docs.select(F.col(id_col).alias("__key"), F.coalesce(F.col(text_col), F.lit("")).alias("__text")).join(F.broadcast(few), F.col("__key") == F.col("__id"))
-    got = got.select("__key", "__text", "__label").toArrow().sort_by([("__key", "ascending"), ("__text", "ascending")])
+    """Weights from at most `rows` labelled ids whose fold isn't 0. An id with several labels counts as its smallest, one with
+    several texts as its smallest text."""
+    told = labels.filter((fold_of(id_col) != 0) & F.col(label_col).isNotNull()).groupBy(F.col(id_col).alias("__id")).agg(F.min(F.col(label_col).cast("double")).alias("__label"))
+    few = told.orderBy(F.xxhash64("__id"), "__id").limit(rows)
+    texts = docs.select(F.col(id_col).alias("__key"), F.coalesce(F.col(text_col), F.lit("")).alias("__text"))
+    got = bounded_sample(texts.join(F.broadcast(few), F.col("__key") == F.col("__id")).select("__key", "__text", "__label"), "__key", ["__text", "__label"], rows)
     return fit(got["__text"].combine_chunks(), got["__label"].to_numpy())
 
 
