@@ -1,8 +1,9 @@
 """URL filters: a tree of path templates for each host, learned from labelled URLs, under fixed rules.
 
-Paths become segments whose plain variables (numbers, hexadecimal and very long names) are classes from the start.
+Paths become segments whose plain variables (numbers and hexadecimal names) are classes from the start.
 Level by level, a segment that holds too little of its parent's URLs becomes a wildcard, so a parent has at most
-1 / SHARE named children. Then siblings that differ in one segment are merged while a chi-squared test can't tell
+1 / SHARE named children. The tree is as deep as its paths: the levels end where no parent has LEAST URLs left, since from
+there on all segments are wildcards. Then siblings that differ in one segment are merged while a chi-squared test can't tell
 their labels apart. A template is rejected if the share of blocked URLs among its labelled ones, smoothed towards the
 share over all, reaches PURE. Everything is counted on distinct (host, classed path) pairs, summed before each shuffle.
 
@@ -20,9 +21,9 @@ from copart.llm.common import ship_package, staged, table
 
 #: The rules of the query (host, path, verdict).
 RULES = [("com", "/", "allow"), ("example.com", "/en/", "block"), ("www.example.com", "/en/", "allow"), ("net", "/es/", "block"), ("net", "/fr/", "block")]
-#: Levels of the tree, least count and share of a named child, critical chi-squared (two degrees, 5 %), weight of the
+#: Least count and share of a named child, critical chi-squared (two degrees, 5 %), weight of the
 #: overall share, rejecting purity, and labelled URLs that a rejected template has.
-LEVELS, LEAST, SHARE, CRITICAL, WEIGHT, PURE, EVIDENCE = 4, 3, 0.02, 5.99, 4.0, 0.8, 3
+LEAST, SHARE, CRITICAL, WEIGHT, PURE, EVIDENCE = 3, 0.02, 5.99, 4.0, 0.8, 3
 
 
 def host_and_path(url: Column) -> tuple[Column, Column]:
@@ -41,15 +42,14 @@ def rule_for(host: Column, path: Column, rules: list[tuple[str, str, str]]) -> C
 
 
 def classed(path: Column) -> Column:
-    """Segments of a path, variables as classes, what lies below the last level as one."""
+    """Segments of a path, variables as classes."""
 
     def name(s: Column) -> Column:
         s = F.lower(s)
         plain = F.when(s.rlike(r"^\d+$"), "{n}").when(s.rlike(r"^\d+\.\w{1,5}$"), F.concat(F.lit("{n}."), F.substring_index(s, ".", -1)))
-        return plain.when(s.rlike(r"^[0-9a-f-]{12,}$"), "{h}").when(F.length(s) > 40, "{s}").otherwise(s)
+        return plain.when(s.rlike(r"^[0-9a-f-]{12,}$"), "{h}").otherwise(s)
 
-    parts = F.transform(F.filter(F.split(path, "/"), lambda s: s != ""), name)
-    return F.when(F.size(parts) > LEVELS, F.concat(F.slice(parts, 1, LEVELS), F.array(F.lit("{**}")))).otherwise(parts)
+    return F.transform(F.filter(F.split(path, "/"), lambda s: s != ""), name)
 
 
 def _alike(a: list[float], b: list[float]) -> float:
@@ -87,16 +87,23 @@ def templates(urls: DataFrame) -> DataFrame:
         F.count(F.lit(1)).alias("n"), F.sum(F.coalesce(F.col("label") == 1, F.lit(False)).cast("long")).alias("blocked"), F.sum(F.coalesce(F.col("label") == 0, F.lit(False)).cast("long")).alias("allowed")
     )
     tree = staged(base.withColumn("template", F.array().cast("array<string>")))
-    deep = tree.agg(F.max(F.size("segments"))).first()[0] or 0
-    for d in range(1, deep + 1):
+    d = 1
+    while True:
         seg = F.get("segments", F.lit(d - 1))
-        child = tree.filter(F.size("segments") >= d).groupBy("host", "template", seg.alias("__seg")).agg(F.sum("n").alias("__n"))
+        going = tree.filter(F.size("segments") >= d)
+        parent = going.groupBy("host", "template").agg(F.sum("n").alias("__here"))
+        if (parent.agg(F.max("__here")).first()[0] or 0) < LEAST:
+            break
+        child = going.groupBy("host", "template", seg.alias("__seg")).agg(F.sum("n").alias("__n"))
         parent = tree.groupBy("host", "template").agg(F.sum("n").alias("__all"))
         named = child.join(parent, ["host", "template"]).filter((F.col("__n") >= LEAST) & (F.col("__n") >= SHARE * F.col("__all")))
         named = named.select(F.col("host").alias("__h"), F.col("template").alias("__t"), "__seg", F.lit(True).alias("__named"))
         joined = tree.join(named, (F.col("host") == F.col("__h")) & (F.col("template") == F.col("__t")) & (seg == F.col("__seg")), "left")
         grown = F.when(seg.isNull(), F.col("template")).otherwise(F.concat("template", F.array(F.when(F.col("__named"), seg).otherwise("*"))))
         tree = staged(joined.select("host", "segments", "n", "blocked", "allowed", grown.alias("template")))  # used three times
+        d += 1
+    deep, below = d - 1, F.size("segments") - F.size("template")
+    tree = tree.withColumn("template", F.when(below > 0, F.concat("template", F.array_repeat(F.lit("*"), below))).otherwise(F.col("template")))
 
     @F.pandas_udf("array<string>")
     def merged(names: pd.Series, counts: pd.Series) -> pd.Series:

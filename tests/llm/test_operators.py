@@ -126,6 +126,64 @@ def test_url_tree_learns_a_bad_branch(spark):
     assert url_filter.merge_names(["a", "b", "c"], [[9, 0, 1], [8, 0, 1], [0, 9, 1]]) == ["a|b", "a|b", "c"]
 
 
+def plain_templates(rows):
+    """(host, segments) -> (template, purity, verdict), by loops over all URLs."""
+    u = url_filter
+    paths, told = Counter(), Counter()
+    for host, path, label in rows:
+        key = (host, tuple(s for s in path.split("/") if s))
+        paths[key] += 1
+        told[key, label] += 1
+    tree = {k: () for k in paths}
+    for d in range(1, 1 + max(len(k[1]) for k in paths)):
+        every, child = Counter(), Counter()
+        for (host, segs), t in tree.items():
+            every[host, t] += paths[host, segs]
+            if len(segs) >= d:
+                child[host, t, segs[d - 1]] += paths[host, segs]
+        for (host, segs), t in list(tree.items()):
+            if len(segs) >= d:
+                n = child[host, t, segs[d - 1]]
+                tree[host, segs] = (*t, segs[d - 1] if n >= u.LEAST and n >= u.SHARE * every[host, t] else "*")
+    for d in range(max(len(k[1]) for k in paths), 0, -1):
+        family = {}
+        for key, t in tree.items():
+            if len(t) >= d:
+                c = family.setdefault((key[0], t[: d - 1], t[d:]), {}).setdefault(t[d - 1], [0, 0, 0])
+                for j, label in enumerate((1, 0, None)):
+                    c[j] += told[key, label]
+        for key, t in list(tree.items()):
+            if len(t) >= d:
+                names = family[key[0], t[: d - 1], t[d:]]
+                new = dict(zip(names, u.merge_names(list(names), list(names.values())), strict=True)) if len(names) > 1 else {}
+                tree[key] = (*t[: d - 1], new.get(t[d - 1], t[d - 1]), *t[d:])
+    bad, good = sum(n for (_, l), n in told.items() if l == 1), sum(n for (_, l), n in told.items() if l == 0)
+    prior, own = u.WEIGHT * bad / max(1, bad + good), {}
+    for key, t in tree.items():
+        c = own.setdefault((key[0], t), [0, 0])
+        c[0] += told[key, 1]
+        c[1] += told[key, 1] + told[key, 0]
+    out = {}
+    for key, t in tree.items():
+        b, n = own[key[0], t]
+        purity = (b + prior) / (n + u.WEIGHT)
+        out[key] = (t, round(purity, 9), "block" if purity >= u.PURE and n >= u.EVIDENCE else "allow")
+    return out
+
+
+def test_url_tree_equals_plain_loops(spark):
+    rng = np.random.default_rng(18)
+    rows = []
+    for _ in range(1500):
+        segs = [str(rng.choice(["spam", "news", "shop", "tag", f"x{rng.integers(300)}"])) for _ in range(int(rng.choice([0, 1, 2, 3, 6, 7])))]
+        label = None if rng.random() < 0.4 else int("spam" in segs[3:] or "spam" in segs[:1])
+        rows.append((str(rng.choice(["a.org", "b.org", ""])), "/" + "/".join(segs) + ("/" if rng.random() < 0.2 else ""), label))
+    rows += [("deep.org", "/" + "/".join(f"s{k}" for k in range(40)), 1)] * 2 + [("c.org", "/a" * 9 + f"/{'spam' if k % 2 == 0 else 'news'}/y" + "z" * 60, int(k % 2 == 0)) for k in range(60)]
+    got = url_filter.judged(url_filter.templates(spark.createDataFrame(rows, "host string, path string, label int"))).collect()
+    assert {(r.host, tuple(r.segments)): (tuple(r.template), round(r.purity, 9), r.verdict) for r in got} == plain_templates(rows)
+    assert {r.verdict for r in got if r.host == "c.org"} == {"block", "allow"}  # apart only in the tenth segment
+
+
 def test_secrets(spark, small):
     rng = np.random.default_rng(3)
     random = "".join(rng.choice(list("ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789"), 40))
