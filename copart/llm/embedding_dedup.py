@@ -4,7 +4,12 @@ On unit vectors a cosine of at least c is a distance of at most r = sqrt(2 - 2c)
 its nearest pivot. For a linked pair x, y with x at home at p, the triangle inequality gives d(y, p) <= d(y, q) + 2r for
 y's own pivot q, and the bisector of p and q gives d(y, p)^2 - d(y, q)^2 <= 2 r d(p, q): y is copied to p's cell if both
 hold. So a cell has all partners of those at home in it, and cells join independently: everyone at home against
-everyone there, in blocks of bounded size, by cosine in double precision.
+everyone there, by cosine in double precision.
+
+A label starts as one cell. A cell of more than cell_rows at home is split by pivots of its own, again and again, as long as
+that saves work; so the number of pivots grows with the rows and follows the data. Pivots travel beside the
+rows of their cell, none to the driver. In a cell, vectors are dealt by their distance to its pivot into rings as wide
+as r, and rings into blocks of bounded size; only blocks of the same or neighbouring rings meet.
 
 Equal vectors of a label are one class before the join; degrees count their members. Vectors link only under equal,
 non-null labels and equal numbers of dimensions. Null, empty and zero vectors and those with null or non-finite
@@ -22,8 +27,9 @@ from pyspark.sql import functions as F
 from copart.llm.common import components, ship_package, staged, table
 
 LEAST = 0.98
-#: Classes of a label for each pivot, pivots at most, rows the pivots are chosen from, and rows of a block.
-CELL_ROWS, PIVOTS, CHOICE, BLOCK = 2000, 32, 512, 4000
+#: Classes at home in a cell that stays whole, pivots of a cell that is split, rows they are chosen from (about), rows of
+#: a block, comparisons that a row in a cell costs beside its own, and the share of a cell's cost that a split may have.
+CELL_ROWS, PIVOTS, CHOICE, BLOCK, ROW_COST, SAVES = 2000, 16, 256, 4000, 500, 0.5
 _SLACK = 1e-9
 
 
@@ -68,22 +74,35 @@ def smallest_reachable(n: int, a: np.ndarray, b: np.ndarray) -> np.ndarray:
             return label
 
 
-def _assign(batches, pivots: dict[int, np.ndarray], radius: float):
+def _choose(rows: pa.Table) -> pa.Table:
+    """A cell's pivots in a row, from some of those at home there."""
+    x = choose_pivots(matrix(rows["vector"].combine_chunks(), rows["dims"][0].as_py()))
+    return rows.select(["label", "dims", "cell"]).slice(0, 1).append_column("pivots", pa.array([x.ravel().tolist()], pa.list_(pa.float64())))
+
+
+def _assign(batches, radius: float):
+    """Runs of a cell's pivots and then its rows, dealt to the cells of the pivots."""
+    key, pivots = None, None
     for b in batches:
-        dims, parts = b.column(1).to_numpy(), b.column(2).to_numpy()
-        for d in np.unique(dims):
-            for p in np.unique(parts[dims == d]):
-                rows = np.flatnonzero((dims == d) & (parts == p))
-                some = b.take(pa.array(rows))
-                use = pivots.get(int(d), np.zeros((0, d)))[: int(p)]
-                if len(use) < 2:
-                    at, cell, home = np.arange(len(rows)), np.zeros(len(rows), np.int64), np.ones(len(rows), bool)
-                else:
-                    own, member = cells(matrix(some.column(5), int(d)), use, radius)
-                    at, cell = np.nonzero(member)
-                    home = own[at] == cell
-                out = some.take(pa.array(at))
-                yield pa.RecordBatch.from_arrays([out.column(0), out.column(1), pa.array(cell.astype(np.int32)), pa.array(home), out.column(3), out.column(4), out.column(5)], names=["label", "dims", "cell", "home", "rep", "n", "vector"])
+        marks = list(zip(*(b.column(c).to_pylist() for c in ("label", "dims", "cell", "salt")), strict=True))
+        begin = 0
+        while begin < len(b):
+            end = begin + 1
+            while end < len(b) and marks[end] == marks[begin]:
+                end += 1
+            run, begin = b.slice(begin, end - begin), end
+            if marks[end - 1] != key:
+                key, dims = marks[end - 1], marks[end - 1][1]
+                pivots, run = matrix(run.column("pivots").slice(0, 1), dims), run.slice(1)
+            if not len(run):
+                continue
+            unit = matrix(run.column("vector"), dims)
+            own, member = cells(unit, pivots, radius)
+            at, part = np.nonzero(member)
+            out = run.take(pa.array(at))
+            home = out.column("home").to_numpy(zero_copy_only=False) & (own[at] == part)
+            far = np.linalg.norm(unit[at] - pivots[part], axis=1)
+            yield pa.RecordBatch.from_arrays([out.column("label"), out.column("dims"), pa.array(key[2] * PIVOTS + part + 1), out.column("cell"), pa.array(home), out.column("rep"), out.column("n"), pa.array(far), out.column("vector")], names=["label", "dims", "cell", "parent", "home", "rep", "n", "far", "vector"])
 
 
 def _join_block(rows: pa.Table, least: float) -> pa.Table:
@@ -109,6 +128,34 @@ def _join_block(rows: pa.Table, least: float) -> pa.Table:
     })
 
 
+def _split(placed: DataFrame, radius: float, cell_rows: int) -> DataFrame:
+    """Cells (label, dims, cell, home, rep, n, far, vector) split as long as they are large and it saves comparisons."""
+    key = ["label", "dims", "cell"]
+    names = [*key, "home", "rep", "n", "far", "vector"]
+    inner = dict(placed.dtypes)["vector"]
+    done = None
+    while True:
+        sizes = placed.groupBy(*key).agg(F.sum(F.col("home").cast("long")).alias("homes"), F.count(F.lit(1)).alias("all"))
+        large = staged(sizes.filter(F.col("homes") > cell_rows))
+        if large.isEmpty():
+            return placed if done is None else done.union(placed)
+        rest = placed.join(large, key, "left_anti").select(*names)
+        rows = placed.join(large, key)
+        some = rows.filter(F.col("home") & (F.pmod(F.xxhash64("rep", "cell"), F.ceil(F.col("homes") / F.lit(CHOICE))) == 0)).select(*key, "vector")
+        pivots = staged(some.groupBy(*key).applyInArrow(_choose, "label string, dims int, cell long, pivots array<double>"))
+        salts = F.ceil(F.col("all") / F.lit(BLOCK))
+        lead = pivots.join(large, key).select(*key, F.explode(F.sequence(F.lit(0).cast("long"), salts - 1)).alias("salt"), F.lit(0).alias("kind"), "pivots", F.lit(None).cast("boolean").alias("home"), F.lit(None).cast("long").alias("rep"), F.lit(None).cast("long").alias("n"), F.lit(None).cast(inner).alias("vector"))
+        rows = rows.join(pivots.select(*key), key, "left_semi")
+        body = rows.select(*key, F.pmod(F.xxhash64("rep"), salts).alias("salt"), F.lit(1).alias("kind"), F.lit(None).cast("array<double>").alias("pivots"), "home", "rep", "n", "vector")
+        met = lead.union(body).repartition(*key, "salt").sortWithinPartitions(*key, "salt", "kind")
+        dealt = staged(met.mapInArrow(lambda it: _assign(it, radius), f"label string, dims int, cell long, parent long, home boolean, rep long, n long, far double, vector {inner}"))
+        after = dealt.groupBy("label", "dims", "parent", "cell").agg(F.sum(F.col("home").cast("double")).alias("h"), F.count(F.lit(1)).alias("m")).groupBy("label", "dims", F.col("parent").alias("cell")).agg(F.sum((F.col("h") + ROW_COST) * F.col("m")).alias("after"))
+        good = staged(large.join(after, key).filter(F.col("after") <= SAVES * (F.col("homes") + ROW_COST) * F.col("all")).select(*key))
+        kept = placed.join(large.join(good, key, "left_anti"), key, "left_semi").select(*names)
+        done = rest.union(kept) if done is None else done.union(rest).union(kept)
+        done, placed = staged(done), dealt.join(good.withColumnRenamed("cell", "parent"), ["label", "dims", "parent"], "left_semi").select(*names)
+
+
 def near_duplicates(df: DataFrame, least: float = LEAST, id_col: str = "vec_id", vector_col: str = "embedding", label_col: str = "label", cell_rows: int = CELL_ROWS) -> DataFrame:
     """(vec_id, n_links, component_id, kept) of every row."""
     spark = df.sparkSession
@@ -121,22 +168,20 @@ def near_duplicates(df: DataFrame, least: float = LEAST, id_col: str = "vec_id",
     classes = rows.filter(sound).groupBy("label", "vector").agg(F.min("vec_id").alias("rep"), F.count(F.lit(1)).alias("n"))
     classes = staged(classes.select("label", F.size("vector").alias("dims"), "rep", "n", "vector"))
 
-    few = classes.select("dims", "vector", "rep").orderBy(F.xxhash64("rep"), "rep").limit(CHOICE).toArrow()
-    pivots = {}
-    for d in set(few["dims"].to_pylist()):
-        some = few.filter(pa.compute.equal(few["dims"], d))
-        pivots[d] = choose_pivots(matrix(some["vector"].combine_chunks(), d))
-    parts = classes.groupBy("label", "dims").agg(F.least(F.lit(PIVOTS), F.ceil(F.count(F.lit(1)) / F.lit(cell_rows))).cast("int").alias("parts"))
-    source = classes.join(parts, ["label", "dims"]).select(F.col("label").cast("string").alias("label"), "dims", "parts", "rep", "n", "vector")
-    inner = dict(classes.dtypes)["vector"]
-    placed = staged(source.mapInArrow(lambda it: _assign(it, pivots, radius), f"label string, dims int, cell int, home boolean, rep long, n long, vector {inner}"))
-
     key = ["label", "dims", "cell"]
-    sizes = placed.groupBy(*key).agg(F.ceil(F.sum(F.col("home").cast("int")) / F.lit(BLOCK)).cast("int").alias("homes"), F.ceil(F.count(F.lit(1)) / F.lit(BLOCK)).cast("int").alias("all"))
-    placed = placed.join(sizes.filter("homes > 0"), key)
-    left = placed.filter("home").select(*key, F.pmod(F.xxhash64("rep"), F.col("homes")).cast("int").alias("h"), F.explode(F.sequence(F.lit(0), F.col("all") - 1)).alias("o"), F.lit(0).alias("side"), "rep", "n", "vector")
-    right = placed.select(*key, F.explode(F.sequence(F.lit(0), F.col("homes") - 1)).alias("h"), F.pmod(F.xxhash64("rep", F.lit(1)), F.col("all")).cast("int").alias("o"), F.lit(1).alias("side"), "rep", "n", "vector")
-    found = staged(left.union(right).groupBy(*key, "h", "o").applyInArrow(lambda t: _join_block(t, least), "a long, b long, degree long"))
+    placed = _split(classes.select(F.col("label").cast("string").alias("label"), "dims", F.lit(0).cast("long").alias("cell"), F.lit(True).alias("home"), "rep", "n", F.lit(0.0).alias("far"), "vector"), radius, cell_rows)
+
+    placed = placed.withColumn("ring", F.floor(F.col("far") / F.lit(radius * (1 + 1e-6) + _SLACK)).cast("int"))
+    blocks = lambda rows: F.ceil(rows / F.lit(BLOCK)).cast("int")
+    rings = placed.groupBy(*key, "ring").agg(blocks(F.sum(F.col("home").cast("int"))).alias("homes"), blocks(F.count(F.lit(1))).alias("all"))
+    rings = rings.groupBy(*key).agg(F.collect_list(F.struct("ring", "homes")).alias("homes"), F.collect_list(F.struct("ring", "all")).alias("alls"))  # some 2 / r rings
+    placed = placed.join(rings.select(*key, F.map_from_entries("homes").alias("homes"), F.map_from_entries("alls").alias("alls")), key)
+    near = lambda name: F.explode(F.sequence(F.col("ring") - 1, F.col("ring") + 1)).alias(name)
+    left = placed.filter("home").select(*key, F.col("ring").alias("r"), F.pmod(F.xxhash64("rep"), F.col("homes")[F.col("ring")]).cast("int").alias("h"), near("s"), "alls", "rep", "n", "vector")
+    left = left.filter(F.col("alls")[F.col("s")] > 0).select(*key, "r", "h", "s", F.explode(F.sequence(F.lit(0), F.col("alls")[F.col("s")] - 1)).alias("o"), F.lit(0).alias("side"), "rep", "n", "vector")
+    right = placed.select(*key, near("r"), F.col("ring").alias("s"), F.pmod(F.xxhash64("rep", F.lit(1)), F.col("alls")[F.col("ring")]).cast("int").alias("o"), "homes", "rep", "n", "vector")
+    right = right.filter(F.col("homes")[F.col("r")] > 0).select(*key, "r", F.explode(F.sequence(F.lit(0), F.col("homes")[F.col("r")] - 1)).alias("h"), "s", "o", F.lit(1).alias("side"), "rep", "n", "vector")
+    found = staged(left.union(right).groupBy(*key, "r", "h", "s", "o").applyInArrow(lambda t: _join_block(t, least), "a long, b long, degree long"))
 
     degree = found.filter("a = b").groupBy(F.col("a").alias("rep")).agg(F.sum("degree").alias("__degree"))
     component = components(found.filter("a <> b").select("a", "b")).select(F.col("node").alias("rep"), F.col("component").alias("__component"))

@@ -484,6 +484,22 @@ def test_embedding_dedup(spark):
     assert embedding_dedup.near_duplicates(df.limit(0)).count() == 0
 
 
+def test_cells_are_split_while_it_saves_work(spark):
+    rng = np.random.default_rng(19)
+    centre = rng.normal(size=(30, 8))
+    x = np.concatenate([centre + 0.05 * rng.normal(size=centre.shape) for _ in range(100)])
+    df = spark.createDataFrame([(k, [float(v) for v in r], 1) for k, r in enumerate(x)], "rep long, vector array<double>, n long")
+    cells = df.selectExpr("'a' AS label", "8 AS dims", "0L AS cell", "true AS home", "rep", "n", "0.0D AS far", "vector")
+    out = embedding_dedup._split(cells, math.sqrt(2 - 2 * 0.98), 50).toPandas()
+    assert sorted(out[out.home].rep) == list(range(3000)) and out.cell.nunique() > 10 and len(out) < 15_000
+    sizes = out.groupby("cell").agg(h=("home", "sum"), m=("rep", "size"))
+    assert (sizes.h * sizes.m).sum() < 3000 * 3000 / 3
+    x = rng.normal(size=(200, 64))  # far apart from each other: no split helps
+    df = spark.createDataFrame([(k, [float(v) for v in r], 1) for k, r in enumerate(x)], "rep long, vector array<double>, n long")
+    cells = df.selectExpr("'a' AS label", "64 AS dims", "0L AS cell", "true AS home", "rep", "n", "0.0D AS far", "vector")
+    assert embedding_dedup._split(cells, math.sqrt(2 - 2 * 0.98), 50).count() == 200
+
+
 def test_cells_hold_all_partners():
     rng = np.random.default_rng(14)
     x = rng.normal(size=(400, 8))
