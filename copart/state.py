@@ -3,21 +3,27 @@
 from __future__ import annotations
 
 import os
+import re
 import tempfile
 
 from pyspark.sql import DataFrame, SparkSession
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder of spark.checkpoint.dir; a temporary one only where the session names none, as in tests."""
+    """The folder of spark.checkpoint.dir; a temporary one only on one machine, where the session names none, as in tests."""
     context = spark.sparkContext
-    named = context.getConf().get("spark.checkpoint.dir") or context.getCheckpointDir() or os.path.join(tempfile.gettempdir(), "checkpoints")
+    named = context.getConf().get("spark.checkpoint.dir") or spark.conf.get("spark.checkpoint.dir", None) or context.getCheckpointDir()
+    if not named:
+        if not re.fullmatch(r"local(\[.*\])?", context.master):
+            raise ValueError("spark.checkpoint.dir must name a folder that all executors share")
+        named = os.path.join(tempfile.gettempdir(), "checkpoints")
     if not context.getCheckpointDir():
         context.setCheckpointDir(named)
     return named
 
 
 def staged(df: DataFrame) -> DataFrame:
-    """df, computed once; its lineage ends in replicated files, so a lost executor costs nothing."""
+    """df, computed once; its lineage ends in files of the shared folder, so a lost executor costs nothing, and Spark's
+    cleaner removes them."""
     shared_dir(df.sparkSession)
     return df.checkpoint(eager=True)
