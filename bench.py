@@ -16,7 +16,7 @@ sys.path.insert(0, os.path.dirname(os.path.abspath(__file__)))
 
 SF = os.environ.get("BENCH_SF_DIR", "/root/testdata/sf0.1")
 CPUS = os.environ.get("BENCH_CPUS", "8")
-HEADLINE = ["hit_lists", "score_query", "score_fill", "back_links", "forward_links", "visited_check", "lexicon", "hit_lists_incremental", "batch_lookup", "pagerank_exact_10", "hits_exact_5", "propagate_increments", "order_rollup_ops", "join_star"]
+HEADLINE = ["hit_lists", "score_query", "score_fill", "back_links", "forward_links", "visited_check", "lexicon", "hit_lists_incremental", "batch_lookup", "pagerank_exact_10", "hits_exact_5", "propagate_increments_4", "order_rollup_ops", "join_star"]
 
 
 def sink(df) -> float:

@@ -7,7 +7,7 @@ from functools import reduce
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from catalog.base import EDGES, LNK, NAMES, TOK, WORDS, hash_sql, query, region_sql, tokens_sql
+from catalog.base import EDGES, LNK, NAMES, TOK, WORDS, query, region_sql, tokens_sql
 from copart import registry, scheduler, storage
 from copart.functions import hashing, text
 from copart.functions import oid as oids
@@ -269,14 +269,8 @@ def batch_lookup(s, d):
     return search.batch(asked, toks(s, d).select("word", "doc_id").distinct()).withColumnRenamed("query_id", "item_id")
 
 
-@query(f"WITH {WORDS} SELECT oid, word AS key_text FROM words WHERE region = 7")
-def reverse_lookup(s, d):
-    names = registry.resolve(WORD, None, toks(s, d).groupBy("word").agg(F.min("seq").alias("seq")), "word").new_keys
-    return registry.name_of(names, names.filter("region = 7").select("oid")).select("oid", "key_text")
-
-
 @query(f"WITH {WORDS} SELECT oid, word AS key_text FROM words")
-def reverse_lookup_all(s, d):
+def reverse_lookup(s, d):
     names = registry.resolve(WORD, None, toks(s, d).groupBy("word").agg(F.min("seq").alias("seq")), "word").new_keys
     return registry.name_of(names, names.select("oid")).select("oid", "key_text")
 
@@ -364,12 +358,13 @@ def increments(s, d, steps=None):
 
 
 @query(unrolled(INCS, "SELECT node AS part, sum(inc)::BIGINT AS total_inc FROM (SELECT * FROM i0 UNION ALL SELECT * FROM i1 UNION ALL SELECT * FROM i2 UNION ALL SELECT * FROM i3 UNION ALL SELECT * FROM i4) GROUP BY node"))
-def propagate_increments(s, d):
+def propagate_increments_4(s, d):
     return increments(s, d, steps=4)
 
 
 @query()
-def propagate_increments_to_end(s, d):
+def propagate_increments(s, d):
+    """Until no increment reaches eps: too many steps for unrolled SQL; tests compare it with a path and with plain loops."""
     return increments(s, d)
 
 
@@ -476,14 +471,8 @@ def part_stock_ops(s, d):
     return rows.select("p_partkey", F.coalesce("q", F.lit(0.0)).alias("qty_out"), F.coalesce("n", F.lit(0)).alias("n_suppliers"))
 
 
-@query("SELECT vec_id, label, round(list_dot_product(embedding::DOUBLE[], embedding::DOUBLE[]), 4) AS dot_self FROM embeddings WHERE vec_id % 5 = 0")
-def vector_lookup_ops(s, d):
-    asked = table(s, d, "embeddings", ["vec_id"]).filter("vec_id % 5 = 0")
-    return self_dots(table(s, d, "embeddings").join(asked, "vec_id", "left_semi"))
-
-
 @query("SELECT vec_id, label, round(list_dot_product(embedding::DOUBLE[], embedding::DOUBLE[]), 4) AS dot_self FROM embeddings")
-def vector_lookup_ops_all(s, d):
+def vector_lookup_ops(s, d):
     asked = table(s, d, "embeddings", ["vec_id"])
     return self_dots(table(s, d, "embeddings").join(asked, "vec_id", "left_semi"))
 
@@ -499,5 +488,3 @@ def user_counters(s, d):
     k = F.get_json_object("props", "$.k").cast("long")
     return rows.groupBy("user_id").agg(F.count(F.lit(1)).alias("n_events"), F.sum(k).alias("sum_k"), F.date_format(F.max("ts"), "yyyy-MM-dd HH:mm:ss").alias("last_ts"))
 
-
-_ = (hash_sql, oids)

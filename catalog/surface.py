@@ -234,24 +234,14 @@ def join_interval(s, d):
     return joins.interval(of("click", "click"), of("purchase", "purchase"), "user_id", "click_ts", "purchase_ts", 3600).select("click_id", "purchase_id", "user_id")
 
 
-@query("""SELECT o_orderkey, l.l_partkey, l.l_extendedprice FROM (SELECT * FROM orders WHERE o_orderkey % 10 = 0), LATERAL (
+@query("""SELECT o_orderkey, l.l_partkey, l.l_extendedprice FROM orders, LATERAL (
 SELECT l_partkey, l_extendedprice FROM lineitem WHERE l_orderkey = o_orderkey ORDER BY l_extendedprice DESC, l_partkey LIMIT 2) l""")
 def join_lateral(s, d):
-    return top_lines(s, d, "o_orderkey % 10 = 0")
-
-
-def top_lines(s, d, where="true"):
-    orders = table(s, d, "orders", ["o_orderkey"], where).alias("o")
+    orders = table(s, d, "orders", ["o_orderkey"]).alias("o")
     best = table(s, d, "lineitem").filter(F.col("l_orderkey") == F.col("o.o_orderkey").outer()).orderBy(F.desc("l_extendedprice"), "l_partkey").limit(2).select("l_partkey", "l_extendedprice")
     return orders.lateralJoin(best).select("o_orderkey", "l_partkey", "l_extendedprice")
 
 
-@query("""SELECT o_orderkey, l.l_partkey, l.l_extendedprice FROM orders, LATERAL (
-SELECT l_partkey, l_extendedprice FROM lineitem WHERE l_orderkey = o_orderkey ORDER BY l_extendedprice DESC, l_partkey LIMIT 2) l""")
-def join_lateral_all(s, d):
-    return top_lines(s, d)
-
-
 @query("""SELECT r_name, year(o_orderdate)::INTEGER AS yr, round(sum(l_extendedprice * (1 - l_discount)), 2) AS revenue FROM lineitem JOIN orders ON l_orderkey = o_orderkey
 JOIN customer ON o_custkey = c_custkey JOIN nation ON c_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey GROUP BY 1, 2""")
 def join_star(s, d):
@@ -728,15 +718,10 @@ def cogroup_drain(s, d):
 @query()
 def stream_counters(s, d):
     """Counters of a stream of the events table's files, drained into memory; equals the batch counts."""
-    import shutil
-    import tempfile
-
     stream = streaming.read(s, f"{d}/events.parquet*", "events")
-    name, state = f"cp_counts_{uuid.uuid4().hex[:8]}", tempfile.mkdtemp()
+    name = f"cp_counts_{uuid.uuid4().hex[:8]}"
+    state = f"{shared_dir(s)}/{name}"
     running = streaming.windows(stream, "1 day").writeStream.format("memory").queryName(name).outputMode("complete").option("checkpointLocation", state).trigger(availableNow=True).start()
     running.awaitTermination()
-    shutil.rmtree(state, ignore_errors=True)
     return s.table(name).select(stamp("w.start").alias("start"), "event_type", "n", F.round("total", 4).alias("total"))
 
-
-_ = (oids, plans, docs)
