@@ -11,8 +11,10 @@ from catalog.base import EDGES, LNK, NAMES, TOK, WORDS, query, region_sql, token
 from copart import registry, scheduler, storage
 from copart.functions import hashing, text
 from copart.functions import oid as oids
-from copart.operators import crawl, hits, links, rank, scores, search
+from copart.model import TableGroup
+from copart.operators import crawl, hits, links, rank, scores, search, stored
 from copart.sources import table
+from copart.store import Engine, GroupStore
 
 URLS, WORD = links.URLS, hits.WORDS
 
@@ -45,11 +47,15 @@ def link_registry(s, d):
     return registry.resolve(URLS, None, links.name_uses(pages(s, d)), "key").new_keys.select("region", "oid", "key_text", "first_seq")
 
 
-@query(f"WITH {LNK} SELECT target AS dst_url, count(*) AS n_in, string_agg(page_id::VARCHAR, ',' ORDER BY seq) AS sources FROM lnk GROUP BY target")
+@query(f"""WITH {LNK}, n AS (SELECT target, page_id, seq, (row_number() OVER (PARTITION BY target ORDER BY seq) - 1) // 64 AS chunk_no FROM lnk)
+SELECT target AS dst_url, chunk_no::INTEGER AS chunk_no, count(*) AS n_in, string_agg(page_id::VARCHAR, ',' ORDER BY seq) AS sources FROM n GROUP BY target, chunk_no""")
 def back_links(s, d):
-    rows = links.by_url(pages(s, d))
-    got = rows.groupBy("dst_url").agg(F.sort_array(F.collect_list(F.struct("seq", "page_id"))).alias("m"))
-    return got.select("dst_url", F.size("m").cast("long").alias("n_in"), joined(F.col("m.page_id")).alias("sources"))
+    """Search, verify, create, append: through the queues of a store. Long lists are chunks."""
+    graph = links.linked(s, pages(s, d))
+    rows = graph.table("links").select("slot", "dst", "seq", F.expr(f"seq div {text.SEQ}").alias("page_id"))
+    chunks = storage.chunked(rows, ["slot", "dst"], "seq", "page_id", 64, 64 * text.SEQ)
+    named = chunks.join(graph.table("keys").select("slot", F.col("oid").alias("dst"), F.col("key_text").alias("dst_url")), ["slot", "dst"])
+    return named.select("dst_url", "chunk_no", F.size("members").cast("long").alias("n_in"), joined(F.col("members")).alias("sources"))
 
 
 @query(f"WITH {LNK} SELECT target AS dst_url, count(*) AS n_in, count(DISTINCT page_id) AS n_distinct FROM lnk GROUP BY target")
@@ -76,11 +82,14 @@ def forward_links(s, d):
 
 @query(f"WITH {LNK} SELECT count(*) AS n_forward, count(*) AS n_backward, 0::BIGINT AS n_diff FROM lnk")
 def forward_back_symmetry(s, d):
-    _, back, forward = links.build_graph(pages(s, d))
-    a, b = back.select("src", "dst", "seq"), forward.select("src", "dst", "seq")
-    sides = a.withColumn("b", F.lit(1)).withColumn("f", F.lit(0)).union(b.withColumn("b", F.lit(0)).withColumn("f", F.lit(1)))
-    per = sides.groupBy("src", "dst", "seq").agg(F.sum("b").alias("b"), F.sum("f").alias("f"))
-    return per.agg(F.sum("f").alias("n_forward"), F.sum("b").alias("n_backward"), F.sum(F.abs(F.col("b") - F.col("f"))).alias("n_diff"))
+    """Forward links as their own operation left them against back links that are joined by name from the pages."""
+    graph = links.linked(s, pages(s, d))
+    name = graph.table("keys").select("oid", "key_text")
+    out = graph.table("links_out").join(name.select(F.col("oid").alias("src"), F.col("key_text").alias("a")), "src").join(name.select(F.col("oid").alias("dst"), F.col("key_text").alias("b")), "dst")
+    own = text.links(pages(s, d)).select(F.coalesce("src_url", F.concat(F.lit("page:"), F.col("page_id").cast("string"))).alias("a"), F.col("target").alias("b"), "seq").filter("b is not null")
+    sides = out.select("a", "b", "seq", F.lit(1).alias("f"), F.lit(0).alias("t")).union(own.select("a", "b", "seq", F.lit(0), F.lit(1)))
+    per = sides.groupBy("a", "b", "seq").agg(F.sum("f").alias("f"), F.sum("t").alias("t"))
+    return per.agg(F.sum("f").alias("n_forward"), F.sum("t").alias("n_backward"), F.sum(F.abs(F.col("f") - F.col("t"))).alias("n_diff"))
 
 
 # Crawl
@@ -96,21 +105,26 @@ BATCHES = f"{LNK}, bat AS (SELECT *, CASE WHEN page_id < (SELECT max(page_id) /
 
 
 def two_batches(s, d):
-    rows = batches(s, d)
-    one, first = crawl.mark_visited(URLS, None, rows.filter("batch = 0"))
-    two, second = crawl.mark_visited(URLS, first, rows.filter("batch = 1"))
-    return one.unionByName(two), first, second
+    """Links of both batches with their flag, through the queue of the visited check: one drain a batch."""
+    rows = stored.named(URLS, batches(s, d), "target").select("region", "seq", "key_hash", "key_text", "batch", "page_id", "link_no", "target")
+    store = GroupStore(s, URLS, sort={"keys": ["key_hash", "key_text"]}).create({"keys": s.createDataFrame([], stored.KEYS)})
+    out = None
+    for k in (0, 1):
+        store.enqueue("visit", rows.filter(F.col("batch") == k))
+        seen = store.drain(stored.visit(URLS))["visited"]
+        out = seen if out is None else out.unionByName(seen)
+    return out
 
 
 @query(f"WITH {BATCHES} SELECT batch, page_id, link_no::INTEGER AS link_no, target, seq > min(seq) OVER (PARTITION BY target) AS seen FROM bat")
 def visited_check(s, d):
-    return two_batches(s, d)[0].select("batch", "page_id", "link_no", "target", "seen")
+    return two_batches(s, d).select("batch", "page_id", "link_no", "target", "seen")
 
 
 @query(f"""WITH {BATCHES}, f AS (SELECT *, seq = min(seq) OVER (PARTITION BY target) AS fresh, min(batch) OVER (PARTITION BY target) AS b0 FROM bat)
 SELECT batch, count(*) AS n_links, sum(fresh::INT)::BIGINT AS n_new, (count(DISTINCT target) - sum(fresh::INT))::BIGINT AS n_known FROM f GROUP BY batch""")
 def new_urls_per_batch(s, d):
-    rows, _, _ = two_batches(s, d)
+    rows = two_batches(s, d)
     per = rows.groupBy("batch", "target").agg(F.count(F.lit(1)).alias("n"), F.sum((~F.col("seen")).cast("long")).alias("fresh"))
     return per.groupBy("batch").agg(F.sum("n").alias("n_links"), F.sum("fresh").alias("n_new"), (F.count(F.lit(1)) - F.sum("fresh")).alias("n_known"))
 
@@ -183,11 +197,13 @@ BENCH_TOK = f"btok AS ({tokens_sql('(SELECT item_id + 1000000000 AS doc_id, text
 SELECT word, count(DISTINCT doc_id) AS n_docs, count(*) AS n_hits, min(late) = 1 AS is_new FROM al GROUP BY word""")
 def hit_lists_incremental(s, d):
     later = table(s, d, "benchmark").select((F.col("item_id") + 10**9).alias("doc_id"), "text")
-    first, known = hits.of_documents(docs(s, d))
-    second, new = hits.build(WORD, known, hits.inputs(text.tokens(later)))
-    names = known.withColumn("is_new", F.lit(False)).unionByName(new.withColumn("is_new", F.lit(True)))
-    rows = first.unionByName(second).groupBy(F.col("word_oid").alias("oid")).agg(F.count(F.lit(1)).alias("n_docs"), F.sum(F.size("positions")).alias("n_hits"))
-    return rows.join(names.select("oid", F.col("key_text").alias("word"), "is_new"), "oid").select("word", "n_docs", "n_hits", "is_new")
+    store = hits.store(s, WORD)
+    for batch in (toks(s, d), text.tokens(later)):
+        store.enqueue("hit_build", hits.queue_inputs(batch, WORD))
+        store.drain(stored.hit_build(WORD))
+    rows = store.table("hits").groupBy("slot", F.col("word_oid").alias("oid")).agg(F.count(F.lit(1)).alias("n_docs"), F.sum(F.size("positions")).alias("n_hits"))
+    names = store.table("keys").select("slot", "oid", F.col("key_text").alias("word"), (F.col("first_seq") >= 10**9 * text.SEQ).alias("is_new"))
+    return rows.join(names, ["slot", "oid"]).select("word", "n_docs", "n_hits", "is_new")
 
 
 @query(f"WITH {TOK} SELECT word, count(DISTINCT doc_id) AS df, count(*) AS cf FROM tok GROUP BY word")
@@ -202,51 +218,83 @@ def quality(s, d):
 @query(f"""WITH {TOK}, h AS (SELECT DISTINCT word, doc_id FROM tok) SELECT h.doc_id, count(*) AS n_hits, coalesce(min(quality), -1)::BIGINT AS score
 FROM h LEFT JOIN labels USING (doc_id) GROUP BY h.doc_id""")
 def score_query(s, d):
-    found, _ = hits.of_documents(docs(s, d))
-    got = scores.query(quality(s, d), scores.query_inputs(found, URLS.regions))
-    return got.groupBy(F.col("hit_addr.doc_id").alias("doc_id")).agg(F.count(F.lit(1)).alias("n_hits"), F.min("score").alias("score"))
+    """Every hit asks for its document's score; what comes back are the inputs of the fill."""
+    built, asked = built_hits(s, d), scores.store(quality(s, d), DOCS)
+    asked.enqueue("score_query", scores.queue_inputs(built.table("hits"), DOCS.regions))
+    got = asked.drain(stored.score_query(DOCS))["score_fill"]
+    return got.groupBy("doc_id").agg(F.count(F.lit(1)).alias("n_hits"), F.min("score").alias("score"))
+
+
+DOCS = TableGroup("doc", 64)
+
+
+def built_hits(s, d):
+    store = hits.store(s, WORD)
+    store.enqueue("hit_build", hits.queue_inputs(toks(s, d), WORD))
+    store.drain(stored.hit_build(WORD))
+    return store
 
 
 def with_words(found, names):
     return found.join(names.select("region", F.col("oid").alias("word_oid"), F.col("key_text").alias("word")), ["region", "word_oid"])
 
 
+def scored(store):
+    names = store.table("keys").select("slot", F.col("oid").alias("word_oid"), F.col("key_text").alias("word"))
+    return store.table("hits").join(names, ["slot", "word_oid"]).select("word", "doc_id", "score")
+
+
 @query(f"WITH {TOK}, h AS (SELECT DISTINCT word, doc_id FROM tok) SELECT word, h.doc_id, coalesce(quality, -1)::BIGINT AS score FROM h LEFT JOIN labels USING (doc_id)")
 def score_fill(s, d):
-    found, names = hits.of_documents(docs(s, d))
-    return with_words(scores.chain(found, quality(s, d), URLS.regions), names).select("word", "doc_id", "score")
+    """The chain over two groups, run by policy until its queues are empty."""
+    built, asked = built_hits(s, d), scores.store(quality(s, d), DOCS)
+    engine = Engine([built, asked], [stored.score_query(DOCS), stored.score_fill(WORD)], {"keys": WORD.name, "hits": WORD.name, "scores": DOCS.name})
+    engine.enqueue("score_query", scores.queue_inputs(built.table("hits"), DOCS.regions))
+    engine.run(scheduler.Policy(1000))
+    return scored(built)
 
 
 @query(f"""WITH {TOK}, h AS (SELECT DISTINCT word, doc_id FROM tok) SELECT word, h.doc_id, coalesce(10 * quality - toxic, -1)::BIGINT AS score FROM h LEFT JOIN labels USING (doc_id)""")
 def score_fill_latest_wins(s, d):
-    found, names = hits.of_documents(docs(s, d))
-    label = table(s, d, "labels")
-    inputs = scores.query_inputs(found, URLS.regions)
-    fills = [
-        scores.query(label.select("doc_id", value.cast("long").alias("score")), inputs).withColumn("seq", F.lit(k))
-        for k, value in enumerate((F.col("quality"), 10 * F.col("quality") - F.col("toxic")))
-    ]
-    return with_words(scores.fill(found, fills[0].union(fills[1])), names).select("word", "doc_id", "score")
+    built, label = built_hits(s, d), table(s, d, "labels")
+    for k, value in enumerate((F.col("quality"), 10 * F.col("quality") - F.col("toxic"))):
+        asked = scores.store(label.select("doc_id", value.cast("long").alias("score")), DOCS)
+        asked.enqueue("score_query", scores.queue_inputs(built.table("hits"), DOCS.regions, k))
+        built.enqueue("score_fill", asked.drain(stored.score_query(DOCS))["score_fill"])
+    built.drain(stored.score_fill(WORD))
+    return scored(built)
+
 
+# Lookups: over hit lists on disk, so that the word's bucket and row groups are all that is read
 
-# Lookups
+
+def listed(s, d):
+    """(slot, word, doc_id, n_hits, score) by the word's region: hit lists as queries read them."""
+    rows = toks(s, d).groupBy("word", "doc_id").agg(F.count(F.lit(1)).alias("n_hits"))
+    rows = scores.direct(rows, quality(s, d)).withColumn("region", hashing.region_of(hashing.key_hash("word"), WORD.regions))
+    return GroupStore(s, WORD, sort={"lists": ["word", "doc_id"]}).create({"lists": rows})
+
+
+def lists_of(store, words):
+    """The lists' buckets that hold some words."""
+    regions = [r["region"] for r in store.spark.createDataFrame([(w,) for w in words], "word string").select(hashing.region_of(hashing.key_hash("word"), WORD.regions).alias("region")).distinct().collect()]
+    return store.table("lists", sorted(regions))
 
 
 @query(f"WITH {TOK} SELECT doc_id, count(*) AS n_hits, coalesce(min(quality), -1)::BIGINT AS score FROM tok LEFT JOIN labels USING (doc_id) WHERE word = 'the' GROUP BY doc_id")
 def lookup_word(s, d):
-    rows = search.word(toks(s, d), "the").groupBy("doc_id").agg(F.count(F.lit(1)).alias("n_hits"))
-    return scores.direct(rows, quality(s, d))
+    return search.word(lists_of(listed(s, d), ["the"]), "the").select("doc_id", "n_hits", "score")
 
 
 @query(f"WITH {TOK} SELECT doc_id, count(DISTINCT word) AS n_words, count(*) AS n_hits FROM tok WHERE word IN ('the', 'and', 'of') GROUP BY doc_id HAVING count(DISTINCT word) = 3")
 def lookup_all_words(s, d):
-    return search.all_of(per_doc(s, d), ["the", "and", "of"])
+    return search.all_of(lists_of(listed(s, d), ["the", "and", "of"]), ["the", "and", "of"])
 
 
 @query(f"""WITH {TOK} SELECT doc_id, count(DISTINCT word) AS n_words, count(*) AS n_hits FROM tok WHERE word IN ('the', 'and', 'of') GROUP BY doc_id
 ORDER BY count(*) DESC, doc_id LIMIT 20""")
 def lookup_any_topk(s, d):
-    return search.any_of(per_doc(s, d), ["the", "and", "of"], 20)
+    return search.any_of(lists_of(listed(s, d), ["the", "and", "of"]), ["the", "and", "of"], 20)
 
 
 @query(f"WITH {TOK} SELECT a.doc_id, count(*) AS n_occurrences FROM tok a JOIN tok b ON a.doc_id = b.doc_id AND b.pos = a.pos + 1 WHERE a.word = 'of' AND b.word = 'the' GROUP BY a.doc_id")
@@ -256,8 +304,7 @@ def lookup_phrase(s, d):
 
 @query(f"WITH {TOK} SELECT doc_id, count(*) AS n_hits FROM tok JOIN labels USING (doc_id) WHERE word = 'the' AND quality = 1 GROUP BY doc_id")
 def lookup_quality_filtered(s, d):
-    rows = search.word(toks(s, d), "the").groupBy("word", "doc_id").agg(F.count(F.lit(1)).alias("n_hits"))
-    return search.word(scores.direct(rows, quality(s, d)), "the", 1).select("doc_id", "n_hits")
+    return search.word(lists_of(listed(s, d), ["the"]), "the", 1).select("doc_id", "n_hits")
 
 
 @query(f"""WITH {TOK}, q AS (SELECT DISTINCT doc_id AS item_id, word FROM ({tokens_sql('benchmark', 'item_id')})),
@@ -302,12 +349,7 @@ def pagerank_exact_10(s, d):
 @query(unrolled(RANKS[:9], " UNION ALL ".join(
     f"SELECT {k} AS iteration, sum(abs(b.score - a.score))::BIGINT AS sum_abs, max(abs(b.score - a.score)) AS max_abs, sum((a.score <> b.score)::INT)::BIGINT AS n_changed FROM r{k - 1} a JOIN r{k} b USING (node)" for k in range(1, 6))))
 def rank_delta(s, d):
-    from copart.state import staged
-
-    graph = staged(edges(s, d))
-    steps = [staged(rank.pagerank(graph, iters=k)) for k in range(6)]
-    rows = [rank.delta(steps[k - 1], steps[k]).select(F.lit(k).alias("iteration"), "sum_abs", "max_abs", "n_changed") for k in range(1, 6)]
-    return reduce(lambda a, b: a.union(b), rows)
+    return rank.pagerank_changes(edges(s, d), 5)
 
 
 def _half(k: str, frm: str, at: str, to: str) -> list[tuple[str, str]]:
@@ -376,16 +418,17 @@ GAPS = f"WITH {TOK}, h AS (SELECT DISTINCT word, doc_id FROM tok), g AS (SELECT
 
 @query(GAPS + " SELECT word, count(*) AS n_docs, sum(gap)::BIGINT AS gaps_sum, max(gap) AS max_gap FROM g GROUP BY word")
 def delta_encoded_lists(s, d):
-    lists = toks(s, d).select("word", "doc_id").distinct().groupBy("word").agg(F.sort_array(F.collect_list("doc_id")).alias("ids"))
-    gaps = storage.delta_encode("ids")
-    return lists.select("word", F.size("ids").cast("long").alias("n_docs"), F.aggregate(gaps, F.lit(0).cast("long"), lambda a, x: a + x).alias("gaps_sum"), F.array_max(gaps).alias("max_gap"))
+    """Gaps inside chunks; a chunk begins with its distance from the chunk before."""
+    rows = toks(s, d).select("word", "doc_id").distinct()
+    chunks = storage.gap_chunks(storage.chunked(rows, ["word"], "doc_id", "doc_id", 4096, 4096), ["word"])
+    return chunks.groupBy("word").agg(F.sum(F.size("gaps")).alias("n_docs"), F.sum(F.aggregate("gaps", F.lit(0).cast("long"), lambda a, x: a + x)).alias("gaps_sum"), F.max(F.array_max("gaps")).alias("max_gap"))
 
 
 @query(f"WITH {TOK}, h AS (SELECT DISTINCT word, doc_id FROM tok) SELECT count(DISTINCT word) AS n_lists, count(*) AS n_members, 0::BIGINT AS n_diff FROM h")
 def compaction_roundtrip(s, d):
     rows = toks(s, d).select("word", "doc_id").distinct()
     # Appends in two batches leave chunks that are not full; compaction takes them together.
-    parts = [storage.chunked(rows.filter(f"pmod(doc_id, 2) = {k}"), ["word"], "doc_id", "doc_id", 16).withColumn("chunk_no", F.col("chunk_no") + k * 100_000) for k in (0, 1)]
+    parts = [storage.chunked(rows.filter(f"pmod(doc_id, 2) = {k}"), ["word"], "doc_id", "doc_id", 16, 4096).withColumn("chunk_no", F.col("chunk_no") + k * 100_000) for k in (0, 1)]
     dense = storage.compact(parts[0].union(parts[1]), ["word"])
     after = storage.flatten(dense, ["word"]).select("word", F.col("member").alias("doc_id"))
     both = rows.withColumn("a", F.lit(1)).withColumn("b", F.lit(0)).unionByName(after.withColumn("a", F.lit(0)).withColumn("b", F.lit(1)))
@@ -405,10 +448,20 @@ def list_length_histogram(s, d):
 @query(f"""WITH {TOK}, h AS (SELECT word, count(DISTINCT doc_id) AS n FROM tok GROUP BY word)
 SELECT word, ((n + 63) // 64)::BIGINT AS n_chunks, (n - (n - 1) // 64 * 64)::INTEGER AS last_chunk_rows FROM h""")
 def chunked_lists(s, d):
-    chunks = storage.chunked(toks(s, d).select("word", "doc_id").distinct(), ["word"], "doc_id", "doc_id", 64)
+    chunks = storage.chunked(toks(s, d).select("word", "doc_id").distinct(), ["word"], "doc_id", "doc_id", 64, 4096)
     return chunks.groupBy("word").agg(F.count(F.lit(1)).alias("n_chunks"), F.max_by(F.size("members"), "chunk_no").alias("last_chunk_rows"))
 
 
+@query(f"""WITH {TOK}, h AS (SELECT word, count(DISTINCT doc_id) AS n FROM tok GROUP BY word)
+SELECT word, ((n + 63) // 64)::INTEGER AS n_chunks, n AS n_members, 0::INTEGER AS first_chunk, ((n + 63) // 64 - 1)::INTEGER AS last_chunk FROM h""")
+def compaction_pointers(s, d):
+    """Lists that appends left in short chunks, compacted, and the pointers of their objects' records repaired with them."""
+    rows = toks(s, d).select("word", "doc_id").distinct()
+    parts = [storage.chunked(rows.filter(f"pmod(doc_id, 2) = {k}"), ["word"], "doc_id", "doc_id", 16, 4096).withColumn("chunk_no", F.col("chunk_no") + k * 100_000) for k in (0, 1)]
+    _, info = storage.compact_with_pointers(parts[0].union(parts[1]), storage.pointers(parts[0].union(parts[1]), ["word"]), ["word"])
+    return info.select("word", "n_chunks", "n_members", "first_chunk", "last_chunk")
+
+
 # Queues
 
 
@@ -442,11 +495,7 @@ b AS (SELECT unnest([100, 1000, 10000, 100000]) AS max_batch), c AS (SELECT max_
 SELECT max_batch, count(*) AS n_drains, round(avg(n), 2) AS mean_rows FROM c GROUP BY max_batch""")
 def drain_counts(s, d):
     inputs = hits.inputs(toks(s, d)).select("seq", hashing.region_of(hashing.key_hash("word"), WORD.regions).alias("region"))
-    # A global number without a global window: order numbers in blocks of documents, counted and summed up.
-    block = F.expr(f"seq div {text.SEQ}")
-    inputs = inputs.withColumn("block", block)
-    begins = inputs.groupBy("block").agg(F.count(F.lit(1)).alias("n")).withColumn("begin", F.coalesce(F.sum("n").over(W.orderBy("block").rowsBetween(W.unboundedPreceding, -1)), F.lit(0)))
-    placed = inputs.join(begins.select("block", "begin"), "block").withColumn("i", F.col("begin") + F.row_number().over(W.partitionBy("block").orderBy("seq")) - 1)
+    placed = storage.numbered(inputs, [], "seq", text.SEQ, "i")
     rows = placed.select("region", "i", F.explode(F.array(*(F.lit(b) for b in (100, 1000, 10000, 100000)))).alias("max_batch"))
     per = rows.groupBy("max_batch", "region", F.floor(F.col("i") / F.col("max_batch")).alias("drain")).agg(F.count(F.lit(1)).alias("n"))
     return per.groupBy("max_batch").agg(F.count(F.lit(1)).alias("n_drains"), F.round(F.avg("n"), 2).alias("mean_rows"))

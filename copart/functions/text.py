@@ -11,11 +11,17 @@ NOT_WORD = r"[^\p{L}\p{N}]+"
 ANCHOR = r'(?i)<a\s[^>]*?href="([^"]*)"'
 
 
+def order_number(id_col: Column, at: Column) -> Column:
+    """The order number of the at-th token or link of an object; an object of more than SEQ of them is an error."""
+    most = F.raise_error(F.concat(F.lit(f"more than {SEQ} tokens or links in object "), id_col.cast("string"))).cast("long")
+    return F.when(at < SEQ, id_col * SEQ + at).otherwise(most)
+
+
 def tokens(df: DataFrame, text_col: str = "text", id_col: str = "doc_id") -> DataFrame:
     """(doc_id, pos, word, seq): lower-cased runs of letters and digits; null text has none."""
     parts = F.posexplode(F.split(F.lower(F.col(text_col)), NOT_WORD))
     rows = df.select(F.col(id_col).alias("doc_id"), parts.alias("pos", "word")).filter("word <> ''")
-    return rows.withColumn("seq", F.col("doc_id") * SEQ + F.col("pos"))
+    return rows.withColumn("seq", order_number(F.col("doc_id"), F.col("pos")))
 
 
 def resolved(base: Column, href: Column) -> Column:
@@ -28,7 +34,7 @@ def links(pages: DataFrame, url_col: str = "url", html_col: str = "html", id_col
     """(page_id, link_no, src_url, target, seq): quoted anchors in page order; null pages have none."""
     found = F.posexplode(F.regexp_extract_all(F.col(html_col), F.lit(ANCHOR), 1))
     rows = pages.select(F.col(id_col).alias("page_id"), F.col(url_col).alias("src_url"), found.alias("link_no", "href"))
-    return rows.select("page_id", "link_no", "src_url", resolved(F.col("src_url"), F.col("href")).alias("target"), (F.col("page_id") * SEQ + F.col("link_no")).alias("seq"))
+    return rows.select("page_id", "link_no", "src_url", resolved(F.col("src_url"), F.col("href")).alias("target"), order_number(F.col("page_id"), F.col("link_no")).alias("seq"))
 
 
 def canonical(url: Column | str, keep_query: bool = False, drop_scheme: bool = False, drop_prefix: bool = False) -> Column:

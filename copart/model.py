@@ -76,6 +76,7 @@ class Operation:
     run: Callable[[dict[str, DataFrame], DataFrame], tuple[dict[str, DataFrame], dict[str, DataFrame]]] = field(compare=False)
     emits: tuple[str, ...] = ()
     order: str = "commutes"  # or "barrier": only after every earlier operation
+    appends: tuple[str, ...] = ()  # written tables of which the routine returns new rows only (copart.store)
 
     @staticmethod
     def from_dataframe(name: str, group: str, table: str, fn: Callable[[DataFrame, DataFrame], DataFrame], **more) -> Operation:

@@ -2,12 +2,14 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from copart import registry
 from copart.functions import text
 from copart.model import TableGroup
+from copart.operators import stored
+from copart.store import GroupStore
 
 WORDS = TableGroup("word", 64)
 
@@ -29,6 +31,17 @@ def of_documents(docs: DataFrame, group: TableGroup = WORDS, text_col: str = "te
     return build(group, None, inputs(text.tokens(docs, text_col, id_col)))
 
 
+def queue_inputs(tokens: DataFrame, group: TableGroup = WORDS) -> DataFrame:
+    """Inputs of stored.hit_build."""
+    return stored.named(group, inputs(tokens), "word").select("region", "seq", "key_hash", "key_text", "doc_id", "positions")
+
+
+def store(spark: SparkSession, group: TableGroup = WORDS) -> GroupStore:
+    """Empty hit lists."""
+    tables = {"keys": spark.createDataFrame([], stored.KEYS), "hits": spark.createDataFrame([], "region int, word_oid long, doc_id long, positions array<int>, score long")}
+    return GroupStore(spark, group, sort={"keys": ["key_hash", "key_text"], "hits": ["word_oid", "doc_id"]}).create(tables, appends=("hits",))
+
+
 def lexicon(tokens: DataFrame, group: TableGroup = WORDS, known: DataFrame | None = None) -> DataFrame:
     """(word, region, oid, first_seq, n_tokens)."""
     count = tokens.groupBy("word").agg(F.min("seq").alias("seq"), F.count(F.lit(1)).alias("n_tokens"))

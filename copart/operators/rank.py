@@ -66,6 +66,17 @@ def pagerank(edges: DataFrame, damping: float = 0.85, iters: int = 10, tol: floa
     return scores
 
 
+def pagerank_changes(edges: DataFrame, iters: int, damping: float = 0.85) -> DataFrame:
+    """(iteration, sum_abs, max_abs, n_changed) of each exact step."""
+    nodes, edges = prepare(edges)
+    now, out = nodes.withColumn("score", F.lit(UNIT).cast("long")), None
+    for k in range(1, iters + 1):
+        new = staged(_step(nodes, edges, now, damping, True, "drop", None, None))
+        change = delta(now, new).select(F.lit(k).alias("iteration"), "sum_abs", "max_abs", "n_changed")
+        now, out = new, change if out is None else out.union(change)
+    return out
+
+
 def hits(edges: DataFrame, iters: int = 5, norm: str = "max", scale: int = 10**6, keep: int = 2) -> DataFrame:
     """(kind, node, score): hubs point at authorities. norm max: integers up to `scale`; l1, l2: doubles."""
     edges = staged(edges.select("src", "dst"))

@@ -6,10 +6,12 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from copart.functions import hashing
+from copart.model import TableGroup
+from copart.operators.stored import NO_SCORE
+from copart.store import GroupStore
 
 #: A hit's address: stable when lists are compacted.
 ADDRESS = ["region", "word_oid", "doc_id"]
-NO_SCORE = -1
 
 
 def query_inputs(hits: DataFrame, regions: int) -> DataFrame:
@@ -18,6 +20,18 @@ def query_inputs(hits: DataFrame, regions: int) -> DataFrame:
     return hits.select(doc_region.alias("region"), "doc_id", F.struct(*ADDRESS).alias("hit_addr"))
 
 
+def queue_inputs(hits: DataFrame, regions: int, seq: int = 0) -> DataFrame:
+    """Inputs of stored.score_query: a hit's document, routed, and the hit's address."""
+    doc_region = hashing.region_of(hashing.key_hash(F.col("doc_id").cast("string")), regions)
+    return hits.select(doc_region.alias("region"), F.lit(seq).cast("long").alias("seq"), "doc_id", F.struct("region", "word_oid").alias("address"))
+
+
+def store(scores: DataFrame, group: TableGroup) -> GroupStore:
+    """Scores (doc_id, score), sliced by the document."""
+    region = hashing.region_of(hashing.key_hash(F.col("doc_id").cast("string")), group.regions)
+    return GroupStore(scores.sparkSession, group, sort={"scores": ["doc_id"]}).create({"scores": scores.select(region.alias("region"), "doc_id", "score")})
+
+
 def query(scores: DataFrame, batch: DataFrame) -> DataFrame:
     """(hit_addr, score, seq): inputs of the fill. scores: (doc_id, score); missing ones are NO_SCORE."""
     return batch.join(scores.select("doc_id", "score"), "doc_id", "left").select("hit_addr", F.coalesce("score", F.lit(NO_SCORE)).cast("long").alias("score"))

@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import re
+import threading
 from collections.abc import Iterator
 from contextlib import contextmanager
 
@@ -12,22 +13,33 @@ from pyspark.sql import functions as F
 from copart.functions import oid as oids
 
 
+_inside = [0]
+_lock = threading.Lock()
+_before: dict[str, str | None] = {}
+
+
 @contextmanager
 def co_sliced(spark: SparkSession) -> Iterator[None]:
     """Joins on (slot, key) of tables bucketed by slot run without an exchange inside this block.
 
     The setting must not be left on for a whole session: with it Spark 4.1 takes a union of frames that are partitioned
     by different keys for co-partitioned, and an aggregate over them goes wrong. Unions claim no partitioning in here.
+    Several threads may be inside; the last one out restores the settings.
     """
     wanted = {"spark.sql.requireAllClusterKeysForCoPartition": "false", "spark.sql.unionOutputPartitioning": "false"}
-    before = {k: spark.conf.get(k, None) for k in wanted}
-    try:
+    with _lock:
+        if not _inside[0]:
+            _before.update({k: spark.conf.get(k, None) for k in wanted})
+        _inside[0] += 1
         for k, v in wanted.items():
             spark.conf.set(k, v)
+    try:
         yield
     finally:
-        for k, v in before.items():
-            spark.conf.set(k, v) if v is not None else spark.conf.unset(k)
+        with _lock:
+            _inside[0] -= 1
+            for k, v in _before.items() if not _inside[0] else ():
+                spark.conf.set(k, v) if v is not None else spark.conf.unset(k)
 
 
 def text(df: DataFrame) -> str:

@@ -105,19 +105,42 @@ def as_of(spark: SparkSession, base: str, version: int | None = None) -> DataFra
 # Long lists. A row holds one bounded chunk, so a popular item never becomes one giant cell.
 
 
-def chunked(rows: DataFrame, key: list[str], order: str, member: str, chunk: int = 64) -> DataFrame:
-    """(key, chunk_no, members): members of a key in order, `chunk` to a row."""
-    at = F.row_number().over(Window.partitionBy(*key).orderBy(order)) - 1
-    numbered = rows.withColumn("__at", at).withColumn("chunk_no", F.floor(F.col("__at") / chunk).cast("int"))
+def _running(rows: DataFrame, key: list[str], order: str, n: str, step: int = 4096) -> DataFrame:
+    """rows with `__begin`, the sum of n over those of their key that come before. Sums of runs of `step` order values are
+    summed first, so one window has as many rows as a key has runs, and another those of a run."""
+    rows = rows.withColumn("__run", F.floor(F.col(order) / step).cast("long"))
+    runs = rows.groupBy(*key, "__run").agg(F.sum(n).alias("__n"))
+    before = F.coalesce(F.sum("__n").over(Window.partitionBy(*key).orderBy("__run").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
+    runs = runs.select(*key, "__run", before.alias("__before"))
+    inside = F.coalesce(F.sum(n).over(Window.partitionBy(*key, "__run").orderBy(order).rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
+    rows = rows.withColumn("__inside", inside).join(runs, [*key, "__run"])
+    return rows.withColumn("__begin", F.col("__before") + F.col("__inside")).drop("__run", "__before", "__inside")
+
+
+def numbered(rows: DataFrame, key: list[str], order: str, step: int, name: str) -> DataFrame:
+    """rows with their number (from 0) in their key by an order of whole numbers, all different in a key.
+
+    Counts of runs of `step` order values are summed up first: no task sorts a popular key's rows, and without a key no
+    task sees more than a row for 4,096 runs.
+    """
+    rows = rows.withColumn("__run", F.floor(F.col(order) / step).cast("long"))
+    runs = rows.groupBy(*key, "__run").agg(F.count(F.lit(1)).alias("__n"))
+    runs = _running(runs.withColumnRenamed("__run", "__at"), key, "__at", "__n").select(*key, F.col("__at").alias("__run"), "__begin")
+    inside = F.row_number().over(Window.partitionBy(*key, "__run").orderBy(order)) - 1
+    return rows.withColumn("__inside", inside).join(runs, [*key, "__run"]).withColumn(name, F.col("__begin") + F.col("__inside")).drop("__run", "__inside", "__begin")
+
+
+def chunked(rows: DataFrame, key: list[str], order: str, member: str, chunk: int = 64, step: int = 4096) -> DataFrame:
+    """(key, chunk_no, members): members of a key in order, `chunk` to a row. step: see numbered."""
+    at = numbered(rows, key, order, step, "__at").withColumn("chunk_no", F.floor(F.col("__at") / chunk).cast("int"))
     inside = F.sort_array(F.collect_list(F.struct("__at", member)))
-    return numbered.groupBy(*key, "chunk_no").agg(F.transform(inside, lambda x: x[member]).alias("members"))
+    return at.groupBy(*key, "chunk_no").agg(F.transform(inside, lambda x: x[member]).alias("members"))
 
 
 def flatten(chunks: DataFrame, key: list[str]) -> DataFrame:
     """(key, at, member): the lists of chunks as rows, at their places in the whole list."""
-    sized = chunks.withColumn("__n", F.size("members"))
-    begin = F.coalesce(F.sum("__n").over(Window.partitionBy(*key).orderBy("chunk_no").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
-    rows = sized.withColumn("__begin", begin).select(*key, "__begin", F.posexplode("members").alias("__at", "member"))
+    begins = _running(chunks.select(*key, "chunk_no", F.size("members").alias("__size")), key, "chunk_no", "__size").select(*key, "chunk_no", "__begin")
+    rows = chunks.join(begins, [*key, "chunk_no"]).select(*key, "__begin", F.posexplode("members").alias("__at", "member"))
     return rows.select(*key, (F.col("__begin") + F.col("__at")).alias("at"), "member")
 
 
@@ -126,6 +149,27 @@ def compact(chunks: DataFrame, key: list[str], chunk: int = 64) -> DataFrame:
     return chunked(flatten(chunks, key), key, "at", "member", chunk)
 
 
+def pointers(chunks: DataFrame, key: list[str]) -> DataFrame:
+    """(key, first_chunk, last_chunk, n_chunks, n_members): where an object's record finds its list."""
+    return chunks.groupBy(*key).agg(F.min("chunk_no").alias("first_chunk"), F.max("chunk_no").alias("last_chunk"), F.count(F.lit(1)).cast("int").alias("n_chunks"), F.sum(F.size("members")).alias("n_members"))
+
+
+def compact_with_pointers(chunks: DataFrame, info: DataFrame, key: list[str], chunk: int = 64) -> tuple[DataFrame, DataFrame]:
+    """Compacted chunks, and info (key, pointers, more columns) with pointers to them. Both are of the key's region."""
+    dense = compact(chunks, key, chunk)
+    fresh = pointers(dense, key)
+    return dense, info.drop(*[c for c in fresh.columns if c not in key]).join(fresh, key, "left")
+
+
+def gap_chunks(chunks: DataFrame, key: list[str]) -> DataFrame:
+    """(key, chunk_no, gaps) of chunks of ascending ids: the first gap of a chunk is from the last id of the chunk before.
+    The window runs over one number a chunk."""
+    last = chunks.select(*key, "chunk_no", F.element_at("members", -1).alias("__last"))
+    last = last.select(*key, "chunk_no", F.coalesce(F.lag("__last").over(Window.partitionBy(*key).orderBy("chunk_no")), F.lit(0)).alias("__base"))
+    gaps = F.transform("members", lambda x, i: x - F.when(i == 0, F.col("__base")).otherwise(F.element_at("members", i)))
+    return chunks.join(last, [*key, "chunk_no"]).select(*key, "chunk_no", gaps.alias("gaps"))
+
+
 def delta_encode(sorted_ids: Column | str) -> Column:
     """The first id and then the gaps."""
     a = F.col(sorted_ids) if isinstance(sorted_ids, str) else sorted_ids
