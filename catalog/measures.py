@@ -14,7 +14,7 @@ from copart.functions import hashing, text
 from copart.functions import oid as oids
 from copart.operators import hits, links
 from copart.placement import assign
-from copart.runner import BulkBuild, HostOrdered, PlainShuffle, RegionBatched, SingleRegion, named
+from copart.runner import BulkBuild, HostOrdered, PlainShuffle, RegionBatched, SingleRegion, Stored, named
 from copart.sources import table
 from copart.state import staged
 
@@ -83,11 +83,11 @@ def growth_fit(s, d):
 
 @query(f"""WITH {TOK}, h AS (SELECT DISTINCT word, doc_id FROM tok)
 SELECT mode, (SELECT count(*) FROM h) AS n_rows, 0::BIGINT AS n_diff
-FROM (SELECT unnest(['region_batched', 'short_drains', 'single_region', 'host_ordered', 'bulk_build', 'plain_shuffle']) AS mode)""")
+FROM (SELECT unnest(['stored', 'region_batched', 'short_drains', 'single_region', 'host_ordered', 'bulk_build', 'plain_shuffle']) AS mode)""")
 def mode_equivalence(s, d):
     inputs = staged(hits.inputs(toks(s, d)))
     drains = RegionBatched(64, max_batch=max(1, -(-inputs.count() // 3)))
-    return compared(inputs, {"region_batched": RegionBatched(64), "short_drains": drains, "single_region": SingleRegion(), "host_ordered": HostOrdered(), "bulk_build": BulkBuild(), "plain_shuffle": PlainShuffle(64)})
+    return compared(inputs, {"stored": Stored(64), "region_batched": RegionBatched(64), "short_drains": drains, "single_region": SingleRegion(), "host_ordered": HostOrdered(), "bulk_build": BulkBuild(), "plain_shuffle": PlainShuffle(64)})
 
 
 def compared(inputs, modes):
@@ -101,37 +101,51 @@ def compared(inputs, modes):
     return union(out)
 
 
-def traces(s, d):
-    """Word accesses of hit building: each of (word, document) reads its word's record."""
+def accesses(s, d):
+    """(seq, oid): each (word, document) uses its word's record and list."""
     inputs = hits.inputs(toks(s, d)).select("doc_id", "word", "seq")
     names = hits.lexicon(toks(s, d)).select("word", "oid")
-    access = staged(inputs.join(names, "word").select("seq", "oid"))
-    return union([iotrace.trace(access, 64, NODES, mode=m) for m in ("batched", "immediate")])
+    return staged(inputs.join(names, "word").select("seq", "oid"))
+
+
+def traces(s, d):
+    rows = accesses(s, d)
+    return union([iotrace.trace(rows, 64, NODES, mode=m) for m in ("batched", "immediate")])
+
+
+def reads(s, d):
+    rows = accesses(s, d)
+    return staged(union([iotrace.reads(rows, 64, NODES, mode=m) for m in ("batched", "immediate")])), rows.count()
 
 
-TRACE = f"""{WORDS}, acc AS (SELECT doc_id, word, min(seq) AS seq FROM tok GROUP BY doc_id, word),
-b AS (SELECT acc.seq, region AS slice, (oid & 1099511627775) // 16 AS block, region * 4 // 64 AS node FROM acc JOIN words USING (word)),
-t AS (SELECT 'batched' AS mode, node, slice, block, row_number() OVER (PARTITION BY node ORDER BY slice, seq, block) AS seq FROM b
-  UNION ALL SELECT 'immediate', node, slice, block, row_number() OVER (PARTITION BY node ORDER BY seq, block) FROM b),
-l AS (SELECT *, lag(slice) OVER w AS ps, lag(block) OVER w AS pb FROM t WINDOW w AS (PARTITION BY mode, node ORDER BY seq))"""
-NEXT = "coalesce(slice = ps AND block BETWEEN pb AND pb + 1, false)"
-SAME = "coalesce(slice = ps AND block = pb, false)"
+READS = f"""{WORDS}, acc AS (SELECT tok.doc_id, word, min(tok.seq) AS seq FROM tok GROUP BY tok.doc_id, word),
+b AS (SELECT acc.seq, region AS slice, oid & 1099511627775 AS loc, region * 4 // 64 AS node FROM acc JOIN words USING (word)),
+r AS (SELECT node, slice, max(loc) // 16 AS last, (count(*) + 63) // 64 AS queue FROM b GROUP BY node, slice),
+bat AS (SELECT node, slice, 0 AS tab, unnest(range(0, last + 1)) AS block FROM r UNION ALL SELECT node, slice, 1, unnest(range(0, queue)) FROM r
+  UNION ALL SELECT DISTINCT node, slice, 2, loc // 4 FROM b),
+one AS (SELECT node, seq, slice, 0 AS tab, loc // 16 AS block FROM b UNION ALL SELECT node, seq, slice, 2, loc // 4 FROM b),
+held AS (SELECT *, lag(slice) OVER w AS hs, lag(block) OVER w AS hb FROM one WINDOW w AS (PARTITION BY node, tab ORDER BY seq)),
+t AS (SELECT 'batched' AS mode, node, row_number() OVER (PARTITION BY node ORDER BY slice, tab, block) AS seq, tab, slice, block FROM bat
+  UNION ALL SELECT 'immediate', node, seq * 4 + tab, tab, slice, block FROM held WHERE NOT coalesce(slice = hs AND block = hb, false)),
+l AS (SELECT *, lag(tab) OVER w AS pt, lag(slice) OVER w AS ps, lag(block) OVER w AS pb FROM t WINDOW w AS (PARTITION BY mode, node ORDER BY seq))"""
+NEXT = "coalesce(tab = pt AND slice = ps AND block BETWEEN pb AND pb + 1, false)"
 
 
-@query(f"""WITH {TRACE} SELECT mode, count(*) AS n_access, sum((NOT {SAME})::INT)::BIGINT AS n_loads, round(count(*) / sum((NOT {SAME})::INT), 4) AS reuse FROM l GROUP BY mode""")
+@query(f"""WITH {READS} SELECT mode, (SELECT 2 * count(*) FROM acc) AS n_access, count(*) AS n_reads, round((SELECT 2 * count(*) FROM acc) / count(*), 4) AS reuse FROM l GROUP BY mode""")
 def trace_reuse(s, d):
-    return iotrace.reuse(traces(s, d))
+    rows, n = reads(s, d)
+    return iotrace.reuse(rows, n)
 
 
-@query(f"WITH {TRACE} SELECT mode, count(*) AS n_reads, sum({NEXT}::INT)::BIGINT AS n_seq, round(100.0::DOUBLE * sum({NEXT}::INT) / count(*), 4) AS pct FROM l GROUP BY mode")
+@query(f"WITH {READS} SELECT mode, count(*) AS n_reads, sum({NEXT}::INT)::BIGINT AS n_seq, round(100.0::DOUBLE * sum({NEXT}::INT) / count(*), 4) AS pct FROM l GROUP BY mode")
 def sequential_share(s, d):
-    return iotrace.seq_share(traces(s, d))
+    return iotrace.seq_share(reads(s, d)[0])
 
 
-@query(f"""WITH {TRACE}, m AS (SELECT mode, floor((CASE WHEN {NEXT} THEN 0.0::DOUBLE ELSE 9.0 END + 4096 / 30e6 * 1000) / 1.0)::INTEGER AS bin_ms FROM l)
+@query(f"""WITH {READS}, m AS (SELECT mode, floor((CASE WHEN {NEXT} THEN 0.0::DOUBLE ELSE 9.0 END + 4096 / 30e6 * 1000) / 1.0)::INTEGER AS bin_ms FROM l)
 SELECT mode, bin_ms, count(*) AS n_reads, round(100.0::DOUBLE * count(*) / sum(count(*)) OVER (PARTITION BY mode), 4) AS pct FROM m GROUP BY mode, bin_ms""")
 def read_latency_histogram(s, d):
-    return iotrace.latency_histogram(traces(s, d))
+    return iotrace.latency_histogram(reads(s, d)[0])
 
 
 @query()
@@ -139,6 +153,24 @@ def trace_misses(s, d):
     return iotrace.lru_misses(traces(s, d), [16, 64, 256, 1024, 4096])
 
 
+@query()
+def mode_memory_grid(s, d):
+    """Mode, regions a node, memory and size of the set: misses of the meter, and the operations a second that they allow at
+    9 ms a seek (an operation without a miss takes `cost.HIT_MS`)."""
+    rows = hits.inputs(toks(s, d)).select("doc_id", "word", "seq")
+    names = hits.lexicon(toks(s, d)).select("word", "oid")
+    rows = staged(prefixes(rows.join(names, "word").select("doc_id", "seq", "oid"), "doc_id"))
+    out = []
+    for upto in sorted(r[0] for r in rows.select("prefix").distinct().collect()):  # four
+        part = rows.filter(F.col("prefix") == upto).select("seq", "oid")
+        n = part.count()
+        for mode in ("batched", "immediate"):
+            got = iotrace.lru_misses(iotrace.trace(part, 64, NODES, mode=mode), [45, 256, 4096])
+            ms = cost.HIT_MS + F.col("misses") / n * 9.0
+            out.append(got.select("mode", F.lit(64 // NODES if mode == "batched" else 1).alias("regions_a_node"), F.col("capacity").alias("memory_blocks"), F.lit(upto).cast("long").alias("prefix_docs"), F.lit(n).cast("long").alias("n_ops"), "misses", F.round(1000 / ms, 2).alias("ops_per_s")))
+    return union(out)
+
+
 # Balance
 
 

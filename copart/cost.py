@@ -7,6 +7,8 @@ from dataclasses import dataclass
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+#: Milliseconds of an operation whose blocks are in memory: 5,200 a second.
+HIT_MS = 1000 / 5200
 PARAMS = "scenario string, n int, d_bytes double, m_bytes double, seek_s double, rate double, ops double, input_bytes double"
 
 

@@ -4,6 +4,8 @@ from __future__ import annotations
 
 from collections import OrderedDict
 
+import random
+
 import pytest
 from pyspark.sql import functions as F
 
@@ -12,7 +14,7 @@ from copart.functions import hashing, text
 from copart.functions import oid as oids
 from copart.model import Operation, TableGroup, validate_single_region
 from copart.operators import crawl, hits, links, rank, scores, search
-from copart.runner import BulkBuild, HostOrdered, Immediate, PlainShuffle, RegionBatched, SingleRegion, named, run_chain
+from copart.runner import BulkBuild, HostOrdered, Immediate, PlainShuffle, RegionBatched, SingleRegion, Stored, named, run_chain
 
 GROUP = TableGroup("word", 4)
 
@@ -74,7 +76,7 @@ def test_modes_agree(spark):
     inputs = hits.inputs(text.tokens(docs)).cache()
     base = named(BulkBuild(4).run(GROUP, inputs))
     assert {(r.word, r.doc_id): r.positions for r in base.collect()} == {("b", 1): "0", ("a", 1): "1,2", ("a", 2): "0", ("c", 2): "1", ("a", 5): ",".join(map(str, range(20)))}
-    for mode in (RegionBatched(1), RegionBatched(4), RegionBatched(16), RegionBatched(4, max_batch=2), SingleRegion(), Immediate(4), HostOrdered(), PlainShuffle(4)):
+    for mode in (Stored(4), Stored(4, max_batch=3), RegionBatched(1), RegionBatched(4), RegionBatched(16), RegionBatched(4, max_batch=2), SingleRegion(), Immediate(4), HostOrdered(), PlainShuffle(4)):
         assert verify.same(base, named(mode.run(GROUP, inputs)))
     a, b = BulkBuild(4).run(GROUP, inputs), RegionBatched(4, max_batch=2).run(GROUP, inputs)
     assert verify.same(a.registry.select("key_text", "oid"), b.registry.select("key_text", "oid")) and b.drains > 1
@@ -139,7 +141,7 @@ def test_lru_meter(spark):
     rows = spark.createDataFrame([("m", 0, k, 0, b) for k, b in enumerate(trace)], "mode string, node int, seq long, slice int, block long")
     got = {r.capacity: r.misses for r in iotrace.lru_misses(rows, [1, 2, 3, 9]).collect()}
     assert got == {c: brute(c) for c in (1, 2, 3, 9)} and got[9] == len(set(trace)) and isinstance(OrderedDict(), dict)
-    share = iotrace.seq_share(rows).first()
+    share = iotrace.seq_share(rows.withColumn("tab", F.lit(0))).first()
     assert (share.n_reads, share.n_seq) == (20, sum(0 <= b - a <= 1 for a, b in zip(trace, trace[1:], strict=False)))
 
 
@@ -148,8 +150,33 @@ def test_batched_reads_are_sequential_and_hit(spark):
     rows = iotrace.trace(access, 8, 2, mode="batched").union(iotrace.trace(access, 8, 2, mode="immediate"))
     misses = {(r.mode, r.capacity): r.misses for r in iotrace.lru_misses(rows, [30, 400]).collect()}
     assert misses["batched", 30] * 5 < misses["immediate", 30] and misses["batched", 400] == misses["immediate", 400]
-    share = {r.mode: r.pct for r in iotrace.seq_share(rows).collect()}
-    assert share["batched"] >= share["immediate"]
+    found = iotrace.reads(access, 8, 2, mode="batched").union(iotrace.reads(access, 8, 2, mode="immediate"))
+    share = {r.mode: r.pct for r in iotrace.seq_share(found).collect()}
+    assert share["batched"] > 90 and share["immediate"] < 10
+    n = {r.mode: r["count"] for r in found.groupBy("mode").count().collect()}
+    assert n["batched"] < n["immediate"] / 5
+    slow = {(r.mode, r.bin_ms): r.pct for r in iotrace.latency_histogram(found).collect()}
+    assert slow["batched", 0] > 90 and slow["immediate", 9] > 90
+
+
+def test_reads_by_hand(spark):
+    """One node, two slices; records of 16, lists of 4 and inputs of 64 a block."""
+    access = spark.createDataFrame([(1, 5), (2, (1 << 40) + 20), (3, 6), (4, 7), (5, (1 << 40) + 1)], "seq long, oid long")
+    rows = lambda mode: [(r.tab, r.slice, r.block) for r in iotrace.reads(access, 2, 1, mode=mode).orderBy("seq").collect()]
+    assert rows("batched") == [(0, 0, 0), (1, 0, 0), (2, 0, 1), (0, 1, 0), (0, 1, 1), (1, 1, 0), (2, 1, 0), (2, 1, 5)]
+    assert rows("immediate") == [(0, 0, 0), (2, 0, 1), (0, 1, 1), (2, 1, 5), (0, 0, 0), (2, 0, 1), (0, 1, 0), (2, 1, 0)]
+
+
+def test_lag_over_runs(spark):
+    rng = random.Random(3)
+    rows = [(k % 3, s, rng.randrange(9)) for k, s in enumerate(sorted(rng.sample(range(1000), 200)))]
+    got = iotrace.lagged(spark.createDataFrame(rows, "k int, s long, v int"), ["k"], "s", ["v"], step=50).collect()
+    last: dict[int, int] = {}
+    want = []
+    for k, s, v in rows:
+        want.append((k, s, v, last.get(k)))
+        last[k] = v
+    assert sorted(tuple(r) for r in got) == sorted(want)
 
 
 def test_slots_and_bucket_files(spark):
