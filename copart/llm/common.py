@@ -3,11 +3,7 @@
 from __future__ import annotations
 
 import gc
-import os
-import re
-import tempfile
 import uuid
-import zipfile
 from collections.abc import Iterator
 
 import numpy as np
@@ -15,6 +11,10 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from copart.state import shared_dir, ship_package, staged
+
+__all__ = ["shared_dir", "ship_package", "staged"]
+
 #: A set of ids is broadcast up to this many rows (8 bytes each); beyond it the join shuffles.
 BROADCAST_IDS = 1_000_000
 #: Text is worked on in pieces of about so many bytes; a longer document is one piece.
@@ -22,46 +22,6 @@ CHUNK_BYTES = 1 << 20
 #: Bytes of text that come to the driver for fitting a model.
 SAMPLE_BYTES = 64 << 20
 
-_shipped: set[str] = set()
-
-
-def ship_package(spark: SparkSession) -> None:
-    """Makes this package importable in Python workers wherever the driver was started."""
-    sc = spark.sparkContext
-    if sc.applicationId in _shipped:
-        return
-    top = os.path.dirname(os.path.dirname(os.path.abspath(__file__)))
-    if os.path.isdir(top):
-        path = os.path.join(tempfile.mkdtemp(), "copart_package.zip")
-        with zipfile.ZipFile(path, "w") as z:
-            for folder, _, names in os.walk(top):
-                for name in names:
-                    if name.endswith(".py"):
-                        full = os.path.join(folder, name)
-                        z.write(full, os.path.relpath(full, os.path.dirname(top)))
-        sc.addPyFile(path)
-    _shipped.add(sc.applicationId)
-
-
-def shared_dir(spark: SparkSession) -> str:
-    """The folder named by spark.checkpoint.dir; a temporary one is set only on one machine, if the session names none."""
-    sc = spark.sparkContext
-    named = sc.getConf().get("spark.checkpoint.dir") or spark.conf.get("spark.checkpoint.dir", None) or sc.getCheckpointDir()
-    if not named:
-        if not re.fullmatch(r"local(\[.*\])?", sc.master):
-            raise ValueError("spark.checkpoint.dir must name a folder that all executors share")
-        named = os.path.join(tempfile.gettempdir(), "checkpoints")
-    if not sc.getCheckpointDir():
-        sc.setCheckpointDir(named)
-    return named
-
-
-def staged(df: DataFrame) -> DataFrame:
-    """df, computed once and kept in the shared folder; lineage ends there, and Spark's cleaner removes it."""
-    shared_dir(df.sparkSession)
-    return df.checkpoint(eager=True)
-
-
 def release(spark: SparkSession) -> None:
     """Asks the driver for a collection, upon which Spark's cleaner removes the shuffle files of frames that are gone."""
     gc.collect()
@@ -84,6 +44,11 @@ def fresh(df: DataFrame, name: str) -> str:
     return name
 
 
+def small(df: DataFrame, bound: int = BROADCAST_IDS) -> DataFrame:
+    """The staged df, to be broadcast while a count shows that it has at most `bound` rows; beyond it joins shuffle."""
+    return F.broadcast(df) if df.count() <= bound else df
+
+
 def join_ids(df: DataFrame, key: str, ids: DataFrame, how: str, bound: int = BROADCAST_IDS) -> DataFrame:
     """Rows of df whose key is (how=left_semi) or isn't (left_anti) in the one-column, staged table ids.
 

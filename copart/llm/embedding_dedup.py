@@ -24,12 +24,14 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from copart.llm.common import components, ship_package, staged, table
+from copart.llm.common import components, ship_package, small, staged, table
 
 LEAST = 0.98
 #: Classes at home in a cell that stays whole, pivots of a cell that is split, rows they are chosen from (about), rows of
 #: a block, comparisons that a row in a cell costs beside its own, and the share of a cell's cost that a split may have.
 CELL_ROWS, PIVOTS, CHOICE, BLOCK, ROW_COST, SAVES = 2000, 16, 256, 4000, 500, 0.5
+#: Cells (some hundred bytes each) and cells with pivots (some ten kilobytes) that are broadcast at most.
+CELLS, PIVOT_CELLS = 100_000, 2000
 _SLACK = 1e-9
 
 
@@ -136,13 +138,13 @@ def _split(placed: DataFrame, radius: float, cell_rows: int) -> DataFrame:
     done = None
     while True:
         sizes = placed.groupBy(*key).agg(F.sum(F.col("home").cast("long")).alias("homes"), F.count(F.lit(1)).alias("all"))
-        large = staged(sizes.filter(F.col("homes") > cell_rows))
+        large = small(staged(sizes.filter(F.col("homes") > cell_rows)), CELLS)
         if large.isEmpty():
             return placed if done is None else done.union(placed)
         rest = placed.join(large, key, "left_anti").select(*names)
         rows = placed.join(large, key)
         some = rows.filter(F.col("home") & (F.pmod(F.xxhash64("rep", "cell"), F.ceil(F.col("homes") / F.lit(CHOICE))) == 0)).select(*key, "vector")
-        pivots = staged(some.groupBy(*key).applyInArrow(_choose, "label string, dims int, cell long, pivots array<double>"))
+        pivots = small(staged(some.groupBy(*key).applyInArrow(_choose, "label string, dims int, cell long, pivots array<double>")), PIVOT_CELLS)
         salts = F.ceil(F.col("all") / F.lit(BLOCK))
         lead = pivots.join(large, key).select(*key, F.explode(F.sequence(F.lit(0).cast("long"), salts - 1)).alias("salt"), F.lit(0).alias("kind"), "pivots", F.lit(None).cast("boolean").alias("home"), F.lit(None).cast("long").alias("rep"), F.lit(None).cast("long").alias("n"), F.lit(None).cast(inner).alias("vector"))
         rows = rows.join(pivots.select(*key), key, "left_semi")
@@ -150,8 +152,8 @@ def _split(placed: DataFrame, radius: float, cell_rows: int) -> DataFrame:
         met = lead.union(body).repartition(*key, "salt").sortWithinPartitions(*key, "salt", "kind")
         dealt = staged(met.mapInArrow(lambda it: _assign(it, radius), f"label string, dims int, cell long, parent long, home boolean, rep long, n long, far double, vector {inner}"))
         after = dealt.groupBy("label", "dims", "parent", "cell").agg(F.sum(F.col("home").cast("double")).alias("h"), F.count(F.lit(1)).alias("m")).groupBy("label", "dims", F.col("parent").alias("cell")).agg(F.sum((F.col("h") + ROW_COST) * F.col("m")).alias("after"))
-        good = staged(large.join(after, key).filter(F.col("after") <= SAVES * (F.col("homes") + ROW_COST) * F.col("all")).select(*key))
-        kept = placed.join(large.join(good, key, "left_anti"), key, "left_semi").select(*names)
+        good = small(staged(large.join(after, key).filter(F.col("after") <= SAVES * (F.col("homes") + ROW_COST) * F.col("all")).select(*key)), CELLS)
+        kept = placed.join(small(staged(large.join(good, key, "left_anti")), CELLS), key, "left_semi").select(*names)
         done = rest.union(kept) if done is None else done.union(rest).union(kept)
         done, placed = staged(done), dealt.join(good.withColumnRenamed("cell", "parent"), ["label", "dims", "parent"], "left_semi").select(*names)
 
@@ -175,7 +177,7 @@ def near_duplicates(df: DataFrame, least: float = LEAST, id_col: str = "vec_id",
     blocks = lambda rows: F.ceil(rows / F.lit(BLOCK)).cast("int")
     rings = placed.groupBy(*key, "ring").agg(blocks(F.sum(F.col("home").cast("int"))).alias("homes"), blocks(F.count(F.lit(1))).alias("all"))
     rings = rings.groupBy(*key).agg(F.collect_list(F.struct("ring", "homes")).alias("homes"), F.collect_list(F.struct("ring", "all")).alias("alls"))  # some 2 / r rings
-    placed = placed.join(rings.select(*key, F.map_from_entries("homes").alias("homes"), F.map_from_entries("alls").alias("alls")), key)
+    placed = placed.join(small(staged(rings.select(*key, F.map_from_entries("homes").alias("homes"), F.map_from_entries("alls").alias("alls"))), CELLS), key)
     near = lambda name: F.explode(F.sequence(F.col("ring") - 1, F.col("ring") + 1)).alias(name)
     left = placed.filter("home").select(*key, F.col("ring").alias("r"), F.pmod(F.xxhash64("rep"), F.col("homes")[F.col("ring")]).cast("int").alias("h"), near("s"), "alls", "rep", "n", "vector")
     left = left.filter(F.col("alls")[F.col("s")] > 0).select(*key, "r", "h", "s", F.explode(F.sequence(F.lit(0), F.col("alls")[F.col("s")] - 1)).alias("o"), F.lit(0).alias("side"), "rep", "n", "vector")
