@@ -10,15 +10,15 @@ bits the other node has. The dual traversal has three parts:
 
 1. Each block against itself, down its levels; remaining leaf pairs are verified on their whole sets of 64-bit tokens.
    Some leaves of each group found go on to blocks of such leaves, in another order, as long as groups grow together.
-2. Every two blocks of fitting sizes: one side is opened, its sets meet the other's root. Groups of links found so far
+2. Every two blocks of fitting sizes: one side is opened, its sets wait in slices while the others' roots pass by. Groups of links found so far
    are nodes' marks: a set meets only blocks that hold another group, and the smaller of two groups looks for the
    larger, so a large group of near copies isn't compared with itself again.
-3. Surviving sets meet the block's leaves; the pairs left are verified on whole sets, unless they are linked already.
+3. Surviving sets meet the block's leaves; those left on either side meet as whole sets, whose overlaps are counted.
+   What is passed on is sets, never pairs.
 
 Nothing but these bounds decides which pairs are compared: the order only makes nodes alike. Work of part 2 is quadratic
 in the number of sets of about one size, with a constant of some tenths of a microsecond for a set and a block of up to
-512 sets. Blocks meet in tiles (a run of blocks, a run of sets), so no task gathers a group, and what a tile holds is bounded by
-tokens.
+512 sets. What a slice, a block and a turn of sets at a block's leaves hold is bounded by tokens, so no task gathers a group.
 
 Null and empty texts, and texts without words, have no shingles and link with nothing. A text of fewer words than a
 shingle is one shingle. Rows that share an id are one document; rows with a null id get a null component. Columns other
@@ -35,12 +35,14 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from copart.llm.common import BROADCAST_IDS, Forest, components, fmix, join_ids, pieces, shingles_of, ship_package, staged, table, words_of
+from copart.llm.common import BROADCAST_IDS, Forest, components, fmix, join_ids, pieces, release, shingles_of, ship_package, small, staged, table, words_of
 
 SHINGLE, LEAST = 5, 0.75
-#: Children of a node, tokens and classes of a block at most, full blocks of a group, groups of a column of roots and of a
-#: slice of sets that meet in one task, and tokens of the sets that meet a block's leaves at once.
-FANOUT, BLOCK_TOKENS, BLOCK_SETS, GROUP_BLOCKS, COLUMN, SLICE, MEET_TOKENS = 8, 1 << 16, 512, 16, 16, 16, 1 << 20
+#: Children of a node, tokens and classes of a block at most, full blocks of a group, groups of a slice of sets that wait for
+#: roots in one task, and tokens of the sets that meet a block's leaves at once.
+FANOUT, BLOCK_TOKENS, BLOCK_SETS, GROUP_BLOCKS, SLICE, MEET_TOKENS = 8, 1 << 16, 512, 16, 16, 1 << 20
+#: Bytes of roots that are looked up side by side.
+ROOT_BYTES = 1 << 21
 #: Ratio of sizes inside a run of blocks, leaves that stand for a group in the next round, bits of a root at least, and
 #: bytes of a place in a root's map.
 BAND, HEADS, ROOT_BITS, PLACE_BYTES = 1.15, 4, 18, 3
@@ -144,37 +146,28 @@ def linked(sets: list[np.ndarray], tree: Tree, least: float, forest: Forest) ->
 
 
 class Roots:
-    """Blocks' roots side by side, so that one look-up of a token asks all of them."""
+    """Blocks' roots of one width side by side, so that one look-up of a token asks all of them."""
 
     def __init__(self, rows: list[dict]):
-        rows = sorted(rows, key=lambda r: (len(r["root"]), r["block"]))
         self.block, self.low, self.high, self.group, self.most, self.next = (np.array([r[c] for r in rows], np.int64) for c in ("block", "low", "high", "group", "most", "next"))
-        self.parts: list[tuple[int, int, int, np.ndarray]] = []
-        at = 0
-        while at < len(rows):
-            size = len(rows[at]["root"])
-            to = at + 1
-            while to < len(rows) and len(rows[to]["root"]) == size and to - at < max(1, (1 << 23) // size):
-                to += 1
-            maps = np.unpackbits(np.frombuffer(b"".join(r["root"] for r in rows[at:to]), np.uint8).reshape(to - at, size), axis=1)
-            self.parts.append((at, to, (8 * size).bit_length() - 1, np.ascontiguousarray(maps.T)))
-            at = to
+        size = len(rows[0]["root"])
+        self.bits = (8 * size).bit_length() - 1
+        self.maps = np.ascontiguousarray(np.unpackbits(np.frombuffer(b"".join(r["root"] for r in rows), np.uint8).reshape(len(rows), size), axis=1).T)
 
     def partners(self, places: np.ndarray, n: int, own: int, group: int, members: int, least: float) -> np.ndarray:
         """Blocks that may hold a partner of another group for a set of n tokens, of which `places` are looked up."""
         other = np.where(self.group != group, self.most, self.next)
         fits = (other > members) | (other == members) & (self.block > own)
         fits &= (self.block != own) & (self.high >= least * n - 1e-9) & (least * self.low <= n + 1e-9)
-        for at, to, bits, maps in self.parts:
-            some = np.flatnonzero(fits[at:to])
-            if not len(some):
-                continue
-            a, b = int(some[0]), int(some[-1]) + 1
-            rows = maps[places >> (8 * PLACE_BYTES - bits), a:b]
-            found = np.zeros(b - a, np.int64)
-            for k in range(0, len(rows), 255):
-                found += np.add.reduce(rows[k : k + 255], axis=0, dtype=np.uint8)
-            fits[at + a : at + b] &= found >= len(places) - (n - needed(n, self.low[at + a : at + b], least))
+        some = np.flatnonzero(fits)
+        if not len(some):
+            return some
+        a, b = int(some[0]), int(some[-1]) + 1
+        rows = self.maps[places >> (8 * PLACE_BYTES - self.bits), a:b]
+        found = np.zeros(b - a, np.int64)
+        for k in range(0, len(rows), 255):
+            found += np.add.reduce(rows[k : k + 255], axis=0, dtype=np.uint8)
+        fits[a:b] &= found >= len(places) - (n - needed(n, self.low[a:b], least))
         return self.block[fits]
 
 
@@ -197,7 +190,8 @@ def _rows(batches: Iterator[pa.RecordBatch], n: int) -> Iterator[tuple[tuple, It
 
     def each():
         for b in batches:
-            yield from b.to_pylist()
+            for at in range(0, len(b), 1000):
+                yield from b.slice(at, 1000).to_pylist()
 
     keys: list[str] = []
 
@@ -311,30 +305,44 @@ def with_tokens(source: DataFrame, of: DataFrame, k: int) -> DataFrame:
 
 
 def _look(batches: Iterator[pa.RecordBatch], least: float) -> Iterator[pa.RecordBatch]:
-    """Tiles: a column's roots, then the sets of a slice."""
+    """The sets of a slice, then the roots of the blocks that they may have partners in, which pass by."""
     schema = pa.schema([("block", pa.int64()), ("rep", pa.int64()), ("n", pa.int32()), ("group", pa.int64()), ("data", pa.binary())])
-    out: list[dict] = []
-    for _, rows in _rows(batches, 2):
-        nodes: list[dict] = []
-        roots = None
-        for r in rows:
-            if r["kind"] == 0:
-                nodes.append(r)
-                continue
-            roots = roots or Roots(nodes)
+
+    def met(sets: list[dict], nodes: list[dict]) -> Iterator[pa.RecordBatch]:
+        out, roots = [], Roots(nodes)
+        n, own, most = (np.array([r[c] for r in sets], np.int64) for c in ("n", "block", "most"))
+        fits = (roots.high.max() >= least * n - 1e-9) & (least * roots.low.min() <= n + 1e-9) & ((own < roots.block.max()) | (most < roots.most.max()))
+        for i in np.flatnonzero(fits).tolist():
+            r = sets[i]
             for block in roots.partners(_places(r["data"]), r["n"], r["block"], r["group"], r["most"], least).tolist():
                 out.append({"block": block, "rep": r["rep"], "n": r["n"], "group": r["group"], "data": r["data"]})
             if len(out) > 1000:
                 yield _out(out, schema)
                 out = []
-    yield _out(out, schema)
+        yield _out(out, schema)
+
+    for _, rows in _rows(batches, 1):
+        sets: list[dict] = []
+        nodes: list[dict] = []
+        for r in rows:
+            if r["kind"] == 0:
+                sets.append(r)
+                continue
+            if nodes and (len(r["root"]) != len(nodes[0]["root"]) or len(nodes) * len(r["root"]) >= ROOT_BYTES):
+                yield from met(sets, nodes)
+                nodes = []
+            nodes.append(r)
+        if nodes:
+            yield from met(sets, nodes)
+    yield _out([], schema)
 
 
 def _open(batches: Iterator[pa.RecordBatch], least: float) -> Iterator[pa.RecordBatch]:
-    """A block's leaves, then the sets that look for partners there: (block, turn, a, b and their groups)."""
-    schema = pa.schema([(c, pa.int64()) for c in ("block", "turn", "a", "a_group", "b", "b_group")])
-    out: list[dict] = []
+    """A block's leaves, then the sets that look for partners there: the leaves (side 0) and sets (1) that may have some."""
+    schema = pa.schema([("block", pa.int64()), ("turn", pa.int64()), ("side", pa.int32()), ("rep", pa.int64()), ("group", pa.int64())])
     for (block, turn), rows in _rows(batches, 2):
+        out: list[dict] = []
+        hit = np.zeros(0, bool)
         for r in rows:
             if r["kind"] == 0:
                 reps, sizes = np.array(r["reps"], np.int64), np.array(r["sizes"], np.int64)
@@ -342,29 +350,31 @@ def _open(batches: Iterator[pa.RecordBatch], least: float) -> Iterator[pa.Record
                 maps = np.ascontiguousarray(np.unpackbits(np.frombuffer(r["data"], np.uint8).reshape(len(reps), size), axis=1).T)
                 bits = (8 * size).bit_length() - 1
                 of = {x["rep"]: x["group"] for x in r["groups"] or ()}
-                groups = np.array([of.get(x, x) for x in r["reps"]], np.int64)
+                groups, hit = np.array([of.get(x, x) for x in r["reps"]], np.int64), np.zeros(len(reps), bool)
                 continue
             n, places = r["n"], _places(r["data"])
             if bits > 8 * PLACE_BYTES:
-                places = places << (bits - 8 * PLACE_BYTES)  # a place stands for a run of bits
-                found = np.zeros(len(reps), np.int64) + len(places)
+                found = np.full(len(reps), len(places))  # a place is a run of such a map's bits and prunes nothing
             else:
                 found = maps[places >> (8 * PLACE_BYTES - bits)].sum(0, dtype=np.int64)
             good = (found >= len(places) - (n - needed(n, sizes, least))) & (groups != r["group"]) & (sizes >= least * n - 1e-9) & (least * sizes <= n + 1e-9)
-            out += [{"block": block, "turn": turn, "a": a, "a_group": g, "b": r["rep"], "b_group": r["group"]} for a, g in zip(reps[good].tolist(), groups[good].tolist(), strict=True)]
-            if len(out) > 5000:
-                yield _out(out, schema)
-                out = []
-    yield _out(out, schema)
+            if good.any():
+                hit |= good
+                out.append({"block": block, "turn": turn, "side": 1, "rep": r["rep"], "group": r["group"]})
+        out += [{"block": block, "turn": turn, "side": 0, "rep": a, "group": g} for a, g in zip(reps[hit].tolist(), groups[hit].tolist(), strict=True)] if hit.any() else []
+        yield _out(out, schema)
+    yield _out([], schema)
 
 
 def _verify(batches: Iterator[pa.RecordBatch], least: float) -> Iterator[pa.RecordBatch]:
-    """Whole sets, then the pairs of a block's turn."""
+    """A block's whole sets, then those that meet them: links between their groups."""
     schema = pa.schema([("a", pa.int64()), ("b", pa.int64())])
-    out: list[dict] = []
+    share = round(100 * least)
     for _, rows in _rows(batches, 2):
-        sets: dict[int, list[np.ndarray]] = {}  # an id may have several
+        held: list[dict] = []
+        tokens = None
         up: dict[int, int] = {}
+        out: list[dict] = []
 
         def find(x: int, up=up) -> int:
             while x in up:
@@ -372,15 +382,30 @@ def _verify(batches: Iterator[pa.RecordBatch], least: float) -> Iterator[pa.Reco
             return x
 
         for r in rows:
-            if r["kind"] == 0:
-                sets.setdefault(r["a"], []).append(np.frombuffer(r["tokens"], np.uint64))
+            own = np.frombuffer(r["tokens"], np.uint64)
+            if r["side"] == 0:
+                held.append({"rep": r["rep"], "group": r["group"], "tokens": own})
                 continue
-            x, y = find(r["a_group"]), find(r["b_group"])
-            if x != y and any(similar(s, t, least) for s in sets[r["a"]] for t in sets[r["b"]]):
-                up[max(x, y)] = min(x, y)
-                out.append({"a": r["a"], "b": r["b"]})
+            if tokens is None:  # an inverted list of the block's sets
+                sizes = np.array([len(h["tokens"]) for h in held], np.int64)
+                every = np.concatenate([h["tokens"] for h in held]) if held else np.zeros(0, np.uint64)
+                order = np.argsort(every, kind="stable")
+                owner = np.repeat(np.arange(len(held)), sizes)[order]
+                tokens, begin = np.unique(every[order], return_index=True)
+                begin = np.append(begin, len(every))
+            at = np.searchsorted(tokens, own)
+            at[at == len(tokens)] = 0
+            at = at[tokens[at] == own] if len(tokens) else at[:0]
+            n = begin[at + 1] - begin[at]
+            total = np.append(0, np.cumsum(n))
+            both = np.bincount(owner[np.repeat(begin[at] - total[:-1], n) + np.arange(total[-1])], minlength=len(held))
+            for i in np.flatnonzero((100 * both >= share * (sizes + len(own) - both)) & (both > 0)).tolist():
+                x, y = find(held[i]["group"]), find(r["group"])
+                if x != y:
+                    up[max(x, y)] = min(x, y)
+                    out.append({"a": held[i]["rep"], "b": r["rep"]})
         yield _out(out, schema)
-        out = []
+    yield _out([], schema)
 
 
 def links(source: DataFrame, classes: DataFrame, least: float, k: int, most: int = BLOCK_TOKENS) -> DataFrame:
@@ -400,44 +425,46 @@ def links(source: DataFrame, classes: DataFrame, least: float, k: int, most: int
         found = found.union(met.filter(F.col("kind") == _LINK).select(F.col("rep").alias("a"), F.col("other").alias("b")))
         heads, step = met.filter(F.col("kind") == _HEAD), step + 1
 
+    del sets, heads
+    release(source.sparkSession)
     known = components(found)
     members = known.groupBy("component").agg(F.count(F.lit(1)).alias("most"))
-    known = staged(known.join(members, "component").select(F.col("node").alias("rep"), F.col("component").alias("group"), "most"))
+    known = small(staged(known.join(members, "component").select(F.col("node").alias("rep"), F.col("component").alias("group"), "most")))
     of_block = place.join(known, "rep", "left").select("block", "rep", F.coalesce("group", "rep").alias("group"), F.coalesce("most", F.lit(1)).alias("most"), F.col("group").isNotNull().alias("known"))
     ranked = of_block.groupBy("block", "group").agg(F.max("most").alias("most")).groupBy("block").agg(F.slice(F.sort_array(F.collect_list(F.struct("most", "group")), False), 1, 2).alias("top"))
     marks = of_block.filter("known").select("block", "rep", "group").distinct().groupBy("block").agg(F.collect_list(F.struct("rep", "group")).alias("groups"))
-    column, cut = F.expr(f"shiftright(block, 24) div {COLUMN}"), F.expr(f"shiftright(block, 24) div {SLICE}")
+    cut = F.expr(f"shiftright(block, 24) div {SLICE}")
 
     nodes = built.filter(F.col("kind") == _NODE)
-    roots = nodes.join(ranked, "block").select(
-        column.alias("column"), "block", F.col("n").alias("low"), "high", F.col("top")[0]["group"].alias("group"), F.col("top")[0]["most"].alias("most"), F.coalesce(F.get("top", F.lit(1))["most"], F.lit(0)).alias("next"), "root"
+    roots = nodes.join(small(staged(ranked)), "block").select(
+        cut.alias("of"), "block", F.col("n").alias("low"), "high", F.col("top")[0]["group"].alias("group"), F.col("top")[0]["most"].alias("most"), F.coalesce(F.get("top", F.lit(1))["most"], F.lit(0)).alias("next"), "root"
     )
     seeking = built.filter(F.col("kind") == _LOOK).join(known, "rep", "left")
     seeking = seeking.select(cut.alias("slice"), "block", "rep", "n", F.coalesce("group", "rep").alias("group"), F.coalesce("most", F.lit(1)).alias("most"), "data")
-    # Tiles whose sizes fit: both lists have a row for each run of blocks, not for each set.
-    columns = roots.groupBy("column").agg(F.min("low").alias("low"), F.max("high").alias("high"), F.max("block").alias("last"), F.max("most").alias("largest"))
-    slices = seeking.groupBy("slice").agg(F.min("n").alias("least_n"), F.max("n").alias("most_n"), F.min("block").alias("first"), F.min("most").alias("smallest"))
-    fits = (F.col("high") >= least * F.col("least_n") - 1e-9) & (least * F.col("low") <= F.col("most_n") + 1e-9) & ((F.col("largest") > F.col("smallest")) | (F.col("last") > F.col("first")))
-    tiles = staged(columns.join(slices, fits).select("column", "slice"))
+    # Which runs of blocks have roots that a slice of sets waits for: a row for each slice on either side.
+    past = roots.groupBy("of").agg(F.min("low").alias("low"), F.max("high").alias("high"), F.max("block").alias("last"), F.max("most").alias("largest"))
+    waiting = seeking.groupBy("slice").agg(F.min("n").alias("least_n"), F.max("n").alias("most_n"), F.min("block").alias("first"), F.min("most").alias("smallest"))
+    fits = (F.col("high") >= least * F.col("least_n") - 1e-9) & (least * F.col("low") <= F.col("most_n") + 1e-9)
+    waiting = staged(waiting)
+    way = small(staged(past.join(waiting, fits & ((F.col("largest") > F.col("smallest")) | (F.col("last") > F.col("first")))).select("of", "slice", "least_n", "most_n")))
+    passing = roots.join(way, "of").filter(fits).drop("of", "least_n", "most_n")  # fits: now by block
     none = lambda kind: F.lit(None).cast(kind)
-    left = roots.join(tiles, "column").select("column", "slice", F.lit(0).alias("kind"), "block", none("long").alias("rep"), none("int").alias("n"), "low", "high", "group", "most", "next", "root", none("binary").alias("data"))
-    right = seeking.join(tiles, "slice").select("column", "slice", F.lit(1).alias("kind"), "block", "rep", "n", none("int").alias("low"), none("int").alias("high"), "group", "most", none("long").alias("next"), none("binary").alias("root"), "data")
-    met = left.union(right).repartition("column", "slice").sortWithinPartitions("column", "slice", "kind", "block")
+    left = passing.select("slice", F.lit(1).alias("kind"), "block", none("long").alias("rep"), none("int").alias("n"), "low", "high", "group", "most", "next", "root", none("binary").alias("data"))
+    right = seeking.select("slice", F.lit(0).alias("kind"), "block", "rep", "n", none("int").alias("low"), none("int").alias("high"), "group", "most", none("long").alias("next"), none("binary").alias("root"), "data")
+    met = left.union(right).repartition("slice").sortWithinPartitions("slice", "kind", "block")
     survivors = staged(met.mapInArrow(lambda it: _look(it, least), "block long, rep long, n int, group long, data binary"))
     if survivors.isEmpty():
         return found
 
-    turns = survivors.groupBy("block").agg(F.ceil(F.sum("n") / F.lit(MEET_TOKENS)).alias("turns"))
-    left = nodes.join(turns, "block").join(marks, "block", "left").select("block", F.explode(F.sequence(F.lit(0).cast("long"), F.col("turns") - 1)).alias("turn"), F.lit(0).alias("kind"), none("long").alias("rep"), none("int").alias("n"), none("long").alias("group"), "reps", "sizes", "groups", "data")
+    turns = small(staged(survivors.groupBy("block").agg(F.ceil(F.sum("n") / F.lit(MEET_TOKENS)).alias("turns"))))
+    left = nodes.join(turns, "block").join(small(staged(marks)), "block", "left").select("block", F.explode(F.sequence(F.lit(0).cast("long"), F.col("turns") - 1)).alias("turn"), F.lit(0).alias("kind"), none("long").alias("rep"), none("int").alias("n"), none("long").alias("group"), "reps", "sizes", "groups", "data")
     right = survivors.join(turns, "block").select("block", F.pmod(F.xxhash64("rep"), F.col("turns")).alias("turn"), F.lit(1).alias("kind"), "rep", "n", "group", none("array<long>").alias("reps"), none("array<int>").alias("sizes"), none("array<struct<rep: long, group: long>>").alias("groups"), "data")
     met = left.union(right).repartition("block", "turn").sortWithinPartitions("block", "turn", "kind")
-    pairs = staged(met.mapInArrow(lambda it: _open(it, least), "block long, turn long, a long, a_group long, b long, b_group long"))
-    if pairs.isEmpty():
+    near = staged(met.mapInArrow(lambda it: _open(it, least), "block long, turn long, side int, rep long, group long"))
+    if near.isEmpty():
         return found
-    needs = staged(pairs.select("block", "turn", F.explode(F.array("a", "b")).alias("rep")).distinct())
-    left = with_tokens(source, needs, k).select("block", "turn", F.lit(0).alias("kind"), F.col("rep").alias("a"), none("long").alias("a_group"), none("long").alias("b"), none("long").alias("b_group"), "tokens")
-    right = pairs.select("block", "turn", F.lit(1).alias("kind"), "a", "a_group", "b", "b_group", none("binary").alias("tokens"))
-    met = left.union(right).repartition("block", "turn").sortWithinPartitions("block", "turn", "kind", "a_group", "b_group")
+    met = with_tokens(source, near, k).select("block", "turn", "side", "rep", "group", "tokens")
+    met = met.repartition("block", "turn").sortWithinPartitions("block", "turn", "side")
     return found.union(met.mapInArrow(lambda it: _verify(it, least), "a long, b long"))
 
 
@@ -447,8 +474,9 @@ def near_duplicates(docs: DataFrame, least: float = LEAST, k: int = SHINGLE, id_
     source = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).alias("text"))
     signed = staged(source.mapInArrow(lambda it: _sign(it, k), "id long, n int, one long, two long, h0 long, h1 long, h2 long"))
     whole = signed.filter("id is not null and n > 0")
-    classes = whole.groupBy("one", "two", "n").agg(F.min("id").alias("rep"), *(F.min(h).alias(h) for h in ("h0", "h1", "h2")))
-    classed = staged(whole.select("id", "one", "two", "n").join(classes, ["one", "two", "n"]).select("id", "rep").distinct())
+    classes = staged(whole.groupBy("one", "two", "n").agg(F.min("id").alias("rep"), F.count(F.lit(1)).alias("members"), *(F.min(h).alias(h) for h in ("h0", "h1", "h2"))))
+    copied = small(staged(classes.filter("members > 1").select("one", "two", "n", "rep")))
+    classed = staged(whole.select("id", "one", "two", "n").join(copied, ["one", "two", "n"], "left").select("id", F.coalesce("rep", "id").alias("rep")).distinct())
     # Two different sets are at most n / (n + 1) similar, n being the smaller size.
     found = links(source, staged(classes.filter(F.col("n") >= least * (F.col("n") + 1) - 1e-9).select("rep", "n", "h0", "h1", "h2")), least, k, block_tokens)
     shared = classed.groupBy("id").agg(F.min("rep").alias("__low"), F.max("rep").alias("__high")).filter("__low < __high")
