@@ -187,35 +187,59 @@ _MASK = np.where(np.arange(2 * BLOCK)[None] <= np.arange(BLOCK)[:, None] + BLOCK
 _SCALE = np.float32(WIDTH**-0.5)
 
 
-def _gradient(w: dict[str, np.ndarray], pairs: Pairs, x: np.ndarray, y: np.ndarray, opens: np.ndarray, pick: np.ndarray) -> tuple[dict[str, np.ndarray], np.ndarray, np.ndarray]:
-    """Gradients of all but e on the picked blocks, the ids that they hold, and each one's part of e's gradient."""
-    both = np.concatenate([x[np.maximum(pick - 1, 0)], x[pick]], 1)
-    e = w["e"][both]
-    own = e[:, BLOCK:]
-    q, k, v = own @ w["q"] * _SCALE, e @ w["k"], e @ w["v"]
-    s = q @ k.transpose(0, 2, 1) + w["near"] + _MASK
-    s[opens[pick], :, :BLOCK] = _NEVER
-    a = np.exp(s - s.max(2, keepdims=True))
-    a /= a.sum(2, keepdims=True)
-    g = np.tanh(a @ v + own @ w["s"])
-    logits = g @ w["o"] + w["b"] + pairs.lean[pairs.row[x[pick]]]
-    p = np.exp(logits - logits.max(2, keepdims=True))
-    p /= p.sum(2, keepdims=True)
-    target = y[pick]
-    real = target >= 0
-    i, j = np.nonzero(real)
-    p[i, j, pairs.group[target[real]]] -= 1
-    p[~real] = 0
-    p /= max(1, real.sum())
-    h = (p @ w["o"].T) * (1 - g**2)
-    da = h @ v.transpose(0, 2, 1)
-    ds = a * (da - (da * a).sum(2, keepdims=True))
-    dq, dk, dv = ds @ k * _SCALE, ds.transpose(0, 2, 1) @ q, a.transpose(0, 2, 1) @ h
-    de = dk @ w["k"].T + dv @ w["v"].T
-    de[:, BLOCK:] += dq @ w["q"].T + h @ w["s"].T
-    flat = lambda t: t.reshape(-1, t.shape[-1])
-    grad = {"q": flat(own).T @ flat(dq), "k": flat(e).T @ flat(dk), "v": flat(e).T @ flat(dv), "s": flat(own).T @ flat(h), "near": ds.sum(0), "o": flat(g).T @ flat(p), "b": p.sum((0, 1))}
-    return grad, both.ravel(), flat(de)
+def _gradient(w: dict[str, np.ndarray], pairs: Pairs, x: np.ndarray, y: np.ndarray, opens: np.ndarray, pick: np.ndarray, run: int = 96) -> tuple[dict[str, np.ndarray], np.ndarray, np.ndarray]:
+    """Gradients of all but e on the picked blocks, the ids that they hold, and each one's part of e's gradient. Blocks are
+    worked on in runs that fit a processor's cache."""
+    kv, qs = np.concatenate([w["k"], w["v"]], 1), np.concatenate([w["q"] * _SCALE, w["s"]], 1)
+    near, parts, ids, des = w["near"] + _MASK, [], [], []
+    scale = np.float32(1 / max(1, int((y[pick] >= 0).sum())))
+    for at in range(0, len(pick), run):
+        some = pick[at : at + run]
+        n = len(some)
+        both = np.concatenate([x[np.maximum(some - 1, 0)], x[some]], 1)
+        e = w["e"][both]
+        own = np.ascontiguousarray(e[:, BLOCK:])
+        kv_of, qs_of = (e.reshape(-1, WIDTH) @ kv).reshape(n, 2 * BLOCK, 2 * WIDTH), (own.reshape(-1, WIDTH) @ qs).reshape(n, BLOCK, 2 * WIDTH)
+        q, k, v = qs_of[..., :WIDTH], kv_of[..., :WIDTH], kv_of[..., WIDTH:]
+        a = q @ k.transpose(0, 2, 1)
+        np.clip(a, -_MOST, _MOST, out=a)
+        a += near
+        a[opens[some], :, :BLOCK] = _NEVER
+        np.exp(a, out=a)
+        a /= (a @ np.ones(2 * BLOCK, np.float32))[:, :, None]
+        g = a @ v
+        g += qs_of[..., WIDTH:]
+        np.tanh(g, out=g)
+        flat = g.reshape(-1, WIDTH)
+        p = flat @ w["o"]
+        p += pairs.lean[pairs.row[x[some].ravel()]]
+        p += w["b"]
+        np.minimum(p, 2 * _MOST, out=p)
+        np.exp(p, out=p)
+        p /= (p @ np.ones(CLASSES, np.float32))[:, None]
+        target = y[some].ravel()
+        real = target >= 0
+        p[np.flatnonzero(real), pairs.group[target[real]]] -= 1
+        p[~real] = 0
+        p *= scale
+        h = (p @ w["o"].T) * (1 - flat**2)
+        h = h.reshape(n, BLOCK, WIDTH)
+        ds = h @ v.transpose(0, 2, 1)
+        ds -= np.einsum("nij,nij->ni", ds, a)[:, :, None]
+        ds *= a
+        back = np.empty((n, 2 * BLOCK, 2 * WIDTH), np.float32)
+        back[..., :WIDTH] = ds.transpose(0, 2, 1) @ q
+        back[..., WIDTH:] = a.transpose(0, 2, 1) @ h
+        front = np.empty((n, BLOCK, 2 * WIDTH), np.float32)
+        front[..., :WIDTH] = ds @ k
+        front[..., WIDTH:] = h
+        de = (back.reshape(-1, 2 * WIDTH) @ kv.T).reshape(n, 2 * BLOCK, WIDTH)
+        de[:, BLOCK:] += (front.reshape(-1, 2 * WIDTH) @ qs.T).reshape(n, BLOCK, WIDTH)
+        parts.append((e.reshape(-1, WIDTH).T @ back.reshape(-1, 2 * WIDTH), own.reshape(-1, WIDTH).T @ front.reshape(-1, 2 * WIDTH), ds.sum(0), flat.T @ p, p.sum(0)))
+        ids.append(both.ravel())
+        des.append(de.reshape(-1, WIDTH))
+    dkv, dqs, dnear, do, db = (sum(x) for x in zip(*parts, strict=True))
+    return {"q": dqs[:, :WIDTH] * _SCALE, "k": dkv[:, :WIDTH], "v": dkv[:, WIDTH:], "s": dqs[:, WIDTH:], "near": dnear, "o": do, "b": db}, np.concatenate(ids), np.concatenate(des)
 
 
 def train(ids: np.ndarray, offsets: np.ndarray, pairs: Pairs, end: int, steps: int = STEPS, seed: int = 1) -> Model:
@@ -257,8 +281,11 @@ class Pass:
         self.n += int((y >= 0).sum())
         for a in range(0, len(x), PASS_BATCH):
             grad, both, de = _gradient(self.w, self.pairs, x, y, opens, order[a : a + PASS_BATCH])
-            at, back = np.unique(both, return_inverse=True)
-            grad["e"] = np.stack([np.bincount(back, weights=de[:, j], minlength=len(at)) for j in range(WIDTH)], 1).astype(np.float32)
+            order_of = np.argsort(both, kind="stable")
+            sorted_ids = both[order_of]
+            begin = np.flatnonzero(np.append(True, sorted_ids[1:] != sorted_ids[:-1]))
+            at = sorted_ids[begin]
+            grad["e"] = np.add.reduceat(de[order_of], begin, axis=0)
             self.step += 1
             for n, d in grad.items():
                 some = at if n == "e" else slice(None)
