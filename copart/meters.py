@@ -7,7 +7,7 @@ import time
 from contextlib import contextmanager
 from dataclasses import dataclass, field
 
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 
@@ -19,22 +19,36 @@ class Run:
     ops: int = 0
     seconds: float = 0.0
     cpu_seconds: float = 0.0
+    os_seconds: float = 0.0  # of those, in the operating system
     cores: int = 1
+    busy: dict[str, float] = field(default_factory=dict)  # share of each executor's cores that ran tasks
     bytes_in: int = 0
     bytes_out: int = 0
     notes: dict = field(default_factory=dict)
 
 
 @contextmanager
-def measured(name: str, ops: int, cores: int):
-    """Wall time, and CPU time of the driver's process tree."""
-    run, cpu, start = Run(name, ops, cores=cores), _cpu(), time.perf_counter()
+def measured(name: str, ops: int, cores: int, spark: SparkSession | None = None):
+    """Wall time, CPU time of the driver's process tree and, with a session, how busy each executor was."""
+    run, before, start, tasks = Run(name, ops, cores=cores), _cpu(), time.perf_counter(), executor_ms(spark)
     yield run
-    run.seconds, run.cpu_seconds = time.perf_counter() - start, _cpu() - cpu
+    run.seconds, after = time.perf_counter() - start, _cpu()
+    run.cpu_seconds, run.os_seconds = sum(after) - sum(before), after[1] - before[1]
+    for node, (n, ms) in executor_ms(spark).items():
+        run.busy[node] = min(1.0, (ms - tasks.get(node, (n, 0))[1]) / 1000 / max(run.seconds * n, 1e-9))
 
 
-def _cpu() -> float:
-    """CPU seconds of this process and all below it, JVM included."""
+def executor_ms(spark: SparkSession | None) -> dict[str, tuple[int, int]]:
+    """Cores and milliseconds of tasks so far of each executor, as Spark's own status store has them."""
+    if spark is None:
+        return {}
+    found = spark.sparkContext._jsc.sc().statusStore().executorList(True)
+    every = [found.apply(k) for k in range(found.size())]
+    return {e.id(): (max(1, e.totalCores()), e.totalDuration()) for e in every if e.totalCores() or len(every) == 1}
+
+
+def _cpu() -> tuple[float, float]:
+    """User and system CPU seconds of this process and all below it, JVM included."""
     tick, parent, used = os.sysconf("SC_CLK_TCK"), {}, {}
     for pid in filter(str.isdigit, os.listdir("/proc")):
         try:
@@ -42,14 +56,16 @@ def _cpu() -> float:
                 rest = f.read().rpartition(")")[2].split()
         except OSError:
             continue
-        parent[int(pid)], used[int(pid)] = int(rest[1]), sum(map(int, rest[11:15])) / tick
-    top, total = os.getpid(), 0.0
+        own = [int(x) / tick for x in rest[11:15]]
+        parent[int(pid)], used[int(pid)] = int(rest[1]), (own[0] + own[2], own[1] + own[3])
+    top, user, system = os.getpid(), 0.0, 0.0
     for pid in used:
         at = pid
         while at not in (top, 0) and at in parent:
             at = parent[at]
-        total += used[pid] if at == top else 0.0
-    return total
+        if at == top:
+            user, system = user + used[pid][0], system + used[pid][1]
+    return user, system
 
 
 def rate(run: Run, nodes: int = 1) -> float:
@@ -61,17 +77,37 @@ def cpu(run: Run) -> float:
     return min(1.0, run.cpu_seconds / max(run.seconds * run.cores, 1e-9))
 
 
+def application_cpu(run: Run) -> float:
+    """CPU share without what the operating system used."""
+    return min(1.0, (run.cpu_seconds - run.os_seconds) / max(run.seconds * run.cores, 1e-9))
+
+
 def idle(run: Run) -> float:
     return 1 - cpu(run)
 
 
+def idle_by_node(run: Run) -> dict[str, float]:
+    """Share of each executor's cores without a task."""
+    return {node: 1 - share for node, share in run.busy.items()}
+
+
+def queue_bytes(store, op: str, run: Run) -> Run:
+    """What an operation's waiting inputs take on disk: written once and read once."""
+    queue = store.queues.get(op)
+    while queue:
+        run.bytes_out += store.bytes_of(queue["table"])
+        queue = queue.get("before")
+    run.bytes_in = run.bytes_out
+    return run
+
+
 def compare(fast: Run, slow: Run) -> float:
     return rate(fast) / max(rate(slow), 1e-12)
 
 
-def queue_overhead(run: Run) -> float:
-    """Bytes written to and read from queues for each byte of input."""
-    return (run.bytes_in + run.bytes_out) / max(1, run.bytes_in)
+def queue_overhead(run: Run, input_bytes: int) -> float:
+    """Bytes written to and read from queue files for each byte that operations get."""
+    return (run.bytes_in + run.bytes_out) / max(1, input_bytes)
 
 
 def pressure(state_bytes: float, memory_bytes: float) -> float:

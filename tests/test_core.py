@@ -297,6 +297,9 @@ def test_meters_and_placement(spark):
     assert placement.rebalance(spark.createDataFrame([(0, 5.0), (1, 3.0), (2, 2.0)], "region int, load double"), 2) == [(0, 0), (1, 1), (2, 1)]
     told = conditions.check(TableGroup("x", 2), df).first()
     assert told.n_items == 8 and told.max_over_mean == pytest.approx(1.5) and not told.even_ok
+    with meters.measured("y", 10, 4, spark) as run:
+        spark.range(10**7).select(F.sum(F.xxhash64("id"))).collect()
+    assert 0 <= meters.application_cpu(run) <= meters.cpu(run) <= 1 and len(run.busy) == 1 and all(0 <= x <= 1 for x in meters.idle_by_node(run).values())
     with meters.measured("x", 10, 1) as run:
         sum(range(10**6))
     assert meters.rate(run) > 0 and 0 <= meters.cpu(run) <= 1 and meters.idle(run) == 1 - meters.cpu(run) and meters.compare(run, run) == 1
