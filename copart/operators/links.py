@@ -23,18 +23,6 @@ def name_uses(pages: DataFrame) -> DataFrame:
     return own.unionByName(text.links(pages).select(F.col("target").alias("key"), "seq"))
 
 
-def back_links(group: TableGroup, known: DataFrame | None, batch: DataFrame, dst_col: str = "target", distinct: bool = False) -> tuple[DataFrame, registry.Resolution]:
-    """(region, dst, seq, src) rows of the linked objects' lists, and names resolved on the way.
-
-    batch: (src, seq) and the linked name. Repeats stay unless `distinct`; the first of them then keeps its place.
-    """
-    found = registry.resolve(group, known, batch, dst_col)
-    rows = found.resolved.select("region", F.col("oid").alias("dst"), "seq", "src")
-    if distinct:
-        rows = rows.groupBy("region", "dst", "src").agg(F.min("seq").alias("seq")).select("region", "dst", "seq", "src")
-    return rows, found
-
-
 def page_inputs(pages: DataFrame, group: TableGroup = URLS) -> DataFrame:
     """Inputs of stored.register_page: a page's own name and its links in page order, each with the hash that routes it. A
     page without a URL is known by its number."""

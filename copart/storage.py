@@ -29,17 +29,16 @@ def with_slot(df: DataFrame, regions: int) -> DataFrame:
 
 
 def write_group(group: TableGroup, tables: dict[str, DataFrame], prefix: str, sort: dict[str, list[str]] | None = None, path: str | None = None) -> dict[str, str]:
-    """Writes tables with a region column as one bucket file a region; returns their names in the catalogue.
+    """Writes tables with a region column as one bucket file a region; returns their names in the catalogue, new ones each time.
 
     Files go to `path`, by default a new folder in the shared one.
     """
     names = {}
     for table, df in tables.items():
         path = path or f"{shared_dir(df.sparkSession)}/group-{group.name}-{uuid.uuid4().hex}"
-        names[table] = f"{prefix}_{group.name}_{table}"
+        names[table] = f"{prefix}_{group.name}_{table}_{uuid.uuid4().hex[:12]}"
         keys = (sort or {}).get(table, [])
         rows = with_slot(df, group.regions).repartition(group.regions, "slot").sortWithinPartitions("slot", *keys)
-        df.sparkSession.sql(f"DROP TABLE IF EXISTS {names[table]}")
         rows.write.mode("overwrite").format("parquet").bucketBy(group.regions, "slot").sortBy("slot", *keys).option("path", f"{path}/{table}").saveAsTable(names[table])
     return names
 
@@ -72,8 +71,8 @@ def versions(spark: SparkSession, base: str) -> list[int]:
 def commit(df: DataFrame, base: str, compact: bool = False, codec: str = "zstd", sort: list[str] | None = None, regions: list[int] | None = None) -> int:
     """Writes df as the next version and moves the pointer; returns its number.
 
-    With `regions` only those slices are taken from df; the others are carried over from the version before, so cold
-    slices aren't computed again. A writer that dies before the pointer is moved leaves the old version current.
+    With `regions` only those slices are taken from df; the others are copied from the version before. copart.store leaves
+    such files where they are. A writer that dies before the pointer is moved leaves the old version current.
     """
     spark = df.sparkSession
     done = versions(spark, base)
