@@ -1,25 +1,39 @@
 """Scores from the link graph: random-walk rank, hubs and authorities, votes, and increments on an active set.
 
 Exact mode works in integers of 1e-12 with whole divisions, so results don't depend on the order of sums. Each step is
-one join on edges that stay put and one aggregate to the targets, summed before they are routed.
+one join on edges that stay put and one aggregate to the targets, summed before they are routed. Edges, nodes and
+scores are bucketed by the node that they are joined on, as many buckets as shuffles have partitions, so the sums on
+their way to the targets are the only exchange of a step.
 """
 
 from __future__ import annotations
 
+import uuid
+
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from copart.state import staged
+from copart.state import shared_dir, staged
 
 UNIT = 10**12
 
 
+def kept(df: DataFrame, by: str, deal: bool = True) -> DataFrame:
+    """df, written once as a table that is bucketed by a column, under a new name in the shared folder. deal=False: it is
+    partitioned so already."""
+    spark, name = df.sparkSession, f"cp_rank_{uuid.uuid4().hex}"
+    parts = int(spark.conf.get("spark.sql.shuffle.partitions"))
+    rows = df.repartition(parts, by) if deal else df
+    rows.write.format("parquet").bucketBy(parts, by).sortBy(by).option("path", f"{shared_dir(spark)}/{name}").saveAsTable(name)
+    return spark.table(name)
+
+
 def prepare(edges: DataFrame) -> tuple[DataFrame, DataFrame]:
-    """(nodes, edges with the source's number of links), both staged once."""
+    """(nodes, edges with the source's number of links), both kept by node."""
     edges = edges.select("src", "dst")
     out = edges.groupBy("src").agg(F.count(F.lit(1)).alias("outdeg"))
-    nodes = edges.select(F.col("src").alias("node")).union(edges.select("dst")).distinct()
-    return staged(nodes), staged(edges.join(out, "src"))
+    edges = kept(edges.join(out, "src"), "src")
+    return kept(edges.select(F.col("src").alias("node")).union(edges.select("dst")).distinct(), "node"), edges
 
 
 def delta(old: DataFrame, new: DataFrame) -> DataFrame:
@@ -57,7 +71,7 @@ def pagerank(edges: DataFrame, damping: float = 0.85, iters: int = 10, tol: floa
     scores = nodes.withColumn("score", first)
     for k in range(1, iters + 1):
         new = _step(nodes, edges, scores, damping, exact, dangling, jump, n)
-        new = staged(new) if tol is not None or k % keep == 0 else new
+        new = kept(new, "node", False) if tol is not None or k % keep == 0 else new
         if tol is not None:
             change = delta(scores, new).first()
             if (change["sum_abs"] or 0) < tol * (n or nodes.count()):
@@ -71,7 +85,7 @@ def pagerank_changes(edges: DataFrame, iters: int, damping: float = 0.85) -> Dat
     nodes, edges = prepare(edges)
     now, out = nodes.withColumn("score", F.lit(UNIT).cast("long")), None
     for k in range(1, iters + 1):
-        new = staged(_step(nodes, edges, now, damping, True, "drop", None, None))
+        new = kept(_step(nodes, edges, now, damping, True, "drop", None, None), "node", False)
         change = delta(now, new).select(F.lit(k).alias("iteration"), "sum_abs", "max_abs", "n_changed")
         now, out = new, change if out is None else out.union(change)
     return out
@@ -104,13 +118,13 @@ def votes(edges: DataFrame, init: DataFrame, decay: int = 80, iters: int = 5, sc
     got. Several columns of votes go along together.
     """
     total = edges.groupBy("src").agg(F.sum("weight").alias("total"))
-    edges = staged(edges.join(total, "src"))
-    now = init
+    edges = kept(edges.join(total, "src"), "src")
+    now = init = kept(init, "node")
     for k in range(1, iters + 1):
         given = edges.join(now, edges["src"] == now["node"])
         got = given.groupBy(F.col("dst").alias("node")).agg(*(F.sum(F.expr(f"{c} * weight div total")).alias(f"__{c}") for c in score_cols))
         now = init.select("node").join(got, "node", "left").select("node", *(F.expr(f"coalesce(__{c}, 0) * {decay} div 100").cast("long").alias(c) for c in score_cols))
-        now = staged(now) if k % keep == 0 else now
+        now = kept(now, "node", False) if k % keep == 0 else now
     return now
 
 
