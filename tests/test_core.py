@@ -262,6 +262,20 @@ def test_rank_known_answers(spark):
     assert change.n_changed == 1 and change.max_abs == change.sum_abs
 
 
+def test_a_rank_step_moves_sums_only(spark):
+    spark.conf.set("spark.sql.autoBroadcastJoinThreshold", "-1")
+    try:
+        nodes, edges = rank.prepare(spark.createDataFrame([(k % 50, (k * 7) % 60) for k in range(400)], "src long, dst long").distinct())
+        now = nodes.withColumn("score", F.lit(rank.UNIT).cast("long"))
+        for _ in range(2):
+            step = rank._step(nodes, edges, now, 0.85, True, "drop", None, None)
+            assert plans.exchanges(step) == 1
+            now = rank.kept(step, "node", False)
+        assert now.count() == nodes.count()
+    finally:
+        spark.conf.unset("spark.sql.autoBroadcastJoinThreshold")
+
+
 def test_increments_reach_the_fixed_point(spark):
     path = spark.createDataFrame([(0, 1), (1, 2), (0, 2), (2, 3)], "src long, dst long")
     got = {r.node: r.total_inc for r in rank.propagate(path, spark.createDataFrame([(0, 10**6)], "node long, inc long"), eps=1).collect()}
