@@ -150,6 +150,8 @@ def test_batched_reads_are_sequential_and_hit(spark):
     rows = iotrace.trace(access, 8, 2, mode="batched").union(iotrace.trace(access, 8, 2, mode="immediate"))
     misses = {(r.mode, r.capacity): r.misses for r in iotrace.lru_misses(rows, [30, 400]).collect()}
     assert misses["batched", 30] * 5 < misses["immediate", 30] and misses["batched", 400] == misses["immediate", 400]
+    rng = random.Random(5)  # the accesses above leave every second list alone
+    access = spark.createDataFrame([(k, (rng.randrange(8) << 40) + rng.randrange(400)) for k in range(8000)], "seq long, oid long")
     found = iotrace.reads(access, 8, 2, mode="batched").union(iotrace.reads(access, 8, 2, mode="immediate"))
     share = {r.mode: r.pct for r in iotrace.seq_share(found).collect()}
     assert share["batched"] > 90 and share["immediate"] < 10
@@ -312,7 +314,7 @@ def test_meters_and_placement(spark):
     told = conditions.check(TableGroup("x", 2), df).first()
     assert told.n_items == 8 and told.max_over_mean == pytest.approx(1.5) and not told.even_ok
     with meters.measured("y", 10, 4, spark) as run:
-        spark.range(10**7).select(F.sum(F.xxhash64("id"))).collect()
+        spark.range(10**7).select(F.max(F.xxhash64("id"))).collect()
     assert 0 <= meters.application_cpu(run) <= meters.cpu(run) <= 1 and len(run.busy) == 1 and all(0 <= x <= 1 for x in meters.idle_by_node(run).values())
     with meters.measured("x", 10, 1) as run:
         sum(range(10**6))
