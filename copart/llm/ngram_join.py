@@ -42,12 +42,10 @@ SHINGLE, LEAST = 5, 0.75
 #: roots in one task, and tokens of the sets that meet a block's leaves at once.
 FANOUT, BLOCK_TOKENS, BLOCK_SETS, GROUP_BLOCKS, SLICE, MEET_TOKENS = 8, 1 << 16, 512, 16, 16, 1 << 20
 #: Bytes of roots that are looked up side by side.
-ROOT_BYTES = 1 << 21
+ROOT_BYTES = 1 << 22
 #: Ratio of sizes inside a run of blocks, leaves that stand for a group in the next round, bits of a root at least, and
 #: bytes of a place in a root's map.
 BAND, HEADS, ROOT_BITS, PLACE_BYTES = 1.15, 4, 18, 3
-#: Sets of this size on look up every second token only; a set that misses no more than it may still has enough of them.
-HALVED = 64
 _ORDERS = np.array([0x9E3779B97F4A7C15, 0xBF58476D1CE4E5B9, 0x94D049BB133111EB], np.uint64)
 
 
@@ -152,27 +150,32 @@ class Roots:
         self.block, self.low, self.high, self.group, self.most, self.next = (np.array([r[c] for r in rows], np.int64) for c in ("block", "low", "high", "group", "most", "next"))
         size = len(rows[0]["root"])
         self.bits = (8 * size).bit_length() - 1
-        self.maps = np.ascontiguousarray(np.unpackbits(np.frombuffer(b"".join(r["root"] for r in rows), np.uint8).reshape(len(rows), size), axis=1).T)
-
-    def partners(self, places: np.ndarray, n: int, own: int, group: int, members: int, least: float) -> np.ndarray:
-        """Blocks that may hold a partner of another group for a set of n tokens, of which `places` are looked up."""
+        self.maps = np.empty((8 * size, len(rows)), np.uint8)
+        for k, r in enumerate(rows):
+            self.maps[:, k] = np.unpackbits(np.frombuffer(r["root"], np.uint8))
+
+    def wanted(self, n: np.ndarray, p: np.ndarray, own: np.ndarray, group: np.ndarray, members: np.ndarray, least: float) -> np.ndarray:
+        """For each set (n tokens, p of them looked up) and block, how many of them the block must have to hold a partner of
+        another group; no count is enough for blocks that can't or needn't."""
+        n, p, own, group, members = (np.asarray(x)[:, None] for x in (n, p, own, group, members))
         other = np.where(self.group != group, self.most, self.next)
         fits = (other > members) | (other == members) & (self.block > own)
         fits &= (self.block != own) & (self.high >= least * n - 1e-9) & (least * self.low <= n + 1e-9)
-        some = np.flatnonzero(fits)
-        if not len(some):
-            return some
-        a, b = int(some[0]), int(some[-1]) + 1
-        rows = self.maps[places >> (8 * PLACE_BYTES - self.bits), a:b]
-        found = np.zeros(b - a, np.int64)
-        for k in range(0, len(rows), 255):
-            found += np.add.reduce(rows[k : k + 255], axis=0, dtype=np.uint8)
-        fits[a:b] &= found >= len(places) - (n - needed(n, self.low[a:b], least))
-        return self.block[fits]
+        return np.where(fits, p - (n - needed(n, self.low, least)), np.inf)
+
+    def count(self, places: np.ndarray) -> np.ndarray:
+        """How many of the looked-up tokens each block has."""
+        rows = self.maps[places >> (8 * PLACE_BYTES - self.bits)]
+        if len(rows) <= 255:
+            return np.add.reduce(rows, axis=0, dtype=np.uint8)
+        return sum(np.add.reduce(rows[k : k + 255], axis=0, dtype=np.uint8).astype(np.int64) for k in range(0, len(rows), 255))
 
 
 def looked_up(s: np.ndarray, least: float) -> np.ndarray:
-    return s[::2] if len(s) >= HALVED and least >= 0.7 else s
+    """Some of a set's tokens, evenly spaced: so many that a root, a quarter full, seldom has enough of them by chance."""
+    n = len(s)
+    p = min(n, int(np.ceil((1 - least) / 0.75 * n + 2.5 * np.sqrt(n))))
+    return s[np.arange(p) * n // p] if p else s
 
 
 def _short(s: np.ndarray) -> bytes:
@@ -310,15 +313,18 @@ def _look(batches: Iterator[pa.RecordBatch], least: float) -> Iterator[pa.Record
 
     def met(sets: list[dict], nodes: list[dict]) -> Iterator[pa.RecordBatch]:
         out, roots = [], Roots(nodes)
-        n, own, most = (np.array([r[c] for r in sets], np.int64) for c in ("n", "block", "most"))
-        fits = (roots.high.max() >= least * n - 1e-9) & (least * roots.low.min() <= n + 1e-9) & ((own < roots.block.max()) | (most < roots.most.max()))
-        for i in np.flatnonzero(fits).tolist():
-            r = sets[i]
-            for block in roots.partners(_places(r["data"]), r["n"], r["block"], r["group"], r["most"], least).tolist():
-                out.append({"block": block, "rep": r["rep"], "n": r["n"], "group": r["group"], "data": r["data"]})
-            if len(out) > 1000:
-                yield _out(out, schema)
-                out = []
+        for at in range(0, len(sets), 2048):
+            some = sets[at : at + 2048]
+            n, own, group, most = (np.array([r[c] for r in some], np.int64) for c in ("n", "block", "group", "most"))
+            p = np.array([len(r["data"]) // PLACE_BYTES for r in some], np.int64)
+            wanted = roots.wanted(n, p, own, group, most, least)
+            for i in np.flatnonzero(np.isfinite(wanted).any(1)).tolist():
+                r = some[i]
+                for k in np.flatnonzero(roots.count(_places(r["data"])) >= wanted[i]).tolist():
+                    out.append({"block": nodes[k]["block"], "rep": r["rep"], "n": r["n"], "group": r["group"], "data": r["data"]})
+                if len(out) > 1000:
+                    yield _out(out, schema)
+                    out = []
         yield _out(out, schema)
 
     for _, rows in _rows(batches, 1):

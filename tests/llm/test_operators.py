@@ -272,7 +272,9 @@ def test_roots_prune_blocks_and_nothing_similar():
         nodes.append({"block": k, "low": min(map(len, base[k : k + 10])), "high": max(map(len, base[k : k + 10])), "group": k, "most": 1, "next": 1, "root": np.packbits(root).tobytes()})
     roots, told = ngram_join.Roots(nodes), 0
     for i, s in enumerate(other):
-        got = roots.partners(ngram_join._places(ngram_join._short(ngram_join.looked_up(s, 0.75))), len(s), -1, -1 - i, 1, 0.75).tolist()
+        places = ngram_join._places(ngram_join._short(ngram_join.looked_up(s, 0.75)))
+        wanted = roots.wanted([len(s)], [len(places)], [-1], [-1 - i], [1], 0.75)[0]
+        got = roots.block[roots.count(places) >= wanted].tolist()
         told += len(got)
         assert own[i] in got or not ngram_join.similar(base[i], s, 0.75)
     assert told < 330  # of 9,000 pairs of a set and a block
