@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import os
+import re
 import time
 from contextlib import contextmanager
 from dataclasses import dataclass, field
@@ -34,17 +35,20 @@ def measured(name: str, ops: int, cores: int, spark: SparkSession | None = None)
     yield run
     run.seconds, after = time.perf_counter() - start, _cpu()
     run.cpu_seconds, run.os_seconds = sum(after) - sum(before), after[1] - before[1]
+    if spark is not None and not tasks:
+        run.busy["local"] = cpu(run)  # one machine: its process tree is the node
     for node, (n, ms) in executor_ms(spark).items():
         run.busy[node] = min(1.0, (ms - tasks.get(node, (n, 0))[1]) / 1000 / max(run.seconds * n, 1e-9))
 
 
 def executor_ms(spark: SparkSession | None) -> dict[str, tuple[int, int]]:
-    """Cores and milliseconds of tasks so far of each executor, as Spark's own status store has them."""
-    if spark is None:
+    """Cores and milliseconds of tasks so far of each executor, as Spark's own status store has them; it has none for a local
+    master, whose duration there is the application's."""
+    if spark is None or re.fullmatch(r"local(\[.*\])?", spark.sparkContext.master):
         return {}
     found = spark.sparkContext._jsc.sc().statusStore().executorList(True)
     every = [found.apply(k) for k in range(found.size())]
-    return {e.id(): (max(1, e.totalCores()), e.totalDuration()) for e in every if e.totalCores() or len(every) == 1}
+    return {e.id(): (max(1, e.totalCores()), e.totalDuration()) for e in every if e.totalCores()}
 
 
 def _cpu() -> tuple[float, float]:
