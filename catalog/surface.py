@@ -16,7 +16,7 @@ from copart.functions import oid as oids
 from copart.model import TABLES, TableGroup
 from copart.operators import links
 from copart.sources import table
-from copart.state import shared_dir
+from copart.state import shared_dir, ship_package
 
 
 
@@ -80,12 +80,18 @@ def region_scan(s, d):
     return storage.read_region(s, group, names["words"], 7).select("word", "n_tokens")
 
 
-@query()
+@query(f"SELECT {region_sql('user_id::VARCHAR', 8)} AS region, event_id AS seq, event_type AS op, user_id AS payload FROM events")
 def queue_source(s, d):
+    """Events in queue files, by the region of their user; a Python data source hands them out."""
     from copart.sources.queue_source import QueueSource
 
+    region = hashing.region_of(hashing.key_hash(F.col("user_id").cast("string")), 8).cast("int").alias("region")
+    rows = table(s, d, "events").select(region, F.col("event_id").alias("seq"), F.col("event_type").alias("op"), F.col("user_id").alias("payload"))
+    path = temp(s)
+    sources.write(rows, path)
+    ship_package(s)
     s.dataSource.register(QueueSource)
-    return s.read.format("copart_queue").option("rows", 1000).load()
+    return s.read.format("copart_queue").load(path)
 
 
 # Projection and filters

@@ -22,7 +22,7 @@ def both(spark, folder, name):
     return got
 
 
-@pytest.mark.parametrize("name", ["cost_model", "cost_break_even", "seek_floor"])
+@pytest.mark.parametrize("name", ["cost_model", "cost_break_even", "seek_floor", "queue_source"])
 def test_rows_follow_the_tables(spark, small, tmp_path, name):
     con = duckdb.connect()
     for t in TABLES:  # fewer lineitems and events, of other orders, parts and users; parts with long names
