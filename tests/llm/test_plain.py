@@ -14,6 +14,7 @@ from tokenizers import Tokenizer
 
 import corpus_pipeline
 from copart.llm import decontamination, language, lm_scoring, quality, secrets
+from copart.llm.tokens import encoder
 from test_operators import jaccard_components
 
 DOCUMENTS = "doc_id long, text string, lang string, source string, n_chars long"
@@ -144,6 +145,45 @@ def test_language_equals_plain_loops():
             assert name == "und" and score == 0
 
 
+def test_lm_texts_are_encoded_once():
+    """What _code keeps is what every later step of the job reads, without the texts."""
+    enc = encoder()
+    texts = [None, "", "one", "the cat sat <|endoftext|> on the mat " * 50, "é ñ Ü", "x" * 5000]
+    rows = pa.RecordBatch.from_arrays([pa.array(range(6)), pa.array([False] * 6), pa.array(texts)], names=["doc_id", "held_out", "text"])
+    out = list(lm_scoring._code(iter([rows, rows.slice(2, 2), rows.slice(0, 0)]), None))
+    assert [len(b) for b in out] == [6, 2, 0]
+    got = [ids[a:b].tolist() for b in out for ids, o in lm_scoring._coded(b.column(3), enc.size) for a, b in zip(o, o[1:], strict=False)]
+    want = [enc.one(t or "").tolist() for t in texts]
+    assert got == want + want[2:4]
+
+
+def test_lm_gradient_is_the_slope_of_the_loss():
+    """By small steps along each weight; ids come once each."""
+    rng = np.random.default_rng(31)
+    ids, offsets = rng.integers(0, 30, 90).astype(np.uint32), np.array([0, 40, 90])
+    x, y, opens, _ = lm_scoring.blocks_of(ids, offsets, 30)
+    key, n = np.unique(x[y >= 0].astype(np.int64) * 31 + y[y >= 0], return_counts=True)
+    group = np.arange(31)
+    pairs = lm_scoring.pairs_of(group, np.bincount(key % 31, weights=n, minlength=31), (key // 31, key % 31, n.astype(float), np.zeros(len(n))), (key[:0], key[:0], n[:0]))
+    w = lm_scoring.weights(ids, offsets, pairs, 30, steps=20)
+    grad, at, de = lm_scoring._gradient(w, pairs, x, y, opens, np.arange(len(x)), run=2)
+    assert at.tolist() == sorted(set(x[:].ravel()))
+    grad["e"] = np.zeros_like(w["e"])
+    grad["e"][at] = de
+
+    def loss(v):
+        told = lm_scoring._attend(lm_scoring.model_of(v, pairs), np.concatenate([x[:1], x]), opens, group[np.maximum(y, 0).ravel()])
+        return -told[y.ravel() >= 0].astype(float).mean()
+
+    for name, g in grad.items():
+        way = (np.sign(g) * (np.abs(g) > 0)).astype(np.float32)
+        if name == "near":
+            way *= lm_scoring._MASK == 0
+        step = np.float32(2e-3)
+        slope = (loss(w | {name: w[name] + step * way}) - loss(w | {name: w[name] - step * way})) / (2 * step)
+        assert slope == pytest.approx((g * way).sum(), rel=0.03, abs=1e-4), name
+
+
 def test_attention_does_the_work():
     """An id that repeats the one six places before can only be told by attention: without its output, or without what it
     attends to, the same model is far worse."""
